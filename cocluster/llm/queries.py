@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .common import table
+from .packing import pack, tokenized_pieces
 from .secrets import scan_secrets, secret_report
 from .url_trie import filter_urls
 
@@ -20,6 +21,17 @@ URL_RULES = (
 )
 
 
+def vocabulary() -> dict[str, str]:
+    """Where the public tokenizers lie: the parameters of ``tokenized_pieces``."""
+    from cocluster import _tokenizer_assets
+
+    return {"tokenizer_file": _tokenizer_assets.path("byte_bpe_50k.json"), "rank_file": _tokenizer_assets.path("byte_bpe_50k.tiktoken"), "pattern": _tokenizer_assets.PATTERN}
+
+
+def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pack(tokenized_pieces(table(spark, sf_dir, "documents"), **vocabulary()))
+
+
 def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_report(scan_secrets(table(spark, sf_dir, "documents")))
 
@@ -29,6 +41,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op5_best_fit_packing": op5_best_fit_packing,
     "op6_secret_scan": op6_secret_scan,
     "op10_url_filter": op10_url_filter,
 }
