@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .bbit_minhash import near_duplicate_groups
 from .common import table
 from .ego_join import near_duplicates
 from .packing import pack, tokenized_pieces
@@ -23,6 +24,10 @@ URL_RULES = (
 )
 
 
+def op4_bbit_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicate_groups(table(spark, sf_dir, "documents"))
+
+
 def vocabulary() -> dict[str, str]:
     """Where the public tokenizers lie: the parameters of ``tokenized_pieces``."""
     from cocluster import _tokenizer_assets
@@ -52,6 +57,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op4_bbit_minhash": op4_bbit_minhash,
     "op5_best_fit_packing": op5_best_fit_packing,
     "op6_secret_scan": op6_secret_scan,
     "op8_va_file_topk": op8_va_file_topk,
