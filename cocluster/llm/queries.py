@@ -5,11 +5,13 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .bbit_minhash import near_duplicate_groups
 from .common import table
 from .ego_join import near_duplicates
 from .packing import pack, tokenized_pieces
+from .ppm import score_documents, train_mark
 from .secrets import scan_secrets, secret_report
 from .url_trie import filter_urls
 from .va_file import top_k
@@ -24,6 +26,10 @@ URL_RULES = (
 )
 
 
+def op1_ppm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return score_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), train_mark(F.col("doc_id")))
+
+
 def op4_bbit_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicate_groups(table(spark, sf_dir, "documents"))
 
@@ -57,6 +63,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_ppm_score": op1_ppm_score,
     "op4_bbit_minhash": op4_bbit_minhash,
     "op5_best_fit_packing": op5_best_fit_packing,
     "op6_secret_scan": op6_secret_scan,
