@@ -10,8 +10,11 @@ from pyspark.sql import functions as F
 from .bbit_minhash import near_duplicate_groups
 from .common import table
 from .ego_join import near_duplicates
+from .line_align import dedup_lines
 from .packing import pack, tokenized_pieces
 from .ppm import score_documents, train_mark
+from .raking import mix
+from .rule_ensemble import fit_quality, fold, score_quality
 from .secrets import scan_secrets, secret_report
 from .url_trie import filter_urls
 from .va_file import top_k
@@ -30,6 +33,16 @@ def op1_ppm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), train_mark(F.col("doc_id")))
 
 
+def op2_rule_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    model = fit_quality(docs, table(spark, sf_dir, "labels"))
+    return score_quality(docs, model).select("doc_id", (fold(F.col("doc_id")) == 0).alias("held_out"), "score", "predicted")
+
+
+def op3_raked_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mix(table(spark, sf_dir, "documents"))
+
+
 def op4_bbit_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicate_groups(table(spark, sf_dir, "documents"))
 
@@ -49,6 +62,11 @@ def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_report(scan_secrets(table(spark, sf_dir, "documents")))
 
 
+def op7_line_alignment(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cut = dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return cut.select("doc_id", "n_lines", "n_removed", "removed_lines", "text")
+
+
 def op8_va_file_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     vectors = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
     return top_k(vectors, vectors.where("vec_id % 100 = 0"))
@@ -64,9 +82,12 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ppm_score": op1_ppm_score,
+    "op2_rule_quality": op2_rule_quality,
+    "op3_raked_mixture": op3_raked_mixture,
     "op4_bbit_minhash": op4_bbit_minhash,
     "op5_best_fit_packing": op5_best_fit_packing,
     "op6_secret_scan": op6_secret_scan,
+    "op7_line_alignment": op7_line_alignment,
     "op8_va_file_topk": op8_va_file_topk,
     "op9_grid_order_join": op9_grid_order_join,
     "op10_url_filter": op10_url_filter,
