@@ -161,7 +161,8 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_
     cuts = both.select("id", "mark", "hashes", "words", "e_hashes", "e_words").mapInArrow(align, "id long, mark long, gone array<int>")
     gone = cuts.groupBy("id", "mark").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("removed_lines"))
     gone = written(gone.where(F.size("removed_lines") > 0), "removed-lines").withColumnRenamed("mark", "_mark")
-    joined = rows.join(gone, (F.col(doc_id) == F.col("id")) & (rows["_mark"] == gone["_mark"]), "left").drop(gone["_mark"]).drop("id", "_mark")
+    # A merge join at every size: the cuts grow with the input and texts move once.
+    joined = rows.join(gone.hint("merge"), (F.col(doc_id) == F.col("id")) & (rows["_mark"] == gone["_mark"]), "left").drop(gone["_mark"]).drop("id", "_mark")
     parts = F.split(text, "\n", -1)
     left = F.array_join(F.filter(parts, lambda line, i: ~F.array_contains("removed_lines", i)), "\n")
     return joined.withColumns({
