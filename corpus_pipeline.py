@@ -23,7 +23,7 @@ KEPT_TOKEN_SHARE = 0.8
 
 def _without(docs: DataFrame, rejected: DataFrame) -> DataFrame:
     """``docs`` but for the ids that were rejected; rows without an id stay."""
-    return docs.join(rejected.select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
+    return docs.join(rejected.select("doc_id").distinct().hint("merge"), "doc_id", "left_anti").select(*docs.columns)
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
