@@ -8,10 +8,10 @@
    equality of b bits, is far below the threshold fall away; the others are
    confirmed on their whole texts, and confirmed links give components.
 3. What is still undecided are pairs of one bucket whose classes lie in
-   different components and do not include the bucket's smallest. Their
-   estimates are taken bucket by bucket, and those near the threshold are
-   confirmed as well. Nothing is capped: large buckets are cut into cells that
-   meet pairwise.
+   different components and do not include the bucket's smallest. They are
+   decided inside the buckets, on whole sets, and only links that tie two
+   components leave a bucket. Nothing is capped: large buckets are cut into
+   cells that meet pairwise.
 """
 
 from __future__ import annotations
@@ -29,7 +29,7 @@ from .shingles import document_words, mixed, shingle_hashes
 
 PERMUTATIONS, BANDS, BITS = 128, 32, 8
 MARGIN = 0.2  # five standard deviations of the estimate at a similarity of 0.75
-CELL = 1024
+CELL = 512
 
 
 def _permutations(n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -109,7 +109,7 @@ def estimate(a: Column, b: Column, permutations: int = PERMUTATIONS, bits: int =
 def _confirmed(pairs: DataFrame, docs: DataFrame, percent: int, width: int) -> DataFrame:
     """Those of the pairs (a, b) whose shingle sets have 100 * intersection >= percent * union, on whole texts."""
     ids = pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    texts = written(docs.join(ids, "doc_id", "left_semi"), "candidate-texts")
+    texts = written(docs.join(ids.hint("merge"), "doc_id", "left_semi"), "candidate-texts")
     full = pairs.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("_tb")), "b").join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("_ta")), "a")
 
     def shingles(text: str) -> frozenset:
@@ -136,37 +136,97 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, percent: int, width: int) -> D
     return full.select("a", "b", "_ta", "_tb").mapInArrow(check, "a long, b long").distinct()
 
 
-def _within_buckets(members: DataFrame, least: float, permutations: int, bits: int) -> DataFrame:
-    """Pairs of one bucket, of different components, whose estimate is at least ``least``.
+def _equal_groups(sig: pa.ChunkedArray, bits: int) -> np.ndarray:
+    """The packed groups of each signature, one column each, in the order of the permutations."""
+    flat = np.ascontiguousarray(sig.combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(len(sig), -1)).view(np.uint64)
+    shifts = np.arange(0, 64, bits, dtype=np.uint64)
+    return ((flat[:, :, None] >> shifts) & np.uint64((1 << bits) - 1)).reshape(len(sig), -1).astype(np.uint16)
 
-    ``members``: key, id, component, n, sig, size (of the bucket). A bucket of
-    many members is cut into cells, and each two cells meet in a task of
-    their own.
+
+def open_pairs(cell: pa.Table, least: float, percent: int, bands: int, bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Pairs (x, y, estimate) of a cell that this bucket has to decide.
+
+    Their components differ, their sizes allow the threshold, their estimate is
+    ``least`` or more, and no earlier band has put them into one bucket.
+    """
+    ids, component, n, own = (cell[c].to_numpy() for c in ("id", "component", "n", "_own"))
+    i, j, band = (cell[c][0].as_py() for c in ("i", "j", "band"))
+    groups = _equal_groups(cell["sig"], bits)
+    chance, rows = 2.0**-bits, groups.shape[1] // bands
+    left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
+    found: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    for x in left:
+        y = right[component[right] != component[x]]
+        if i == j:
+            y = y[ids[y] > ids[x]]
+        y = y[100 * np.minimum(n[x], n[y]) >= percent * np.maximum(n[x], n[y])]
+        if not len(y):
+            continue
+        equal = groups[y] == groups[x]
+        estimates = (equal.mean(axis=1) - chance) / (1 - chance)
+        earlier = equal[:, : band * rows].reshape(len(y), band, rows).all(axis=2).any(axis=1) if band else np.zeros(len(y), bool)
+        fine = (estimates >= least) & ~earlier
+        if fine.any():
+            found.append((np.full(int(fine.sum()), x), y[fine], estimates[fine]))
+    if not found:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)
+    return tuple(np.concatenate(part) for part in zip(*found))
+
+
+def _decided(members: DataFrame, rows: DataFrame, least: float, percent: int, width: int, bands: int, bits: int) -> DataFrame:
+    """Links (a, b) between different components inside buckets; of several that tie the same components, enough to tie them.
+
+    ``members``: key, band, id, component, n, sig, size (of the bucket). A
+    large bucket is cut into cells, and each two cells meet in a task of their
+    own. A first pass over signatures finds which members have a pair to
+    decide; only their texts are fetched, once for each cell and not once for
+    each pair, and pairs are compared on whole sets, likeliest first, until
+    what they would tie is tied.
     """
     cells = F.ceil(F.col("size") / F.lit(CELL)).cast("int")
-    own = F.pmod(F.xxhash64("id"), cells).cast("int")
-    dealt = members.withColumn("_own", own).withColumn("_other", F.explode(F.sequence(F.lit(0), cells - 1)))
-    dealt = dealt.withColumns({"i": F.least("_own", "_other"), "j": F.greatest("_own", "_other")}).drop("_other")
-
-    def near(batch: pa.Table) -> pa.Table:
-        ids = batch["id"].to_numpy()
-        component, size, own = batch["component"].to_numpy(), batch["n"].to_numpy(), batch["_own"].to_numpy()
-        i, j = batch["i"][0].as_py(), batch["j"][0].as_py()
-        sig = np.ascontiguousarray(batch["sig"].combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(len(ids), -1))
-        groups = np.stack([(sig.view(np.uint64) >> np.uint64(s)) & np.uint64((1 << bits) - 1) for s in range(0, 64, bits)], axis=2).reshape(len(ids), -1).astype(np.uint16)
-        chance, first, second = 2.0**-bits, [], []
-        left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
-        for x in left:
-            y = right[(component[right] != component[x]) & (ids[right] > ids[x] if i == j else True)]
-            y = y[4 * np.minimum(size[x], size[y]) >= 3 * np.maximum(size[x], size[y])] if len(y) else y
-            if len(y):
-                equal = (groups[y] == groups[x]).mean(axis=1)
-                y = y[(equal - chance) / (1 - chance) >= least]
-                first += np.minimum(ids[x], ids[y]).tolist()
-                second += np.maximum(ids[x], ids[y]).tolist()
+    dealt = members.withColumn("_own", F.pmod(F.xxhash64("id"), cells).cast("int")).withColumn("_other", F.explode(F.sequence(F.lit(0), cells - 1)))
+    dealt = dealt.withColumns({"i": F.least("_own", "_other"), "j": F.greatest("_own", "_other")}).select("key", "band", "i", "j", "_own", "id", "component", "n", "sig")
+
+    def asked(cell: pa.Table) -> pa.Table:
+        x, y, _ = open_pairs(cell, least, percent, bands, bits)
+        return cell.take(np.unique(np.concatenate((x, y))))
+
+    needed = written(dealt.groupBy("key", "i", "j").applyInArrow(asked, dealt.schema), "undecided")
+    ids = needed.select(F.col("id").alias("doc_id")).distinct()
+    texts = written(rows.join(ids.hint("merge"), "doc_id", "left_semi"), "candidate-texts").withColumnRenamed("doc_id", "id")
+
+    def decide(cell: pa.Table) -> pa.Table:
+        x, y, estimates = open_pairs(cell, least, percent, bands, bits)
+        sets: dict[int, np.ndarray] = {}
+        column, ids, labels = cell["text"].combine_chunks(), cell["id"].to_pylist(), cell["component"].to_pylist()
+        up = {c: c for c in labels}
+
+        def root(c: int) -> int:
+            while up[c] != c:
+                up[c] = up[up[c]]
+                c = up[c]
+            return c
+
+        def of(at: int) -> np.ndarray:
+            if at not in sets:
+                sets[at] = shingle_hashes(next(document_words(column.slice(at, 1))), width)
+            return sets[at]
+
+        tied = []
+        for at in np.argsort(-estimates, kind="stable").tolist():
+            p, q = int(x[at]), int(y[at])
+            c, d = root(labels[p]), root(labels[q])
+            if c == d:
+                continue
+            one, other = of(p), of(q)
+            both = len(one) + len(other) - len(np.union1d(one, other))
+            if 100 * both >= percent * (len(one) + len(other) - both):
+                up[max(c, d)] = min(c, d)
+                tied.append((min(ids[p], ids[q]), max(ids[p], ids[q])))
+        first, second = zip(*tied) if tied else ((), ())
         return pa.table([pa.array(first, pa.int64()), pa.array(second, pa.int64())], ["a", "b"])
 
-    return dealt.groupBy("key", "i", "j").applyInArrow(near, "a long, b long").distinct()
+    return needed.join(texts, "id").groupBy("key", "i", "j").applyInArrow(decide, "a long, b long").distinct()
 
 
 def near_duplicate_groups(docs: DataFrame, percent: int = 75, width: int = 5, permutations: int = PERMUTATIONS, bands: int = BANDS, bits: int = BITS, margin: float = MARGIN, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -185,7 +245,8 @@ def near_duplicate_groups(docs: DataFrame, percent: int = 75, width: int = 5, pe
     signed = written(signatures(rows, width, permutations, bits), "signatures")
     classes = signed.where("sig is not null and doc_id is not null").groupBy("f1", "f2", "n_shingles").agg(F.min("doc_id").alias("id"), F.first("sig").alias("sig"))
     classes = written(classes.select("id", F.col("n_shingles").alias("n"), "sig", "f1", "f2"), "classes")
-    entries = written(classes.select("id", F.explode(band_keys(F.col("sig"), permutations, bands, bits)).alias("key")), "bands")
+    keyed = classes.select("id", F.posexplode(band_keys(F.col("sig"), permutations, bands, bits)).alias("band", "key"))
+    entries = written(keyed, "bands")
     buckets = written(entries.groupBy("key").agg(F.min("id").alias("a"), F.count(F.lit(1)).alias("size")).where("size > 1"), "buckets")
     least = percent / 100 - margin
     star = entries.join(buckets, "key").where("id <> a").select("a", F.col("id").alias("b")).distinct()
@@ -193,14 +254,12 @@ def near_duplicate_groups(docs: DataFrame, percent: int = 75, width: int = 5, pe
     alike = (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")) & (estimate(F.col("sa"), F.col("sb"), permutations, bits) >= least)
     links = written(_confirmed(written(sized.where(alike).select("a", "b"), "pairs"), rows, percent, width), "near-links")
     groups = connected_components(links)
-    tagged = entries.join(buckets.where("size > 2").select("key", "size", "a"), "key").join(groups, "id", "left").withColumn("component", F.coalesce("component", "id"))
-    open_ = written(tagged, "undecided")
-    mixed_keys = open_.where("id <> a").groupBy("key").agg(F.min("component").alias("c1"), F.max("component").alias("c2")).where("c1 <> c2").select("key")
-    members = open_.where("id <> a").join(mixed_keys, "key").join(classes.select("id", "n", "sig"), "id").select("key", "id", "component", "n", "sig", "size")
-    more_pairs = written(_within_buckets(members, least, permutations, bits), "pairs")
-    more = _confirmed(more_pairs, rows, percent, width) if more_pairs.head(1) else None
-    more = written(more, "near-links") if more is not None else None
-    if more is not None and more.head(1):
+    others = entries.join(buckets.where("size > 2"), "key").where("id <> a").join(groups, "id", "left").withColumn("component", F.coalesce("component", "id"))
+    others = written(others.select("key", "band", "id", "component", "size"), "others")
+    several = others.groupBy("key").agg(F.min("component").alias("c1"), F.max("component").alias("c2")).where("c1 <> c2").select("key")
+    members = others.join(several, "key").join(classes.select("id", "n", "sig"), "id")
+    more = written(_decided(members, rows, least, percent, width, bands, bits), "near-links")
+    if more.head(1):
         groups = connected_components(links.union(more))
     membership = classes.join(groups, "id", "left").select("f1", "f2", F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("component_id"))
     grouped = signed.where("sig is not null and doc_id is not null").drop("sig").join(membership, ["f1", "f2", "n_shingles"])
