@@ -203,25 +203,24 @@ def _joined(ready: DataFrame, dim: int, cosine: float, leading: int, most_rows:
     left = pairs.join(blocks.select("block", "keys", "vectors"), "block")
     right = blocks.select(F.col("block").alias("other"), F.col("keys").alias("o_keys"), F.col("vectors").alias("o_vectors"))
 
-    def joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for r in range(batch.num_rows):
-                row = {name: batch.column(i)[r].as_py() for i, name in enumerate(("block", "other", "keys", "vectors", "o_keys", "o_vectors"))}
-                same = row["block"] == row["other"]
-                a = _unit(np.frombuffer(row["vectors"], dtype).reshape(-1, dim))
-                b = a if same else _unit(np.frombuffer(row["o_vectors"], dtype).reshape(-1, dim))
-                keys = np.frombuffer(row["keys"], np.int64)
-                if not same:
-                    keys = np.concatenate((keys, np.frombuffer(row["o_keys"], np.int64)))
-                links, forest, tied = np.zeros(len(keys), np.int64), Forest(len(keys)), []
-                place_a = a @ axes
-                interval_join(a, b, place_a, place_a if same else b @ axes, same, cosine, links, forest, tied)
-                hit = np.flatnonzero(links)
-                ends = np.array(tied, np.int64).reshape(-1, 2)
-                first = np.concatenate((keys[hit], keys[ends[:, 0]]))
-                second = pa.concat_arrays([pa.nulls(len(hit), pa.int64()), pa.array(keys[ends[:, 1]], pa.int64())])
-                count = pa.concat_arrays([pa.array(links[hit], pa.int64()), pa.nulls(len(ends), pa.int64())])
-                yield pa.RecordBatch.from_arrays([pa.array(first, pa.int64()), second, count], ["a", "b", "n"])
-
+    def joined(pair: pa.Table) -> pa.Table:
+        row = {name: pair[name][0].as_py() for name in ("block", "other", "keys", "vectors", "o_keys", "o_vectors")}
+        same = row["block"] == row["other"]
+        a = _unit(np.frombuffer(row["vectors"], dtype).reshape(-1, dim))
+        b = a if same else _unit(np.frombuffer(row["o_vectors"], dtype).reshape(-1, dim))
+        keys = np.frombuffer(row["keys"], np.int64)
+        if not same:
+            keys = np.concatenate((keys, np.frombuffer(row["o_keys"], np.int64)))
+        links, forest, tied = np.zeros(len(keys), np.int64), Forest(len(keys)), []
+        place_a = a @ axes
+        interval_join(a, b, place_a, place_a if same else b @ axes, same, cosine, links, forest, tied)
+        hit = np.flatnonzero(links)
+        ends = np.array(tied, np.int64).reshape(-1, 2)
+        first = np.concatenate((keys[hit], keys[ends[:, 0]]))
+        second = pa.concat_arrays([pa.nulls(len(hit), pa.int64()), pa.array(keys[ends[:, 1]], pa.int64())])
+        count = pa.concat_arrays([pa.array(links[hit], pa.int64()), pa.nulls(len(ends), pa.int64())])
+        return pa.table([pa.array(first, pa.int64()), second, count], ["a", "b", "n"])
+
+    # One pair of blocks at a time in a worker's memory.
     tasks = left.join(right, "other").select("block", "other", "keys", "vectors", "o_keys", "o_vectors")
-    return tasks.mapInArrow(joined, "a long, b long, n long")
+    return tasks.groupBy("other", "block").applyInArrow(joined, "a long, b long, n long")
