@@ -327,4 +327,3 @@ def star_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return confusion(clusters, customers.select(F.col("c_custkey").alias("doc_id"), F.col("c_mktsegment").alias("class")))
 
 
-__all__ = ["densest_leaf", "flagship", "planted"]
