@@ -9,10 +9,11 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def cosine_udf(a: pd.Series, b: pd.Series) -> pd.Series:
     """Cosine of two arrays; null for nulls and zero vectors."""
 
@@ -26,7 +27,7 @@ def cosine_udf(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([one(x, y) for x, y in zip(a, b)])
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def row_density_udf(idx: pd.Series, val: pd.Series, words: pd.Series) -> pd.Series:
     """Density of a sparse row (idx, val) over a set of word ids."""
 
@@ -38,20 +39,20 @@ def row_density_udf(idx: pd.Series, val: pd.Series, words: pd.Series) -> pd.Seri
     return pd.Series([one(i, v, w) for i, v, w in zip(idx, val, words)])
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def purity_agg(n: pd.Series) -> float:
     """Share of the largest class, of class counts of one cluster."""
     return float(n.max() / n.sum()) if n.sum() else 0.0
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def entropy_agg(n: pd.Series) -> float:
     """Entropy (natural logarithm) of class counts of one cluster."""
     p = n[n > 0] / n.sum()
     return float(-(p * np.log(p)).sum())
 
 
-@udtf(returnType="position int, word string")
+@udtf(returnType=T.StructType().add("position", "integer").add("word", "string"))
 class Tokens:
     """Lower-cased runs of letters of a text, with their positions."""
 
@@ -65,7 +66,7 @@ class Tokens:
                 at, word = at + 1, []
 
 
-@udtf(returnType="node int, parent int, label string, n_docs long")
+@udtf(returnType=T.StructType().add("node", "integer").add("parent", "integer").add("label", "string").add("n_docs", "long"))
 class TreeRows:
     """Nodes of a tree that ``to_json`` wrote."""
 

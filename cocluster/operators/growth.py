@@ -120,13 +120,13 @@ def grow_leaf(m: Packed, leader: int, settings: Settings = Settings(), candidate
         t_row *= settings.decay
         if settings.decay_cols:
             t_col *= settings.decay
-        if settings.max_cycles and cycles >= settings.max_cycles:
-            reason = "max_cycles"
-        elif settings.jump and not settings.decay_cols:
+        if settings.jump and not settings.decay_cols:
             # nothing but the threshold moves in an idle cycle: go on to the last one before something enters
             while best < t_row and not (settings.max_cycles and cycles >= settings.max_cycles):
                 cycles, idle = cycles + 1, idle + 1
                 t_row *= settings.decay
+        if settings.max_cycles and cycles >= settings.max_cycles:
+            reason = "max_cycles"
     if settings.overshoot == "rollback" and reason == "density" and last is not None:
         in_row, in_col, density = last
     return Leaf(np.flatnonzero(in_row), np.flatnonzero(in_col), density, cycles, idle, reason, work)
