@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import sql
 from .bbit_minhash import near_duplicate_groups
 from .common import table
 from .ego_join import near_duplicates
@@ -92,3 +93,11 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_grid_order_join": op9_grid_order_join,
     "op10_url_filter": op10_url_filter,
 }
+
+SQL: dict[str, str] = {
+    "op4_bbit_minhash": sql.NEAR_DOCUMENTS,
+    "op6_secret_scan": sql.secrets(),
+    "op8_va_file_topk": sql.TOP_K,
+    "op9_grid_order_join": sql.NEAR_VECTORS,
+    "op10_url_filter": sql.urls(URL_RULES),
+}
