@@ -38,6 +38,17 @@ def written(df: DataFrame, what: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def bounded_batches(spark: SparkSession, most: int = 16_000_000) -> None:
+    """Limits what one Arrow batch holds, for operators whose rows are large. A lower limit that is already set stays.
+
+    A setting of the session that may change while it runs; it changes no result.
+    """
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = spark.conf.get(name).lower().rstrip("b")
+    if not now.isdigit() or not 0 < int(now) <= most:
+        spark.conf.set(name, str(most))
+
+
 def text_bytes(docs: DataFrame, text: str = "text") -> int:
     """Bytes of text in the table, from one aggregate."""
     return docs.agg(F.sum(F.octet_length(text))).head()[0] or 0

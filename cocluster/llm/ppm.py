@@ -22,16 +22,18 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import pyarrow.ipc  # noqa: F401
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_bytes, written
+from .common import bounded_batches, text_bytes, written
+from .shingles import document_words
 
 ORDER = 5
-BLOCK_BYTES = 20_000_000
-LEAST_BLOCKS = 48
+BLOCK_BYTES = 40_000_000
+LEAST_BLOCKS = 6
 EDGE = 255
-_SLICE = 3_000_000
+_SLICE = 1_000_000
 
 
 def runs(texts: list[bytes], order: int) -> tuple[np.ndarray, np.ndarray]:
@@ -138,13 +140,6 @@ def train_mark(doc_id: Column, held_out: int = 1) -> Column:
     return F.pmod(F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")), F.lit(5)) != held_out
 
 
-_LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
-
-
-def _tokens(text: bytes) -> list[bytes]:
-    return text.translate(_LOWER).split()
-
-
 def score_documents(docs: DataFrame, train: Column, order: int = ORDER, block_bytes: int = BLOCK_BYTES, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """One row per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, code_bits.
 
@@ -153,89 +148,218 @@ def score_documents(docs: DataFrame, train: Column, order: int = ORDER, block_by
     ``code_bits`` the same as a code length; ``base_score`` is that of a
     smoothed word model on the same training rows. Null text is empty: its
     score is that of an end right after the start. Without training rows each
-    symbol costs a byte. Null and repeated ids are rows like any other.
+    symbol costs a byte. Null and repeated ids are rows like any other. Words
+    are told apart by a 64-bit hash.
     """
     if not 3 <= order <= 7:
         raise ValueError("order must be 3 to 7")
+    bounded_batches(docs.sparkSession)
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(train, F.lit(False)).alias("train"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     blocks = max(LEAST_BLOCKS, -(-text_bytes(rows) // block_bytes))
-    dealt = rows.withColumn("block", F.pmod(F.xxhash64("doc_id"), F.lit(blocks)).cast("int"))
-
-    def gather(table: pa.Table) -> pa.Table:
-        texts, marks = [x.encode() for x in table["text"].to_pylist()], table["train"].to_numpy()
-        found: list[tuple[np.ndarray, np.ndarray]] = []
-        known: Counter = Counter()
-        others: set[bytes] = set()
-        ends = 0
-        for a, b in _sliced(texts):
+    packets = rows.withColumn("block", F.pmod(F.xxhash64("doc_id"), F.lit(blocks)).cast("int")).mapInArrow(_to_packets, PACKETS)
+
+    def by_block(parts: DataFrame) -> DataFrame:
+        return parts.repartition(4 * blocks, "block").sortWithinPartitions("block", "kind")
+
+    seen = written(by_block(packets).mapInArrow(_gather(order), "block int, word boolean, key long, n long"), "runs")
+    trained = seen.where("word").groupBy("key").agg(F.sum("n").alias("n"))
+    size = trained.where("n > 0").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("v")).head()
+    counted = written(seen.where("not word").groupBy("key").agg(F.sum("n").alias("n")), "run-counts")
+    known = written(_scored(counted, order).union(trained.select(F.lit(True), "key", F.col("n").cast("double"))), "run-scores")
+    back = seen.select("block", "word", "key").join(known, ["word", "key"]).select("block", "word", "key", "value").mapInArrow(_known_packets, PACKETS)
+    kind = dict(rows.dtypes)["doc_id"]
+    schema = f"doc_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, code_bits double"
+    return by_block(back.union(packets)).mapInArrow(_score(order, int(size["n"]), int(size["v"])), schema)
+
+
+# What a block is sent: scored runs, counted words, then its texts as compressed Arrow data.
+PACKETS = "block int, kind int, packet binary"
+_RUNS, _WORDS, _TEXTS = 0, 1, 2
+#: The end of a text is a token without a name; words go by a 64-bit hash.
+_END = np.uint64(0)
+
+
+def _by_block(table: pa.Table) -> Iterator[tuple[int, pa.Table]]:
+    """Rows of each block, without the column that names it."""
+    block = table["block"].to_numpy()
+    order = np.argsort(block, kind="stable")
+    found, first = np.unique(block[order], return_index=True)
+    table = table.drop_columns(["block"]).take(pa.array(order))
+    for b, low, high in zip(found.tolist(), first, [*first[1:], len(block)]):
+        yield b, table.slice(low, high - low)
+
+
+def _packet_rows(rows: list[tuple[int, int, bytes]]) -> pa.RecordBatch:
+    block, kind, packet = zip(*rows) if rows else ((), (), ())
+    return pa.RecordBatch.from_arrays([pa.array(block, pa.int32()), pa.array(kind, pa.int32()), pa.array(packet, pa.binary())], ["block", "kind", "packet"])
+
+
+def _to_packets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    options = pa.ipc.IpcWriteOptions(compression="zstd")
+    for batch in batches:
+        rows = []
+        for block, part in _by_block(pa.Table.from_batches([batch])):
+            out = pa.BufferOutputStream()
+            with pa.ipc.new_stream(out, part.schema, options=options) as stream:
+                stream.write_table(part.combine_chunks())
+            rows.append((block, _TEXTS, out.getvalue().to_pybytes()))
+        yield _packet_rows(rows)
+
+
+def _whole(batches: Iterator[pa.RecordBatch]) -> pa.Table | None:
+    parts = [b for b in batches if b.num_rows]
+    return pa.Table.from_batches(parts) if parts else None
+
+
+def _known_packets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    table = _whole(batches)
+    if table is None:
+        return
+    for kind in (_RUNS, _WORDS):
+        own = table.filter(table["word"] if kind == _WORDS else pc.invert(table["word"]))
+        for block, part in _by_block(own) if own.num_rows else ():
+            yield _packet_rows([(block, kind, part["key"].to_numpy().tobytes() + part["value"].to_numpy().tobytes())])
+
+
+def _blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, int, pa.Buffer]]:
+    for batch in batches:
+        block, kind, packet = batch.columns
+        for i in range(batch.num_rows):
+            yield block[i].as_py(), kind[i].as_py(), packet[i].as_buffer()
+
+
+def _gather(order: int):
+    """Each block's distinct runs and words, with their counts in training texts."""
+
+    def out(block: int, word: bool, keys: np.ndarray, n: np.ndarray) -> Iterator[pa.RecordBatch]:
+        for at in range(0, len(keys), 200_000):
+            part = keys[at : at + 200_000]
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), block), pa.int32()), pa.array(np.full(len(part), word)), pa.array(part.view(np.int64)), pa.array(n[at : at + 200_000])], ["block", "word", "key", "n"])
+
+    class Counts:
+        """Distinct keys with counts; what comes in is merged now and then."""
+
+        def __init__(self) -> None:
+            self.parts: list[tuple[np.ndarray, np.ndarray]] = []
+            self.waiting = 0
+
+        def add(self, keys: np.ndarray, counted: bool) -> None:
+            found, n = np.unique(keys, return_counts=True)
+            self.parts.append((found, n.astype(np.int64) if counted else np.zeros(len(found), np.int64)))
+            self.waiting += len(found)
+            if self.waiting > 700_000 + len(self.parts[0][0]):
+                self.parts, self.waiting = [self.merged()], 0
+
+        def merged(self) -> tuple[np.ndarray, np.ndarray]:
+            if not self.parts:
+                return np.zeros(0, np.uint64), np.zeros(0, np.int64)
+            return _summed(np.concatenate([p[0] for p in self.parts]), np.concatenate([p[1] for p in self.parts]))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        current, found, names = None, Counts(), Counts()
+        for block, _, packet in _blocks(batches):
+            if block != current:
+                if current is not None:
+                    yield from out(current, False, *found.merged())
+                    yield from out(current, True, *names.merged())
+                current, found, names = block, Counts(), Counts()
+                pa.default_memory_pool().release_unused()
+            table = pa.ipc.open_stream(packet).read_all()
             for wanted in (True, False):
-                part = [t for t, m in zip(texts[a:b], marks[a:b]) if bool(m) is wanted]
-                if part:
-                    u, c = np.unique(runs(part, order)[0], return_counts=True)
-                    found.append((u, c if wanted else np.zeros(len(u), np.int64)))
-        for t, m in zip(texts, marks):
-            if m:
-                known.update(_tokens(t))
-                ends += 1
-            else:
-                others.update(_tokens(t))
-        keys, n = _summed(np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found]))
-        named = [*known.items(), *((w, 0) for w in others if w not in known)]
-        size = len(keys) + len(named) + 1
-        # the end of a text is a token as well: it has no name
-        names = pa.array([*(w for w, _ in named), b""], pa.binary())
-        return pa.table({
-            "block": pa.array(np.full(size, table["block"][0].as_py()), pa.int32()),
-            "key": pa.concat_arrays([pa.array(keys.view(np.int64)), pa.nulls(len(named) + 1, pa.int64())]),
-            "word": pa.concat_arrays([pa.nulls(len(keys), pa.binary()), names]),
-            "n": pa.concat_arrays([pa.array(n.astype(np.int64)), pa.array([*(c for _, c in named), ends], pa.int64())]),
-        })
-
-    seen = written(dealt.groupBy("block").applyInArrow(gather, "block int, key long, word binary, n long"), "runs")
-    trained = seen.where("word is not null").groupBy("word").agg(F.sum("n").alias("c"))
-    size = trained.where("c > 0").agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("v")).head()
-    counted = seen.where("key is not null").groupBy("key").agg(F.sum("n").alias("n"))
-    scored = written(_scored(written(counted, "run-counts"), order), "run-scores")
-    back = seen.where("key is not null").select("block", "key").join(scored, "key").select("block", "key", "score", F.lit(None).cast("binary").alias("word"), F.lit(None).cast("long").alias("c"))
-    back = back.union(seen.where("word is not null").select("block", "word").join(trained, "word").select("block", F.lit(None).cast("long"), F.lit(None).cast("double"), "word", "c"))
-    n_train, vocabulary = int(size["n"]), int(size["v"])
-
-    def score(part: pa.Table, known: pa.Table) -> pa.Table:
-        is_run = known["key"].is_valid()
-        with_keys, with_words = known.filter(is_run), known.filter(pc.invert(is_run))
-        keys, logs = with_keys["key"].to_numpy().view(np.uint64), with_keys["score"].to_numpy()
-        order_of = np.argsort(keys)
-        keys, logs = keys[order_of], logs[order_of]
-        counts = dict(zip(with_words["word"].to_pylist(), with_words["c"].to_pylist()))
-        below = math.log10(n_train + 0.5 * (vocabulary + 1))
-        logged = {w: math.log10(c + 0.5) - below for w, c in counts.items()}
-        texts = [x.encode() for x in part["text"].to_pylist()]
-        total = np.empty(len(texts))
+                own = table.filter(table["train"] if wanted else pc.invert(table["train"]))["text"].combine_chunks()
+                if not len(own):
+                    continue
+                texts = [x.encode() for x in own.to_pylist()]
+                for a, b in _sliced(texts):
+                    found.add(runs(texts[a:b], order)[0], wanted)
+                for a, b in _sliced(texts):
+                    names.add(np.concatenate([*document_words(own.slice(a, b - a)), np.full(b - a, _END)]), wanted)
+        if current is not None:
+            yield from out(current, False, *found.merged())
+            yield from out(current, True, *names.merged())
+
+    return run
+
+
+def looked_up(wanted: np.ndarray, keys: np.ndarray, values: np.ndarray) -> np.ndarray:
+    """Values of the wanted keys, all of which are among the sorted ``keys``.
+
+    Equal keys are brought together first, so that each is searched for once.
+    Sorting 42 bits of a hash with the place below them is several times
+    faster than sorting places by keys; should two keys share a hash, the
+    slower way is taken.
+    """
+    n = len(wanted)
+    if n < 1 << 22:
+        with np.errstate(over="ignore"):
+            tagged = ((wanted * np.uint64(0x9E3779B97F4A7C15)) & ~np.uint64((1 << 22) - 1)) | np.arange(n, dtype=np.uint64)
+        tagged.sort()
+        place = (tagged & np.uint64((1 << 22) - 1)).astype(np.int64)
+        tagged >>= np.uint64(22)
+        first = np.empty(n, bool)
+        first[:1] = True
+        np.not_equal(tagged[1:], tagged[:-1], out=first[1:])
+        ordered = wanted[place]
+        distinct = ordered[first]
+        group = np.cumsum(first) - 1
+        if np.array_equal(distinct[group], ordered):
+            rising = np.argsort(distinct)
+            found = np.empty(len(distinct), values.dtype)
+            found[rising] = values[np.searchsorted(keys, distinct[rising])]
+            out = np.empty(n, values.dtype)
+            out[place] = found[group]
+            return out
+    distinct, group = np.unique(wanted, return_inverse=True)
+    return values[np.searchsorted(keys, distinct)][group]
+
+
+def _score(order: int, n_train: int, vocabulary: int):
+    """Documents of each block, once its scored runs and counted words have come in."""
+    below = math.log10(n_train + 0.5 * (vocabulary + 1))
+
+    def scored(table: pa.Table, runs_of: tuple[np.ndarray, np.ndarray], words_of: tuple[np.ndarray, np.ndarray], logged: np.ndarray) -> pa.RecordBatch:
+        column = table["text"].combine_chunks()
+        texts = [x.encode() for x in column.to_pylist()]
+        total, base = np.empty(len(texts)), np.empty(len(texts))
+        n_tokens, n_known = np.empty(len(texts), np.int64), np.empty(len(texts), np.int64)
         for a, b in _sliced(texts):
             got, starts = runs(texts[a:b], order)
-            distinct, place = np.unique(got, return_inverse=True)
-            total[a:b] = np.add.reduceat(logs[np.searchsorted(keys, distinct)][place], starts)
-        n_tokens, n_known, base = [], [], []
-        for t in texts:
-            tokens = _tokens(t)
-            tokens.append(b"")
-            n_tokens.append(len(tokens))
-            n_known.append(sum(map(bool, map(counts.__getitem__, tokens))))
-            base.append(math.fsum(map(logged.__getitem__, tokens)))
-        return pa.table({
-            "doc_id": part["doc_id"], "held_out": pc.invert(part["train"]),
-            "n_tokens": pa.array(n_tokens, pa.int64()), "n_known": pa.array(n_known, pa.int64()),
-            "train_tokens": pa.array(np.full(len(texts), n_train), pa.int64()),
-            "base_score": pa.array(base, pa.float64()), "score": pa.array(total), "code_bits": pa.array(-total * math.log2(10)),
-        })
+            total[a:b] = np.add.reduceat(looked_up(got, *runs_of), starts)
+            each = [np.append(w, _END) for w in document_words(column.slice(a, b - a))]
+            sizes = np.array([len(w) for w in each])
+            begin = np.cumsum(sizes) - sizes
+            place = looked_up(np.concatenate(each), words_of[0], np.arange(len(words_of[0])))
+            n_tokens[a:b] = sizes
+            n_known[a:b] = np.add.reduceat((words_of[1] > 0)[place].astype(np.int64), begin)
+            base[a:b] = np.add.reduceat(logged[place], begin)
+        columns = [table["doc_id"].combine_chunks(), pc.invert(table["train"]).combine_chunks(), pa.array(n_tokens), pa.array(n_known), pa.array(np.full(len(texts), n_train), pa.int64()), pa.array(base), pa.array(total), pa.array(-total * math.log2(10))]
+        return pa.RecordBatch.from_arrays(columns, ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "code_bits"])
+
+    def sorted_(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+        keys, values = (np.concatenate([p[i] for p in parts]) for i in (0, 1))
+        at = np.argsort(keys)
+        return keys[at], values[at]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        current, parts, ready = None, ([], []), None
+        for block, kind, packet in _blocks(batches):
+            if block != current:
+                current, parts, ready = block, ([], []), None
+            if kind == _TEXTS:
+                if ready is None:
+                    words_of = sorted_(parts[_WORDS])
+                    ready = sorted_(parts[_RUNS]), words_of, np.log10(words_of[1] + 0.5) - below
+                    parts = ([], [])
+                yield scored(pa.ipc.open_stream(packet).read_all(), *ready)
+            else:
+                half = packet.size // 16
+                parts[kind].append((np.frombuffer(packet, np.uint64, half), np.frombuffer(packet, np.float64, half, 8 * half)))
 
-    kind = dict(rows.dtypes)["doc_id"]
-    schema = f"doc_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, code_bits double"
-    return dealt.groupBy("block").cogroup(back.groupBy("block")).applyInArrow(score, schema)
+    return run
 
 
 def _scored(counted: DataFrame, order: int) -> DataFrame:
-    """(key, score) for every distinct run.
+    """(word, key, value): the log10 probability of every distinct run; word is false.
 
     Contexts of three bytes and more stay together in one partition by their
     last three bytes. What the shorter ones need is joined on: the counts of
@@ -263,9 +387,9 @@ def _scored(counted: DataFrame, order: int) -> DataFrame:
         rows = pa.Table.from_batches(parts)
         keys, n = rows["key"].to_numpy().view(np.uint64), rows["n"].to_numpy()
         n2, t2, q2, e1 = (pc.fill_null(rows[c], 0).to_numpy() for c in ("n2", "t2", "q2", "e1"))
-        yield pa.RecordBatch.from_arrays([rows["key"].combine_chunks(), pa.array(score_with_order2(keys, n, order, n2, t2, q2, e1, pairs, pair_counts))], ["key", "score"])
+        yield pa.RecordBatch.from_arrays([rows["key"].combine_chunks(), pa.array(score_with_order2(keys, n, order, n2, t2, q2, e1, pairs, pair_counts))], ["key", "value"])
 
-    return full.mapInArrow(score, "key long, score double")
+    return full.mapInArrow(score, "key long, value double").select(F.lit(False).alias("word"), "key", "value")
 
 
 def score_with_order2(keys: np.ndarray, n: np.ndarray, order: int, n2: np.ndarray, t2: np.ndarray, q2: np.ndarray, e1: np.ndarray, pairs: np.ndarray, pair_counts: np.ndarray) -> np.ndarray:
