@@ -1,12 +1,15 @@
-"""Line deduplication: documents that share long runs of lines are aligned, and the later one loses the common blocks.
-
-Each text gives hashes of its lines and of its windows: from each line on, the
-shortest run of lines that reaches ``min_words`` words. Two documents have a
-block of that many words in common, line by line, exactly if they share a
-window; single common lines such as notices make none, so windows are the rare
-lines to look for. Every document meets the earliest document of each of its
-windows (never all others of a group), the two are aligned by patience diff,
-and aligned blocks of ``min_words`` words or more go from the later one.
+"""Line deduplication: documents that share long passages are aligned, and the later one loses what they have in common.
+
+Documents meet through hashes of rare runs of text. A line of prose may be a
+whole paragraph, and a passage may begin and end inside one, so the runs are
+of ``GRAM`` words and picked by winnowing: of any ``min_words`` words that two
+texts have in common in a row, both pick at least one same run. Notices and
+other short common lines are shorter than a run and bring nobody together.
+Every document meets the earliest document of each of its runs, never all
+others of a group. The two are aligned line by line by patience diff; aligned
+blocks of ``min_words`` words or more go from the later one, and so do common
+runs of that many words that no alignment of lines can hold: passages inside
+lines, moved or repeated ones.
 """
 
 from __future__ import annotations
@@ -20,30 +23,23 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import written
+from .common import bounded_batches, written
+from .shingles import document_words, placed_words, rolling
 
 MIN_WORDS = 50
+GRAM = 16
 
 
-def line_marks(text: str) -> tuple[list[int], list[int]]:
-    """Hash and words of each line; a blank line has no words."""
-    lines = [line.strip() for line in text.split("\n")]
-    return [xxhash.xxh3_64_intdigest(line.encode("utf-8", "surrogatepass")) - (1 << 63) for line in lines], [len(line.split()) for line in lines]
-
-
-def windows(hashes: list[int], words: list[int], min_words: int) -> Iterator[tuple[int, int, int]]:
-    """(first, last + 1, hash) over the lines that are not blank: from each on, the shortest run with enough words."""
-    n, end, total = len(hashes), 0, 0
-    marks = np.array(hashes, np.int64)
-    for start in range(n):
-        while end < n and total < min_words:
-            total += words[end]
-            end += 1
-        if total < min_words:
-            return
-        yield start, end, xxhash.xxh3_64_intdigest(marks[start:end].tobytes()) - (1 << 63)
-        total -= words[start]
+def winnowed(tokens: np.ndarray, min_words: int = MIN_WORDS, gram: int = GRAM) -> np.ndarray:
+    """The least run hash of every window: common to any two texts that share ``min_words`` words in a row."""
+    gram = min(gram, min_words)
+    hashes = rolling(tokens, gram)
+    window = min_words - gram + 1
+    if len(hashes) < window:
+        return hashes[:0]
+    return np.unique(np.lib.stride_tricks.sliding_window_view(hashes, window).min(axis=1))
 
 
 def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
@@ -92,82 +88,140 @@ def _rising(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out[::-1]
 
 
-def common_lines(early: tuple[list[int], list[int]], late: tuple[list[int], list[int]], min_words: int) -> list[int]:
-    """Numbers of the late text's lines that belong to blocks in common with the early text.
+class Lines:
+    """A text as lines with their words: hash and number of words of each line that is not blank, and where its words are."""
 
-    Blocks come from the patience alignment. Windows that both texts have but
-    that no alignment can hold (moved or repeated passages) go too. Blank lines
-    inside a block go with it.
-    """
-    solid = [[i for i, n in enumerate(words) if n] for _, words in (early, late)]
-    a, b = ([hashes[i] for i in at] for (hashes, _), at in zip((early, late), solid))
-    wa, wb = ([words[i] for i in at] for (_, words), at in zip((early, late), solid))
-    gone: list[tuple[int, int]] = []
+    def __init__(self, text: str):
+        raw = text.encode("utf-8", "surrogatepass")
+        self.tokens, first, _ = placed_words(np.frombuffer(raw, np.uint8))
+        breaks = np.flatnonzero(np.frombuffer(raw, np.uint8) == 10)
+        bounds = np.concatenate((np.zeros(1, np.int64), np.searchsorted(first, breaks), np.array([len(first)])))
+        solid = np.flatnonzero(np.diff(bounds))
+        self.begin, self.end = bounds[solid], bounds[solid + 1]
+        self.hashes = [xxhash.xxh3_64_intdigest(self.tokens[a:b].tobytes()) for a, b in zip(self.begin, self.end)]
+
+
+def common_words(early: Lines, late: Lines, min_words: int = MIN_WORDS) -> list[tuple[int, int]]:
+    """Runs (first, last + 1) of the late text's words that it has in common with the early one, in blocks of ``min_words`` at least."""
+    gone = np.zeros(len(late.tokens) + 1, np.int64)
     block: list[tuple[int, int]] = []
-    for pair in [*patience(a, b), (-9, -9)]:
+    for pair in [*patience(early.hashes, late.hashes), (-9, -9)]:
         if block and pair != (block[-1][0] + 1, block[-1][1] + 1):
-            first, last = block[0][1], block[-1][1] + 1
-            if sum(wb[first:last]) >= min_words:
-                gone.append((first, last))
+            first, last = late.begin[block[0][1]], late.end[block[-1][1]]
+            if last - first >= min_words:
+                gone[first] += 1
+                gone[last] -= 1
             block = []
         block.append(pair)
-    known = {h for _, _, h in windows(a, wa, min_words)}
-    gone += [(first, last) for first, last, h in windows(b, wb, min_words) if h in known]
-    out: set[int] = set()
-    for first, last in gone:
-        out.update(range(solid[1][first], solid[1][last - 1] + 1))
-    return sorted(out)
+    runs = rolling(late.tokens, min_words)
+    known = np.flatnonzero(np.isin(runs, rolling(early.tokens, min_words)))
+    np.add.at(gone, known, 1)
+    np.add.at(gone, known + min_words, -1)
+    inside = np.concatenate(([False], np.cumsum(gone[:-1]) > 0, [False]))
+    edges = np.flatnonzero(inside[1:] != inside[:-1])
+    return list(zip(edges[::2].tolist(), edges[1::2].tolist()))
+
+
+def without(text: str, runs: list[tuple[int, int]]) -> tuple[str, list[int], int]:
+    """The text without these runs of words, the numbers of the lines that are gone as a whole, and how many words went.
+
+    A line that loses some of its words keeps the rest, with one blank where a
+    run was. Blank lines go if the lines before and after them are gone.
+    """
+    raw = text.encode("utf-8", "surrogatepass")
+    _, first, last = placed_words(np.frombuffer(raw, np.uint8))
+    gone = np.zeros(len(first), bool)
+    for a, b in runs:
+        gone[a:b] = True
+    lines = raw.split(b"\n")
+    starts = np.cumsum([0, *(len(line) + 1 for line in lines)])
+    bounds = np.searchsorted(first, starts)
+    kept: list[bytes | None] = []
+    for line, low, a, b in zip(lines, starts, bounds, bounds[1:]):
+        own = gone[a:b]
+        if not own.any():
+            kept.append(line)
+        elif own.all():
+            kept.append(None)
+        else:
+            edges = np.flatnonzero(np.diff(np.concatenate(([True], own, [True])).astype(np.int8)))
+            parts = [raw[first[a + x] : last[a + y - 1] + 1] for x, y in zip(edges[::2], edges[1::2])]
+            kept.append(b" ".join(parts))
+    solid = [i for i in range(len(lines)) if bounds[i] < bounds[i + 1]]
+    removed = [i for i in solid if kept[i] is None]
+    for i, j in zip(solid, solid[1:]):
+        if kept[i] is None and kept[j] is None:
+            removed += range(i + 1, j)
+    out = set(removed)
+    text = b"\n".join(line for i, line in enumerate(kept) if i not in out)
+    return text.decode("utf-8", "surrogatepass"), sorted(out), int(gone.sum())
+
+
+_TYPES = {"int": T.IntegerType(), "array<int>": T.ArrayType(T.IntegerType())}
+ADDED = "n_lines int, n_removed int, n_words_removed int, removed_lines array<int>"
 
 
 def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` with the text cut, and n_lines, n_removed and removed_lines (numbers from 0) added.
-
-    Lines are what lies between ``\\n``, compared without white space at their
-    ends. A document is later than another if its id is greater; the earliest
-    document of a passage keeps it. Null text stays null, null ids are neither
-    compared nor changed, rows that repeat an id are not compared with each
-    other. A copy of an earlier document of at least ``min_words`` words ends
-    with an empty text.
+    """``docs`` with the text cut, and n_lines, n_removed, n_words_removed and removed_lines (numbers from 0) added.
+
+    Lines are what lies between ``\\n``, compared by their words (runs of other
+    than ASCII white space, A-Z lower-cased). A document is later than another
+    if its id is greater; the earliest document of a passage keeps it. Null
+    text stays null, null ids are neither compared nor changed, rows that
+    repeat an id are not compared with each other. A copy of an earlier
+    document of at least ``min_words`` words ends with an empty text.
     """
-    rows = docs.drop("n_lines", "n_removed", "removed_lines").withColumn("_mark", F.xxhash64(text))
+    bounded_batches(docs.sparkSession)
+    added = [c.split()[0] for c in ADDED.split(", ")]
+    rows = docs.drop(*added).withColumn("_mark", F.xxhash64(text))
+    known = rows.where(F.col(doc_id).isNotNull() & F.col(text).isNotNull()).select(F.col(doc_id).cast("long").alias("id"), F.col("_mark").alias("mark"), F.col(text).alias("body"))
 
-    def marks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            kept = ([], [], [], [])
-            for body in batch.column(2):
-                hashes, words = line_marks(body.as_py() or "")
-                at = [i for i, n in enumerate(words) if n]
-                kept[0].append(hashes)
-                kept[1].append(words)
-                kept[2].append(list({h for _, _, h in windows([hashes[i] for i in at], [words[i] for i in at], min_words)}))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(kept[0], pa.list_(pa.int64())), pa.array(kept[1], pa.list_(pa.int32())), pa.array(kept[2], pa.list_(pa.int64()))], ["id", "mark", "hashes", "words", "wide"])
-
-    lines = rows.where(F.col(doc_id).isNotNull() & F.col(text).isNotNull()).select(F.col(doc_id).cast("long"), "_mark", text)
-    lines = written(lines.mapInArrow(marks, "id long, mark long, hashes array<long>, words array<int>, wide array<long>"), "lines")
-    entries = lines.select("id", "mark", F.explode("wide").alias("window"))
-    first = entries.groupBy("window").agg(F.min("id").alias("early"), F.max("id").alias("last")).where("early < last").select("window", "early")
-    pairs = entries.join(first, "window").where("id > early").select("early", "id", "mark").distinct()
-    own = pairs.join(lines.select("id", "mark", "hashes", "words"), ["id", "mark"])
-    both = own.join(lines.select(F.col("id").alias("early"), F.col("hashes").alias("e_hashes"), F.col("words").alias("e_words")), "early")
+            found = [winnowed(tokens, min_words).view(np.int64) for tokens in document_words(batch.column(2))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.int64()))], ["id", "mark", "picked"])
+
+    entries = written(known.mapInArrow(pick, "id long, mark long, picked array<long>").select("id", "mark", F.explode("picked").alias("run")), "picked-runs")
+    first = entries.groupBy("run").agg(F.min("id").alias("early"), F.max("id").alias("last")).where("early < last").select("run", "early")
+    pairs = written(entries.join(first, "run").where("id > early").select("early", "id", "mark").distinct(), "pairs")
+    ids = pairs.select("id").union(pairs.select("early")).distinct()
+    # Merge joins at every size: ids and cuts grow with the input.
+    bodies = written(known.join(ids.hint("merge"), "id", "left_semi"), "bodies")
+    both = pairs.join(bodies, ["id", "mark"]).join(bodies.select(F.col("id").alias("early"), F.col("body").alias("e_body")), "early")
 
     def align(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last_body, last = None, None
         for batch in batches:
             found = []
-            for i in range(batch.num_rows):
-                h, w, eh, ew = (batch.column(k)[i].as_py() for k in range(2, 6))
-                found.append(common_lines((eh, ew), (h, w), min_words))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.int32()))], ["id", "mark", "gone"])
-
-    cuts = both.select("id", "mark", "hashes", "words", "e_hashes", "e_words").mapInArrow(align, "id long, mark long, gone array<int>")
-    gone = cuts.groupBy("id", "mark").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("removed_lines"))
-    gone = written(gone.where(F.size("removed_lines") > 0), "removed-lines").withColumnRenamed("mark", "_mark")
-    # A merge join at every size: the cuts grow with the input and texts move once.
-    joined = rows.join(gone.hint("merge"), (F.col(doc_id) == F.col("id")) & (rows["_mark"] == gone["_mark"]), "left").drop(gone["_mark"]).drop("id", "_mark")
-    parts = F.split(text, "\n", -1)
-    left = F.array_join(F.filter(parts, lambda line, i: ~F.array_contains("removed_lines", i)), "\n")
-    return joined.withColumns({
-        "n_lines": F.coalesce(F.size(parts), F.lit(0)),
-        "n_removed": F.coalesce(F.size("removed_lines"), F.lit(0)),
-        text: F.when(F.col("removed_lines").isNull(), F.col(text)).otherwise(left),
-        "removed_lines": F.coalesce("removed_lines", F.array().cast("array<int>")),
-    })
+            for body, e_body in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
+                if last_body != e_body:
+                    last_body, last = e_body, Lines(e_body)
+                found.append([x for run in common_words(last, Lines(body), min_words) for x in run])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.int32()))], ["id", "mark", "runs"])
+
+    cuts = both.select("id", "mark", "body", "e_body").mapInArrow(align, "id long, mark long, runs array<int>").where(F.size("runs") > 0)
+    cuts = written(cuts.groupBy("id", "mark").agg(F.flatten(F.collect_list("runs")).alias("_runs")), "cuts")
+    joined = rows.join(cuts.hint("merge"), (F.col(doc_id) == F.col("id")) & (F.col("_mark") == F.col("mark")), "left").drop("id", "mark", "_mark")
+    schema = rows.drop("_mark").schema
+    for field in ADDED.split(", "):
+        schema = schema.add(field.split()[0], _TYPES[field.split()[1]])
+    at = rows.drop("_mark").columns.index(text)
+
+    def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            runs = batch.column(batch.num_columns - 1)
+            column = batch.column(at)
+            n_lines = [0 if t is None else t.count("\n") + 1 for t in column.to_pylist()]
+            n_removed, n_words, removed = [0] * batch.num_rows, [0] * batch.num_rows, [[] for _ in range(batch.num_rows)]
+            if runs.null_count < batch.num_rows:
+                texts = column.to_pylist()
+                for i, own in enumerate(runs.to_pylist()):
+                    if own is not None:
+                        texts[i], removed[i], n_words[i] = without(texts[i], list(zip(own[::2], own[1::2])))
+                        n_removed[i] = len(removed[i])
+                column = pa.array(texts, column.type)
+            columns = [*batch.columns[:at], column, *batch.columns[at + 1 : -1]]
+            columns += [pa.array(n_lines, pa.int32()), pa.array(n_removed, pa.int32()), pa.array(n_words, pa.int32()), pa.array(removed, pa.list_(pa.int32()))]
+            yield pa.RecordBatch.from_arrays(columns, [*batch.schema.names[:-1], *added])
+
+    return joined.mapInArrow(apply, schema)

@@ -65,7 +65,7 @@ def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op7_line_alignment(spark: SparkSession, sf_dir: str) -> DataFrame:
     cut = dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
-    return cut.select("doc_id", "n_lines", "n_removed", "removed_lines", "text")
+    return cut.select("doc_id", "n_lines", "n_removed", "n_words_removed", "removed_lines", "text")
 
 
 def op8_va_file_topk(spark: SparkSession, sf_dir: str) -> DataFrame:

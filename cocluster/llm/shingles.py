@@ -7,7 +7,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-SEGMENT = 2_000_000  # bytes hashed at once, unless one text is longer
+SEGMENT = 1_000_000  # bytes hashed at once, unless one text is longer
 _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
 _LOW = np.arange(256, dtype=np.uint8)
 _LOW[65:91] += 32
@@ -15,6 +15,19 @@ _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 
 
+_POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+
+
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of the base and of its inverse modulo 2^64; kept for the next texts."""
+    size = max(2 * SEGMENT, 1 << (n - 1).bit_length()) if n else 1
+    if size not in _POWERS:
+        _POWERS.clear()
+        _POWERS[size] = np.cumprod(np.full(size, _BASE)), np.cumprod(np.full(size, np.uint64(pow(int(_BASE), -1, 1 << 64))))
+    up, down = _POWERS[size]
+    return up[:n], down[:n]
+
+
 def mixed(x: np.ndarray) -> np.ndarray:
     """A finaliser that spreads every bit over all others."""
     x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
@@ -22,8 +35,8 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def words(raw: np.ndarray, starts_of_docs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of the words of a buffer of texts that lie end to end, A-Z lower-cased, and where each word begins."""
+def words(raw: np.ndarray, starts_of_docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Hashes of the words of a buffer of texts that lie end to end, A-Z lower-cased, and each word's first and last byte."""
     codes = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))
     solid = ~_SPACE[raw]
     border = np.zeros(len(raw) + 1, bool)
@@ -38,11 +51,10 @@ def words(raw: np.ndarray, starts_of_docs: np.ndarray) -> tuple[np.ndarray, np.n
     after[:-1] = ~solid[1:]
     last = np.flatnonzero(solid & (after | border[1:]))
     # Polynomial prefix sums modulo 2^64; the base is odd, so a word's own hash is had by dividing its offset out.
-    total = np.cumsum(codes[_LOW[raw]] * np.cumprod(np.full(len(raw), _BASE)))
-    inverse = np.uint64(pow(int(_BASE), -1, 1 << 64))
-    back = np.cumprod(np.full(len(raw), inverse))
+    up, back = _powers(len(raw))
+    total = np.cumsum(codes[_LOW[raw]] * up)
     value = total[last] - np.where(first > 0, total[first - 1], np.uint64(0)) if len(first) else total[:0]
-    return mixed(value * back[first]) if len(first) else value, first
+    return mixed(value * back[first]) if len(first) else value, first, last
 
 
 def document_words(column: pa.Array) -> Iterator[np.ndarray]:
@@ -59,22 +71,39 @@ def document_words(column: pa.Array) -> Iterator[np.ndarray]:
         elif high == low:
             yield from (np.zeros(0, np.uint64) for _ in range(at, upto))
         else:
-            hashes, first = words(values[low:high], offsets[at:upto] - low)
+            hashes, first, _ = words(values[low:high], offsets[at:upto] - low)
             bounds = np.searchsorted(first, offsets[at : upto + 1] - low)
             yield from (hashes[a:b] for a, b in zip(bounds, bounds[1:]))
         at = upto
 
 
 def _long_words(raw: np.ndarray) -> np.ndarray:
-    """The same for one very long text, in segments that end at white space."""
+    """The same for one very long text."""
+    return placed_words(raw)[0]
+
+
+def placed_words(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Hash, first and last byte of each word of one text, in segments that end at white space."""
     parts, at = [], 0
     while at < len(raw):
         end = min(len(raw), at + SEGMENT)
         while end < len(raw) and not _SPACE[raw[end]]:
             end += 1
-        parts.append(words(raw[at:end], np.zeros(1, np.int64))[0])
+        hashes, first, last = words(raw[at:end], np.zeros(1, np.int64))
+        parts.append((hashes, first + at, last + at))
         at = end
-    return np.concatenate(parts)
+    if not parts:
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+    return tuple(np.concatenate(p) for p in zip(*parts))
+
+
+def rolling(tokens: np.ndarray, width: int) -> np.ndarray:
+    """Hash of each run of ``width`` words; none if there are fewer."""
+    if len(tokens) < width:
+        return tokens[:0]
+    up, back = _powers(len(tokens))
+    total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(tokens * up)))
+    return mixed((total[width:] - total[:-width]) * back[: len(tokens) - width + 1])
 
 
 def shingle_hashes(tokens: np.ndarray, width: int = 5) -> np.ndarray:

@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 from cocluster.llm.bbit_minhash import band_keys, estimate, near_duplicate_groups, signatures
 from cocluster.llm.components import connected_components
 from cocluster.llm.ego_join import near_duplicates
-from cocluster.llm.line_align import common_lines, dedup_lines, line_marks, patience
+from cocluster.llm.line_align import Lines, common_words, dedup_lines, patience, winnowed, without
+from cocluster.llm.shingles import document_words
 from cocluster.llm.queries import URL_RULES
 from cocluster.llm.secrets import BASE_RULES, DEFAULT_RULES, scan_secrets, secret_report, trigram_query
 from cocluster.llm.url_trie import build_trie, filter_urls, longest
@@ -194,7 +195,7 @@ def test_passages_go_from_the_later_document(spark):
     p, q = passage("p"), "\n".join(passage(f"q{k}", 20) for k in range(3))
     rows = [
         (1, f"first own line\n{p}\nmore\n{q}"),
-        (2, f"second own line\n{p}\nall its own"),
+        (2, f"second start\n{p}\nall its own"),
         (3, f"{q}\nthird\nfooter"),
         (4, "first own line\nmore\nfooter"),  # short common lines are no passage
         (5, f"first own line\n{p}\nmore\n{q}"),  # a copy
@@ -206,7 +207,7 @@ def test_passages_go_from_the_later_document(spark):
     ]
     got = {r["doc_id"]: r for r in dedup_lines(spark.createDataFrame(rows, DOC)).collect()}
     assert got[1]["text"] == rows[0][1] and got[4]["text"] == rows[3][1] and got[None]["text"] == p
-    assert got[2]["text"] == "second own line\nall its own"
+    assert got[2]["text"] == "second start\nall its own"
     assert got[3]["text"] == "third\nfooter"
     assert got[5]["text"] == "" and got[5]["n_removed"] == 6
     assert got[6]["text"] == "moved" and got[7]["text"] == "twice"
@@ -219,7 +220,49 @@ def test_lines_edges(spark):
     rows = [(2, passage("z"), "a"), (2, passage("z"), "b"), (1, "x", "c")]
     got = dedup_lines(spark.createDataFrame(rows, "doc_id long, text string, n_lines string")).collect()
     assert [r["text"] for r in got if r["doc_id"] == 2] == [passage("z")] * 2
-    assert common_lines(line_marks("a\n\nb"), line_marks("a\n\nb"), 2) == [0, 1, 2]
+    assert common_words(Lines("a\n\nb"), Lines("A\n\nb"), 2) == [(0, 2)]
+    assert without("a\n\nb", [(0, 2)]) == ("", [0, 1, 2], 2)
+    assert without("x a b y\n\nz", [(1, 3)]) == ("x y\n\nz", [], 2)
+
+
+def test_passages_inside_lines(spark):
+    p = passage("p")
+    rows = [(1, f"an own start {p} an own end\nnext"), (2, f"other words before {p} and other words after\nlast"), (3, f"{passage('p', 49)} too short")]
+    got = {r["doc_id"]: r for r in dedup_lines(spark.createDataFrame(rows, DOC)).collect()}
+    assert got[1]["text"] == rows[0][1] and got[3]["text"] == rows[2][1]
+    assert got[2]["text"] == "other words before and other words after\nlast" and got[2]["n_words_removed"] == 60
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_no_long_passage_stays(spark, seed):
+    """After the operator no run of 50 words is in two documents, and the earliest documents are untouched."""
+    r = random.Random(seed)
+    word = lambda: r.choice("abcdefgh") + str(r.randrange(400))
+    shared = [[word() for _ in range(r.randint(30, 90))] for _ in range(6)]
+    texts = []
+    for _ in range(30):
+        parts = [[word() for _ in range(r.randint(5, 60))] for _ in range(3)] + r.sample(shared, r.randint(0, 3))
+        r.shuffle(parts)
+        texts.append("".join(w + ("\n" if r.random() < 0.05 else " ") for part in parts for w in part))
+    got = {x["doc_id"]: x["text"] for x in dedup_lines(spark.createDataFrame(list(enumerate(texts)), DOC)).collect()}
+    runs = lambda t: {tuple(t.split()[i : i + 50]) for i in range(len(t.split()) - 49)}
+    before = [runs(t) for t in texts]
+    for i, t in enumerate(texts):
+        earlier = set().union(*before[:i]) if i else set()
+        assert not runs(got[i]) & earlier
+        if not before[i] & earlier:
+            assert got[i] == t
+
+
+def test_winnowing_meets_on_common_runs():
+    import pyarrow as pa
+
+    r = random.Random(0)
+    for _ in range(50):
+        common = " ".join(str(r.random()) for _ in range(50))
+        a, b = (f"{' '.join(str(r.random()) for _ in range(r.randint(0, 80)))} {common} {r.random()}" for _ in range(2))
+        x, y = document_words(pa.array([a, b]))
+        assert set(winnowed(x).tolist()) & set(winnowed(y).tolist())
 
 
 # Urls
