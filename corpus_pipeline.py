@@ -35,8 +35,8 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without passages that an earlier document has; a document of which nothing is left goes."""
     cut = dedup_lines(docs)
-    left = cut.where((F.col("n_removed") == 0) | F.col("text").rlike(r"\S"))
-    sizes = {"n_chars": F.when(F.col("n_removed") > 0, F.length("text")).otherwise(F.col("n_chars"))} if "n_chars" in docs.columns else {}
+    left = cut.where((F.col("n_words_removed") == 0) | F.col("text").rlike(r"\S"))
+    sizes = {"n_chars": F.when(F.col("n_words_removed") > 0, F.length("text")).otherwise(F.col("n_chars"))} if "n_chars" in docs.columns else {}
     return left.withColumns(sizes).select(*(F.col(f.name).cast(f.dataType) for f in docs.schema)) if sizes else left.select(*docs.columns)
 
 
