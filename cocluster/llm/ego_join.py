@@ -134,7 +134,7 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.95, vec_id: str = "vec
     ready = rows.where(sound).groupBy("vec_id").agg(F.min("v").alias("v"))
     wide = "double" in dict(rows.dtypes)["v"]
     found = None
-    dims = sorted(r[0] for r in ready.select(F.size("v")).distinct().limit(1000).collect())
+    dims = sorted(r[0] for r in ready.select(F.size("v")).distinct().collect())  # dimensions, not vectors
     for dim in dims:
         part = _joined(ready.where(F.size("v") == dim), dim, cosine, leading, most_rows, wide)
         found = part if found is None else found.union(part)

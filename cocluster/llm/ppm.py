@@ -467,6 +467,22 @@ def adaptive_code_length(text: bytes, order: int = ORDER) -> float:
     return total
 
 
+def adaptive_scores(docs: DataFrame, order: int = ORDER, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """(doc_id, score, code_bits): each text against a model that it alone trains, symbol by symbol.
+
+    Null text is empty. One symbol at a time in Python: for text that repeats
+    itself this is the measure of how much.
+    """
+    kind = dict(docs.dtypes)[doc_id]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            scores = np.array([adaptive_code_length((t.as_py() or "").encode(), order) for t in batch.column(1)], np.float64)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores), pa.array(-scores * math.log2(10))], ["doc_id", "score", "code_bits"])
+
+    return docs.select(F.col(doc_id).alias("doc_id"), F.col(text)).mapInArrow(run, f"doc_id {kind}, score double, code_bits double")
+
+
 def learn(trie: dict[bytes, Counter], context: bytes, symbol: int) -> None:
     for at in range(len(context) + 1):
         trie.setdefault(context[at:], Counter())[symbol] += 1

@@ -76,6 +76,12 @@ def test_adaptive_learns():
     assert ppm.adaptive_code_length(b"abcabcabcabc" * 20) > ppm.adaptive_code_length(bytes(r.randrange(97, 123) for _ in range(240)))
 
 
+def test_adaptive_scores(spark):
+    rows = spark.createDataFrame([(1, "abab"), (2, None)], DOC)
+    got = {r["doc_id"]: r["score"] for r in ppm.adaptive_scores(rows).collect()}
+    assert got == {1: pytest.approx(ppm.adaptive_code_length(b"abab")), 2: pytest.approx(ppm.adaptive_code_length(b""))}
+
+
 def test_scores_edges(spark):
     none = spark.createDataFrame([], DOC)
     assert ppm.score_documents(none, F.lit(True)).count() == 0
