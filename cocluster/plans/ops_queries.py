@@ -463,7 +463,7 @@ def stream_assign(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run_to_table(assign_stream(io.stream(spark, sf_dir, "documents"), model))
 
 
-@query("stream_drift")
+@query("stream_drift", "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS n, round(avg(CASE WHEN value < 10 THEN 1.0 ELSE 0.0 END), 6) AS share FROM events GROUP BY 1")
 def stream_drift(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Share of thin assignments a day, with event values in the place of densities."""
     e = events_stream(spark, sf_dir).select("ts", F.col("value").alias("density"), F.lit("populated").alias("assigned_by"))
