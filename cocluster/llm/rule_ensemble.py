@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-SAMPLE_ROWS = 20_000
+SAMPLE_ROWS = 10_000
 
 # The statistics, in the order in which ``statistics`` returns them.
 STATISTICS = (
@@ -144,32 +144,30 @@ def applies(rule: Rule, x: np.ndarray) -> np.ndarray:
     return out
 
 
-def lasso_logistic(z: np.ndarray, y: np.ndarray, penalty: float, steps: int = 600) -> tuple[float, np.ndarray]:
-    """Intercept and weights that minimise mean logistic loss + penalty * |weights|, by accelerated proximal gradient."""
-    n, k = z.shape
+def lasso_logistic(full: np.ndarray, y: np.ndarray, penalty: float, steps: int = 600) -> np.ndarray:
+    """Weights that minimise mean logistic loss + penalty * |weights|, by accelerated proximal gradient; the first column, the intercept's, is free."""
+    n, k = full.shape
     prior = min(max(float(y.mean()), 1e-3), 1 - 1e-3)
-    bias, w = float(np.log(prior / (1 - prior))), np.zeros(k)
+    theta = np.zeros(k)
+    theta[0] = np.log(prior / (1 - prior))
     # an upper bound of the curvature from a few power iterations, with room
-    v = np.ones(k + 1) / np.sqrt(k + 1)
-    full = np.column_stack((np.ones(n), z))
+    v = np.ones(k) / np.sqrt(k)
     for _ in range(20):
-        u = full.T @ (full @ v) / n
+        u = full.T @ (full @ v.astype(full.dtype)) / n
         size = float(np.linalg.norm(u))
         v = u / max(size, 1e-12)
     step = 1 / max(0.25 * size * 1.1, 1e-6)
-    theta = np.concatenate(([bias], w))
     ahead, t = theta.copy(), 1.0
     for _ in range(steps):
-        p = 1 / (1 + np.exp(-np.clip(full @ ahead, -40, 40)))
-        moved = ahead - step * (full.T @ (p - y)) / n
+        p = 1 / (1 + np.exp(-np.clip(full @ ahead.astype(full.dtype), -40, 40)))
+        moved = ahead - step * (full.T @ (p - y).astype(full.dtype)) / n
         moved[1:] = np.sign(moved[1:]) * np.maximum(np.abs(moved[1:]) - step * penalty, 0)
         t_next = (1 + np.sqrt(1 + 4 * t * t)) / 2
         ahead = moved + (t - 1) / t_next * (moved - theta)
-        if np.abs(moved - theta).max() < 1e-7:
-            theta = moved
-            break
+        if np.abs(moved - theta).max() < 1e-6:
+            return moved
         theta, t = moved, t_next
-    return float(theta[0]), theta[1:]
+    return theta
 
 
 @dataclass(frozen=True)
@@ -201,9 +199,11 @@ def fit_rules(x: np.ndarray, y: np.ndarray, penalty: float = 0.001) -> RuleModel
         prior = (float(y.sum()) + 1) / (len(y) + 2)
         return RuleModel(float(np.log(prior / (1 - prior))), ())
     rules = boosted_rules(x, y)
-    z = np.column_stack([applies(r, x) for r in rules]).astype(np.float64) if rules else np.zeros((len(y), 0))
-    intercept, weights = lasso_logistic(z, y, penalty)
-    return RuleModel(intercept, tuple((r, float(w)) for r, w in zip(rules, weights) if w))
+    full = np.ones((len(y), 1 + len(rules)), np.float32)
+    for k, rule in enumerate(rules, 1):
+        full[:, k] = applies(rule, x)
+    intercept, *weights = lasso_logistic(full, y, penalty)
+    return RuleModel(float(intercept), tuple((r, float(w)) for r, w in zip(rules, weights) if w))
 
 
 def fold(doc_id: Column) -> Column:
