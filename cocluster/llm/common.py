@@ -38,7 +38,7 @@ def written(df: DataFrame, what: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def bounded_batches(spark: SparkSession, most: int = 16_000_000) -> None:
+def bounded_batches(spark: SparkSession, most: int = 8_000_000) -> None:
     """Limits what one Arrow batch holds, for operators whose rows are large. A lower limit that is already set stays.
 
     A setting of the session that may change while it runs; it changes no result.
