@@ -5,8 +5,11 @@ whole paragraph, and a passage may begin and end inside one, so the runs are
 of ``GRAM`` words and picked by winnowing: of any ``min_words`` words that two
 texts have in common in a row, both pick at least one same run. Notices and
 other short common lines are shorter than a run and bring nobody together.
-Every document meets the earliest document of each of its runs, never all
-others of a group. The two are aligned line by line by patience diff; aligned
+Every document meets the earliest document of each window of ``min_words``
+words that it shares, never all others of a group. Holders of a run whose
+windows around it are all the same are settled by the run; single windows are
+compared only where these surroundings differ, once for each surrounding.
+The two are aligned line by line by patience diff; aligned
 blocks of ``min_words`` words or more go from the later one, and so do common
 runs of that many words that no alignment of lines can hold: passages inside
 lines, moved or repeated ones.
@@ -26,20 +29,42 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import bounded_batches, written
-from .shingles import document_words, placed_words, rolling
+from .shingles import document_words, placed_words, rolling, spans
 
 MIN_WORDS = 50
 GRAM = 16
 
 
+def _least_runs(tokens: np.ndarray, min_words: int, gram: int) -> np.ndarray:
+    """The least run hash of each window of ``min_words`` words, by doubling the width."""
+    gram = min(gram, min_words)
+    least = rolling(tokens, gram)
+    window, width = min_words - gram + 1, 1
+    if len(least) < window:
+        return least[:0]
+    while width < window:
+        step = min(width, window - width)
+        least = np.minimum(least[:-step], least[step:])
+        width += step
+    return least
+
+
 def winnowed(tokens: np.ndarray, min_words: int = MIN_WORDS, gram: int = GRAM) -> np.ndarray:
     """The least run hash of every window: common to any two texts that share ``min_words`` words in a row."""
-    gram = min(gram, min_words)
-    hashes = rolling(tokens, gram)
-    window = min_words - gram + 1
-    if len(hashes) < window:
-        return hashes[:0]
-    return np.unique(np.lib.stride_tricks.sliding_window_view(hashes, window).min(axis=1))
+    return np.unique(_least_runs(tokens, min_words, gram))
+
+
+def surroundings(tokens: np.ndarray, min_words: int = MIN_WORDS, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Stretches of windows in a row that pick the same run: the run, a hash of all words of the stretch, its first window and the one after its last.
+
+    Every window is in one stretch; equal hashes mean equal windows.
+    """
+    least = _least_runs(tokens, min_words, gram)
+    if not len(least):
+        return least, least, np.zeros(0, np.int64), np.zeros(0, np.int64)
+    edges = np.flatnonzero(least[1:] != least[:-1]) + 1
+    first, end = np.concatenate(([0], edges)), np.concatenate((edges, [len(least)]))
+    return least[first], spans(tokens, first, end - 1 + min_words), first, end
 
 
 def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
@@ -166,7 +191,8 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_
 
     Lines are what lies between ``\\n``, compared by their words (runs of other
     than ASCII white space, A-Z lower-cased). A document is later than another
-    if its id is greater; the earliest document of a passage keeps it. Null
+    if its id is greater; a word goes if it is in ``min_words`` words in a row
+    that any earlier document has. Null
     text stays null, null ids are neither compared nor changed, rows that
     repeat an id are not compared with each other. A copy of an earlier
     document of at least ``min_words`` words ends with an empty text.
@@ -178,12 +204,41 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [winnowed(tokens, min_words).view(np.int64) for tokens in document_words(batch.column(2))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.int64()))], ["id", "mark", "picked"])
+            runs, around = [], []
+            for tokens in document_words(batch.column(2)):
+                run, hashes, _, _ = surroundings(tokens, min_words)
+                hashes, at = np.unique(hashes, return_index=True)
+                runs.append(run[at].view(np.int64))
+                around.append(hashes.view(np.int64))
+            lists = pa.list_(pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(runs, lists), pa.array(around, lists)], ["id", "mark", "picked", "around"])
+
+    listed = known.mapInArrow(pick, "id long, mark long, picked array<long>, around array<long>")
+    entries = written(listed.select("id", "mark", F.explode(F.arrays_zip("picked", "around")).alias("_e")).select("id", "mark", F.col("_e.picked").alias("run"), F.col("_e.around").alias("around")), "picked-runs")
+    first = entries.groupBy("run").agg(F.min("id").alias("early"), F.max("id").alias("last"), (F.min("around") < F.max("around")).alias("mixed")).where("early < last").select("run", "early", "mixed")
+    shared = written(entries.join(first, "run").where("mixed or id > early").select("id", "mark", "run", "around", "early", "mixed"), "shared-runs")
+    # Where surroundings differ, the earliest of each stands for its holders and its windows are compared one by one.
+    mixed = shared.where("mixed")
+    leads = mixed.groupBy("run", "around").agg(F.min("id").alias("lead"))
+    mixed = written(mixed.select("id", "mark", "run", "around").join(leads, ["run", "around"]).select("id", "mark", "around", "lead"), "mixed-runs")
+    wanted = mixed.where("id = lead").groupBy("id", "mark").agg(F.collect_list("around").alias("wanted"))
+
+    def window(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = []
+            for tokens, own in zip(document_words(batch.column(2)), batch.column(3)):
+                _, hashes, start, end = surroundings(tokens, min_words)
+                at = np.flatnonzero(np.isin(hashes, own.values.to_numpy().view(np.uint64)))
+                windows = rolling(tokens, min_words)
+                found.append(np.unique(np.concatenate([windows[:0], *(windows[start[i] : end[i]] for i in at)])).view(np.int64))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.int64()))], ["id", "mark", "windows"])
 
-    entries = written(known.mapInArrow(pick, "id long, mark long, picked array<long>").select("id", "mark", F.explode("picked").alias("run")), "picked-runs")
-    first = entries.groupBy("run").agg(F.min("id").alias("early"), F.max("id").alias("last")).where("early < last").select("run", "early")
-    pairs = written(entries.join(first, "run").where("id > early").select("early", "id", "mark").distinct(), "pairs")
+    bodies = known.join(wanted.hint("merge"), ["id", "mark"]).select("id", "mark", "body", "wanted")
+    windows = written(bodies.mapInArrow(window, "id long, mark long, windows array<long>").select("id", "mark", F.explode("windows").alias("window")), "windows")
+    holders = windows.groupBy("window").agg(F.min("id").alias("early"), F.max("id").alias("last")).where("early < last").select("window", "early")
+    met = shared.where("not mixed").select("early", "id", "mark").union(mixed.where("id > lead").select(F.col("lead").alias("early"), "id", "mark"))
+    met = met.union(windows.join(holders, "window").where("id > early").select("early", "id", "mark"))
+    pairs = written(met.distinct(), "pairs")
     ids = pairs.select("id").union(pairs.select("early")).distinct()
     # Merge joins at every size: ids and cuts grow with the input.
     bodies = written(known.join(ids.hint("merge"), "id", "left_semi"), "bodies")

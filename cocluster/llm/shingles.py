@@ -106,6 +106,13 @@ def rolling(tokens: np.ndarray, width: int) -> np.ndarray:
     return mixed((total[width:] - total[:-width]) * back[: len(tokens) - width + 1])
 
 
+def spans(tokens: np.ndarray, first: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Hashes of the words from each of ``first`` to before each of ``end``."""
+    up, back = _powers(len(tokens))
+    total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(tokens * up)))
+    return mixed((total[end] - total[first]) * back[first])
+
+
 def shingle_hashes(tokens: np.ndarray, width: int = 5) -> np.ndarray:
     """Distinct hashes of the runs of ``width`` words, sorted; of the whole sequence if it is shorter, of nothing if it is empty."""
     n = len(tokens)

@@ -254,6 +254,30 @@ def test_no_long_passage_stays(spark, seed):
             assert got[i] == t
 
 
+@pytest.mark.parametrize("lead", ["middle", "start", "end", "two"])
+def test_passages_behind_an_earlier_partial_copy(spark, lead):
+    """An earlier document that holds less than the passage hides no later holder from another."""
+    r = random.Random(lead)
+    word = lambda: f"v{r.randrange(10**6)}"
+    texts, own = [], []
+    for _ in range(30):
+        p = [word() for _ in range(60)]
+        parts = {"middle": [p[7:52]], "start": [p[:49]], "end": [p[11:]], "two": [p[:55], p[5:]]}[lead]
+        for part in [*parts, p, p]:
+            before, after = ([word() for _ in range(40)] for _ in range(2))
+            texts.append(" ".join(before + part + after))
+            own.append(before + after)
+    got = {x["doc_id"]: x["text"] for x in dedup_lines(spark.createDataFrame(list(enumerate(texts)), DOC)).collect()}
+    seen = set()
+    for i, text in enumerate(texts):
+        w = text.split()
+        gone = {j + x for j in range(len(w) - 49) if tuple(w[j : j + 50]) in seen for x in range(50)}
+        seen |= {tuple(w[j : j + 50]) for j in range(len(w) - 49)}
+        assert got[i].split() == [x for j, x in enumerate(w) if j not in gone]
+    step = len(texts) // 30
+    assert all(got[i].split() == own[i] for i in range(step - 1, len(texts), step))
+
+
 def test_winnowing_meets_on_common_runs():
     import pyarrow as pa
 
