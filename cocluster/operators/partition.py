@@ -126,9 +126,15 @@ def _assembled(rows: DataFrame, mat: Matrix) -> Leaves:
 
 
 def partition_documents(mat: Matrix, settings: Settings = Settings(), coverage: float = 0.8, engine: str = "auto", pool_fraction: float = 1 / 3, strategy: str = "paper", seed: int = 0, populate_rest: bool = True, sample: float = 0.1, shards: int = 8) -> Leaves:
-    """Every document in one leaf: leaves until ``coverage`` of the documents is in one, then ``populate`` for the rest."""
+    """Every document in one leaf: leaves until ``coverage`` of the documents is in one, then ``populate`` for the rest.
+
+    ``auto`` grows leaves on all documents at every size: ``superstep`` beyond
+    ``PACKED_ENTRIES``, or ``packed`` still where a variant of the rules is
+    asked for that ``superstep`` has not. Samples are taken on request only.
+    """
     if engine == "auto":
-        engine = "packed" if mat.entries.count() <= PACKED_ENTRIES else "sampled"
+        published = strategy == "paper" and not settings.decay_cols and settings.overshoot == Settings().overshoot
+        engine = "superstep" if published and mat.entries.count() > PACKED_ENTRIES else "packed"
     options = (settings, coverage, pool_fraction, strategy, seed)
     if engine == "superstep":
         from .superstep import superstep_leaves

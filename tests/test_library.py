@@ -121,3 +121,14 @@ def test_text_helpers(spark):
 
 def test_term_counts_of_nothing(spark):
     assert term_counts(spark.createDataFrame([], "doc_id long, word string")).count() == 0
+
+
+def test_auto_takes_no_sample_beyond_the_bound(monkeypatch):
+    """``test_engines_agree`` holds the results of both engines against each other."""
+    from types import SimpleNamespace
+
+    from cocluster.operators import partition, superstep
+
+    monkeypatch.setattr(superstep, "superstep_leaves", lambda *_: "superstep on all")
+    mat = SimpleNamespace(entries=SimpleNamespace(count=lambda: partition.PACKED_ENTRIES + 1))
+    assert partition_documents(mat, populate_rest=False) == "superstep on all"
