@@ -2,18 +2,26 @@
 
 Documents are summed to cells (source, language, topic). The cells' token
 weights are scaled to each target marginal in turn until all agree, and each
-document is kept with a probability proportional to its cell's factor, scaled
-so that a given share of the tokens is expected to stay.
+document is kept with a probability proportional to its cell's factor. No
+probability is cut off at one: the factors are scaled so that the cell that is
+wanted most keeps all of its documents at most, so what is kept has the target
+marginals in expectation.
+
+The fit is window sums over the cells, one plan without joins for several
+rounds. Cells lie in as few partitions as their number asks for: up to
+``CELLS_PER_TASK`` of them in one, where window sums need no exchange.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import written
 
 DIMS = ("source", "lang", "topic")
+CELLS_PER_TASK = 100_000
+ROUNDS_PER_JOB = 4
 
 
 def word_count(text: Column) -> Column:
@@ -38,69 +46,88 @@ def tempered(cells: DataFrame, dim: str, power: float) -> DataFrame:
     return share.crossJoin(F.broadcast(share.agg(F.sum("_p").alias("_all")))).select(dim, (F.col("_p") / F.col("_all")).alias("target"))
 
 
-def rake(cells: DataFrame, targets: dict[str, DataFrame], rounds: int = 20, tolerance: float = 1e-6) -> DataFrame:
-    """``cells`` with ``weight``: shares whose marginals are the targets, as near as the empty cells allow.
+def _gathered(cells: DataFrame) -> DataFrame:
+    """The cells, written, in partitions of ``CELLS_PER_TASK`` or so."""
+    kept = written(cells, "cells")
+    return kept.coalesce(max(1, -(-kept.count() // CELLS_PER_TASK)))
 
-    A target that names no value of some cell gives that cell no weight; a
-    value without cells takes no part, and the rest is scaled to one.
+
+def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-6) -> DataFrame:
+    """``cells`` with ``weight``: shares whose marginals are the targets, and ``gap``: by how much the worst marginal share misses its target.
+
+    Rounds go on until every marginal is within ``tolerance`` of its target or
+    until four more rounds bring them less than a thousandth nearer, which is
+    so when empty cells make the targets impossible together; ``gap`` then says
+    what is left. A target that names no value of some cell gives that cell no
+    weight; a value without cells takes no part, and the rest of its marginal is
+    scaled to one. No cells, or cells without tokens, have no weights.
     """
-    total = cells.agg(F.sum("tokens").alias("_all"))
-    fitted = written(cells.crossJoin(F.broadcast(total)).withColumn("weight", F.col("tokens") / F.col("_all")).drop("_all"), "cells")
-    wanted = {d: written(t, "targets") for d, t in targets.items()}
-    for _ in range(rounds):
-        off = F.lit(0.0)
-        for dim, target in wanted.items():
-            sums = fitted.groupBy(dim).agg(F.sum("weight").alias("_sum")).join(target, dim, "left")
-            factor = F.coalesce(F.when(F.col("_sum") > 0, F.col("target") / F.col("_sum")), F.lit(0.0))
-            fitted = fitted.join(sums.select(dim, factor.alias(f"_f_{dim}")), dim).withColumn("weight", F.col("weight") * F.col(f"_f_{dim}"))
-            off = F.greatest(off, F.when(F.col("weight") > 0, F.abs(F.col(f"_f_{dim}") - 1)).otherwise(0.0))
-        fitted = written(fitted.withColumn("_off", off), "cells")
-        worst = fitted.agg(F.max("_off")).head()[0]
-        fitted = fitted.select(*cells.columns, "weight")
-        if worst is None or worst <= tolerance:
-            break
-    return fitted
-
-
-def sampling_rates(fitted: DataFrame, share: float, steps: int = 64) -> DataFrame:
-    """``fitted`` with ``rate``: the cell's keeping probability min(1, scale * weight / tokens).
-
-    The scale is the largest of a geometric grid for which at most ``share`` of
-    the tokens are expected to stay; the grid is refined once.
+    dims, fitted = list(targets), cells
+    total = cells.agg(F.sum("tokens")).head()[0] or 0
+    for dim, target in targets.items():
+        # the part of the target whose values have tokens, scaled to one
+        there = target.join(cells.where("tokens > 0").select(dim).distinct(), dim, "left_semi").select(dim, F.col("target").cast("double").alias(f"_t_{dim}"))
+        whole = there.agg(F.sum(f"_t_{dim}")).head()[0] or 1.0
+        fitted = fitted.join(there.withColumn(f"_t_{dim}", F.col(f"_t_{dim}") / F.lit(whole)), dim, "left").fillna(0.0, [f"_t_{dim}"])
+    fitted = _gathered(fitted.withColumn("weight", F.coalesce(F.col("tokens") / F.lit(float(total or 1)), F.lit(0.0))))
+    before = None
+    while True:
+        for _ in range(ROUNDS_PER_JOB):
+            for dim in dims:
+                factor = F.coalesce(F.try_divide(F.col(f"_t_{dim}"), F.sum("weight").over(Window.partitionBy(dim))), F.lit(0.0))
+                fitted = fitted.withColumn("weight", F.col("weight") * factor)
+        off = [F.when(F.col("weight") > 0, F.abs(F.sum("weight").over(Window.partitionBy(d)) - F.col(f"_t_{d}"))).otherwise(0.0) for d in dims]
+        fitted = _gathered(fitted.withColumn("gap", F.greatest(*off) if len(off) > 1 else off[0]))
+        gap = fitted.agg(F.max("gap")).head()[0]
+        if gap is None or gap <= tolerance or (before is not None and gap > 0.999 * before):
+            return fitted.select(*cells.columns, "weight", F.lit(gap).cast("double").alias("gap"))
+        before, fitted = gap, fitted.drop("gap")
+
+
+def sampling_rates(fitted: DataFrame, share: float) -> DataFrame:
+    """``fitted`` with ``rate``, the cell's keeping probability: scale * weight / tokens.
+
+    The scale keeps ``share`` of the tokens, or what share of them can be kept
+    with no rate above one, if that is less: rates are never cut off, so the
+    kept tokens have the fitted marginals in expectation. Cells without tokens
+    are kept.
     """
-    base = written(fitted, "cells")
-    total = base.agg(F.sum("tokens")).head()[0] or 0
-    low, high = 1e-6, 1e6
-    for _ in range(3):
-        ratio = (high / low) ** (1.0 / steps)
-        grid = F.array(*(F.lit(low * ratio**i) for i in range(steps + 1)))
-        kept = base.select("tokens", "weight", F.explode(grid).alias("scale")).groupBy("scale").agg(F.sum(F.least(F.col("tokens").cast("double"), F.col("scale") * F.col("weight") * F.lit(float(total)))).alias("kept"))
-        best = kept.where(F.col("kept") <= share * total * (1 + 1e-9)).agg(F.max("scale")).head()[0] or low
-        low, high = best, best * ratio
-    rate = F.least(F.lit(1.0), F.lit(low * float(total)) * F.col("weight") / F.col("tokens"))
-    return base.withColumn("rate", F.when(F.col("tokens") > 0, rate).otherwise(1.0))
+    each = F.coalesce(F.try_divide(F.col("weight"), F.col("tokens")), F.lit(0.0))
+    total, most = fitted.agg(F.sum("tokens"), F.max(each)).head()
+    scale = min(share * (total or 0), 1.0 / most) if most else 0.0
+    return fitted.withColumn("rate", F.when(F.col("tokens") > 0, F.least(F.lit(1.0), F.lit(scale) * each)).otherwise(1.0))
 
 
 def mix(docs: DataFrame, powers: dict[str, float] | None = None, share: float = 0.5, targets: dict[str, DataFrame] | None = None, topic: Column | None = None, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """One row per row of ``docs``: doc_id, source, lang, topic, n_tokens, weight (of a token of its cell), probability, kept.
 
     ``targets`` gives shares for marginals (value, target); without them the
-    observed shares are tempered by ``powers``. Null source, language or topic
-    is the value ``unknown``. Texts without words weigh nothing and are kept.
-    Whether a row is kept depends on its id and its cell's rate alone, so
-    repeated rows stay or go together.
+    observed shares are tempered by ``powers``. The topic is ``topic``, or the
+    column ``topic`` of ``docs`` if there is one, or else the form of the text.
+    Null source, language or topic is the value ``unknown``, as is the column
+    if ``docs`` lacks it. Texts without words weigh nothing and are kept; an
+    empty table gives no rows. Whether a row is kept depends on its id and its
+    cell's rate alone, so repeated rows stay or go together, as do null ids of
+    one cell. Other columns of ``docs`` are not read.
     """
     powers = powers or {"source": 0.5, "lang": 0.7, "topic": 0.7}
+    if topic is None:
+        topic = F.col("topic") if "topic" in docs.columns else text_form(F.col(text))
+
+    def value(column: Column | None) -> Column:
+        return F.lit("unknown") if column is None else F.coalesce(column.cast("string"), F.lit("unknown"))
+
+    of = {d: F.col(d) if d in docs.columns else None for d in ("source", "lang")}
     named = docs.select(
         F.col(doc_id).alias("doc_id"),
-        F.coalesce(F.col("source").cast("string"), F.lit("unknown")).alias("source"),
-        F.coalesce(F.col("lang").cast("string"), F.lit("unknown")).alias("lang"),
-        F.coalesce((text_form(F.col(text)) if topic is None else topic).cast("string"), F.lit("unknown")).alias("topic"),
+        value(of["source"]).alias("source"),
+        value(of["lang"]).alias("lang"),
+        value(topic).alias("topic"),
         word_count(F.col(text)).alias("n_tokens"),
     )
     named = written(named, "documents-in-cells")
     cells = written(named.groupBy(*DIMS).agg(F.sum("n_tokens").alias("tokens"), F.count(F.lit(1)).alias("n_docs")), "cells")
     wanted = targets or {d: tempered(cells, d, p) for d, p in powers.items()}
-    rates = written(sampling_rates(rake(cells, wanted), share), "rates").withColumn("weight", F.when(F.col("tokens") > 0, F.col("weight") / F.col("tokens")).otherwise(0.0))
+    rates = written(sampling_rates(rake(cells, wanted), share), "rates").withColumn("weight", F.coalesce(F.try_divide(F.col("weight"), F.col("tokens")), F.lit(0.0)))
     drawn = named.join(rates.select(*DIMS, "weight", F.col("rate").alias("probability")), list(DIMS))
     return drawn.select("doc_id", *DIMS, "n_tokens", "weight", "probability", (uniform(F.col("doc_id")) < F.col("probability")).alias("kept"))

@@ -156,23 +156,47 @@ def test_raking_against_plain_loops(spark):
     fitted = rake(df, wanted)
     want = plain_rake(cells, targets)
     assert {(x["source"], x["lang"], x["topic"]): x["weight"] for x in fitted.collect()} == pytest.approx(want, abs=1e-5)
-    rates = sampling_rates(fitted, 0.4).collect()
-    kept = sum(x["tokens"] * x["rate"] for x in rates)
-    assert 0.38 * sum(cells.values()) <= kept <= 0.4 * sum(cells.values()) * 1.0001
-    assert all(0 <= x["rate"] <= 1 for x in rates)
-
-
-def test_mixture_moves_towards_the_targets(spark):
+    assert fitted.agg({"gap": "max"}).head()[0] <= 1e-6
+    total, most = sum(cells.values()), max(want[k] / n for k, n in cells.items())
+    for share in (0.1, 0.9):
+        rates = {(x["source"], x["lang"], x["topic"]): x["rate"] for x in sampling_rates(fitted, share).collect()}
+        scale = min(share * total, 1 / most)
+        assert rates == pytest.approx({k: scale * want[k] / n for k, n in cells.items()}, abs=1e-5)
+        assert max(rates.values()) <= 1
+        # what stays has the targets as its marginals, also where the share can't be had
+        stays = Counter()
+        for k, n in cells.items():
+            stays[k[0]] += n * rates[k]
+        assert stays["a"] / sum(stays.values()) == pytest.approx(0.3, abs=1e-5)
+
+
+def test_raking_says_what_targets_it_misses(spark):
+    df = spark.createDataFrame([("a", "c", 5), ("b", "d", 5)], "source string, lang string, tokens long")
+    wanted = {"source": spark.createDataFrame([("a", 0.3), ("b", 0.7), ("z", 1.0)], "source string, target double"), "lang": spark.createDataFrame([("c", 0.5), ("d", 0.5)], "lang string, target double")}
+    rows = rake(df, wanted).collect()
+    assert rows[0]["gap"] == pytest.approx(0.2, abs=1e-3) and sum(r["weight"] for r in rows) == pytest.approx(1)
+
+
+def test_mixture_meets_the_targets(spark):
     from cocluster.sources.io import load
 
     docs = load(spark, "/root/testdata/sf0.1", "documents")
     rows = mix(docs).toPandas()
     assert len(rows) == docs.count()
-    total, kept = rows.n_tokens.sum(), rows[rows.kept].n_tokens.sum()
-    assert kept / total == pytest.approx(0.5, abs=0.05)
-    before, after = (x.groupby("lang").n_tokens.sum() / x.n_tokens.sum() for x in (rows, rows[rows.kept]))
-    target = before**0.7 / (before**0.7).sum()
-    assert (after - target).abs().sum() < (before - target).abs().sum()
+    for name, power in (("source", 0.5), ("lang", 0.7), ("topic", 0.7)):
+        before = rows.groupby(name).n_tokens.sum() / rows.n_tokens.sum()
+        target = before**power / (before**power).sum()
+        expected = (rows.n_tokens * rows.probability).groupby(rows[name]).sum() / (rows.n_tokens * rows.probability).sum()
+        assert (expected - target).abs().max() < 1e-5
+        after = rows[rows.kept].groupby(name).n_tokens.sum() / rows[rows.kept].n_tokens.sum()
+        assert (after - target).abs().sum() < 0.15  # a draw of some thousand documents
+    # each row by a plain restatement of the draw
+    import hashlib
+
+    for r in rows.itertuples():
+        assert r.kept == (int(hashlib.md5(str(r.doc_id).encode()).hexdigest()[:13], 16) / (1 << 52) < r.probability)
+    topics = docs.withColumn("topic", docs.doc_id % 3)
+    assert {r["topic"] for r in mix(topics).select("topic").distinct().collect()} == {"0", "1", "2"}
 
 
 def test_mixture_edges(spark):
