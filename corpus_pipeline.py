@@ -19,6 +19,8 @@ from cocluster.llm.raking import mix
 from cocluster.llm.rule_ensemble import fit_quality, score_quality
 
 KEPT_TOKEN_SHARE = 0.8
+#: Targets of the mixture: shares to this power. Documents are not repeated, so stronger tempering would keep fewer tokens than the share above.
+MIXTURE_POWERS = {"source": 0.95, "lang": 0.95, "topic": 0.95}
 
 
 def _without(docs: DataFrame, rejected: DataFrame) -> DataFrame:
@@ -46,8 +48,11 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """A sample whose source, language and topic shares lean towards the target weights."""
-    return _without(docs, mix(docs, share=KEPT_TOKEN_SHARE).where("not kept"))
+    """A sample whose source, language and topic shares are the target weights in expectation.
+
+    Rows without an id stay; rows that repeat an id stay or go together.
+    """
+    return _without(docs, mix(docs, MIXTURE_POWERS, KEPT_TOKEN_SHARE).where("not kept"))
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
