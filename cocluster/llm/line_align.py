@@ -1,29 +1,35 @@
-"""Line deduplication: documents that share long passages are aligned, and the later one loses what they have in common.
-
-Documents meet through hashes of rare runs of text. A line of prose may be a
-whole paragraph, and a passage may begin and end inside one, so the runs are
-of ``GRAM`` words and picked by winnowing: of any ``min_words`` words that two
-texts have in common in a row, both pick at least one same run. Notices and
-other short common lines are shorter than a run and bring nobody together.
-Every document meets the earliest document of each window of ``min_words``
-words that it shares, never all others of a group. Holders of a run whose
-windows around it are all the same are settled by the run; single windows are
-compared only where these surroundings differ, once for each surrounding.
-The two are aligned line by line by patience diff; aligned
-blocks of ``min_words`` words or more go from the later one, and so do common
-runs of that many words that no alignment of lines can hold: passages inside
-lines, moved or repeated ones.
+"""Line deduplication: documents that share rare lines are aligned, and the later one loses the aligned common blocks.
+
+A line of prose may be a whole paragraph, and a passage may begin and end
+inside one, so texts are wrapped anew: a line is the ``LINE`` words from a
+place on that their content picks. Of any ``min_words`` words in a row the line
+with the least hash is picked, so two texts that have these words in common
+have a line in common, wherever their line breaks are. Notices and other common
+lines of fewer words bring nobody together.
+
+1. A rare line, which two documents hold, brings these two together. A line that
+   more of them hold brings each holder to the earliest one, if the words around
+   it are the same in all; where they differ, each holder meets the earliest
+   holder of each window of ``min_words`` words around the line. So no line is
+   too common to count, and no group is joined with itself.
+2. The pairs are aligned by patience diff over their lines. Aligned lines are
+   extended word by word, and blocks of ``min_words`` words or more are common.
+   Alignment is repeated on the lines outside of blocks while that finds more
+   (passages in another order); places that lines cannot tell apart because
+   they repeat are aligned with the first place of the same ``min_words`` words.
+3. The later document of each pair loses the words of the blocks.
 """
 
 from __future__ import annotations
 
+import uuid
 from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import xxhash
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -32,34 +38,47 @@ from .common import bounded_batches, written
 from .shingles import document_words, placed_words, rolling, spans
 
 MIN_WORDS = 50
-GRAM = 16
+LINE = 16
 
 
-def _least_runs(tokens: np.ndarray, min_words: int, gram: int) -> np.ndarray:
-    """The least run hash of each window of ``min_words`` words, by doubling the width."""
-    gram = min(gram, min_words)
-    least = rolling(tokens, gram)
-    window, width = min_words - gram + 1, 1
+def _least_lines(tokens: np.ndarray, min_words: int, line: int) -> tuple[np.ndarray, np.ndarray]:
+    """The hash of the line from each word on, and the least of them in each window of ``min_words`` words."""
+    line = min(line, min_words)
+    least = hashes = rolling(tokens, line)
+    window, width = min_words - line + 1, 1
     if len(least) < window:
-        return least[:0]
+        return hashes, least[:0]
     while width < window:
         step = min(width, window - width)
         least = np.minimum(least[:-step], least[step:])
         width += step
-    return least
+    return hashes, least
 
 
-def winnowed(tokens: np.ndarray, min_words: int = MIN_WORDS, gram: int = GRAM) -> np.ndarray:
-    """The least run hash of every window: common to any two texts that share ``min_words`` words in a row."""
-    return np.unique(_least_runs(tokens, min_words, gram))
+def wrapped(tokens: np.ndarray, min_words: int = MIN_WORDS, line: int = LINE) -> tuple[np.ndarray, np.ndarray]:
+    """First word and hash of each line: the picked places of a text, in their order."""
+    hashes, least = _least_lines(tokens, min_words, line)
+    if not len(least):
+        return np.zeros(0, np.int64), least
+    picked = np.zeros(len(hashes), bool)
+    window = len(hashes) - len(least) + 1
+    # a place is picked if its hash is the least of some window that it lies in
+    most = np.concatenate((np.zeros(window - 1, np.uint64), least, np.zeros(window - 1, np.uint64)))
+    width = 1
+    while width < window:
+        step = min(width, window - width)
+        most = np.maximum(most[:-step], most[step:])
+        width += step
+    picked = most == hashes
+    return np.flatnonzero(picked), hashes[picked]
 
 
-def surroundings(tokens: np.ndarray, min_words: int = MIN_WORDS, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Stretches of windows in a row that pick the same run: the run, a hash of all words of the stretch, its first window and the one after its last.
+def surroundings(tokens: np.ndarray, min_words: int = MIN_WORDS, line: int = LINE) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Stretches of windows in a row that pick the same line: the line, a hash of all words of the stretch, its first window and the one after its last.
 
     Every window is in one stretch; equal hashes mean equal windows.
     """
-    least = _least_runs(tokens, min_words, gram)
+    _, least = _least_lines(tokens, min_words, line)
     if not len(least):
         return least, least, np.zeros(0, np.int64), np.zeros(0, np.int64)
     edges = np.flatnonzero(least[1:] != least[:-1]) + 1
@@ -114,37 +133,70 @@ def _rising(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
 
 
 class Lines:
-    """A text as lines with their words: hash and number of words of each line that is not blank, and where its words are."""
-
-    def __init__(self, text: str):
-        raw = text.encode("utf-8", "surrogatepass")
-        self.tokens, first, _ = placed_words(np.frombuffer(raw, np.uint8))
-        breaks = np.flatnonzero(np.frombuffer(raw, np.uint8) == 10)
-        bounds = np.concatenate((np.zeros(1, np.int64), np.searchsorted(first, breaks), np.array([len(first)])))
-        solid = np.flatnonzero(np.diff(bounds))
-        self.begin, self.end = bounds[solid], bounds[solid + 1]
-        self.hashes = [xxhash.xxh3_64_intdigest(self.tokens[a:b].tobytes()) for a, b in zip(self.begin, self.end)]
+    """A text as wrapped lines: hashes of its words, first word and hash of each line, and hashes of its windows of ``min_words`` words."""
+
+    def __init__(self, text: str, min_words: int = MIN_WORDS):
+        self.tokens = placed_words(np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8))[0]
+        places, hashes = wrapped(self.tokens, min_words)
+        self.places, self.hashes = places.tolist(), hashes.tolist()
+        self.windows = rolling(self.tokens, min_words)
+        self.by_window = np.argsort(self.windows, kind="stable")
+
+
+def _alike(a: np.ndarray, b: np.ndarray) -> int:
+    """How many first items of two arrays are equal."""
+    n, step, at = min(len(a), len(b)), 64, 0
+    while at < n:
+        off = np.flatnonzero(a[at : min(n, at + step)] != b[at : min(n, at + step)])
+        if len(off):
+            return at + int(off[0])
+        at, step = at + step, 2 * step
+    return n
+
+
+def aligned_blocks(early: Lines, late: Lines, min_words: int = MIN_WORDS) -> list[tuple[int, int, int]]:
+    """Common blocks (first word in the early text, in the late text, number of words), which cover all that the late text has in common with the early one in ``min_words`` words in a row or more."""
+    blocks: list[tuple[int, int, int]] = []
+    covered = np.zeros(len(late.tokens), bool)
+    common = set(early.hashes) & set(late.hashes)
+    of_early = [i for i, h in enumerate(early.hashes) if h in common]
+    open_lines = [i for i, h in enumerate(late.hashes) if h in common]
+    width = min(LINE, min_words)
+    while open_lines:
+        before = len(blocks)
+        for x, y in patience([early.hashes[i] for i in of_early], [late.hashes[i] for i in open_lines]):
+            e, n = early.places[of_early[x]], late.places[open_lines[y]]
+            if covered[n : n + width].all():
+                continue
+            back = _alike(early.tokens[:e][::-1], late.tokens[:n][::-1])
+            size = back + _alike(early.tokens[e:], late.tokens[n:])
+            if size >= min_words:
+                blocks.append((e - back, n - back, size))
+                covered[n - back : n - back + size] = True
+        if len(blocks) == before:
+            break
+        open_lines = [i for i in open_lines if not covered[late.places[i] : late.places[i] + width].all()]
+    if len(late.windows) and len(early.windows):
+        inside = np.concatenate(([0], np.cumsum(covered)))
+        rest = np.flatnonzero(inside[min_words:] - inside[:-min_words] < min_words)
+        ordered = early.windows[early.by_window]
+        first = np.minimum(np.searchsorted(ordered, late.windows[rest]), len(ordered) - 1)
+        known = ordered[first] == late.windows[rest]
+        rest, first = rest[known], early.by_window[first[known]]
+        for part in np.split(np.arange(len(rest)), np.flatnonzero((np.diff(rest) != 1) | (np.diff(first) != 1)) + 1) if len(rest) else ():
+            blocks.append((int(first[part[0]]), int(rest[part[0]]), len(part) - 1 + min_words))
+    return blocks
 
 
 def common_words(early: Lines, late: Lines, min_words: int = MIN_WORDS) -> list[tuple[int, int]]:
-    """Runs (first, last + 1) of the late text's words that it has in common with the early one, in blocks of ``min_words`` at least."""
-    gone = np.zeros(len(late.tokens) + 1, np.int64)
-    block: list[tuple[int, int]] = []
-    for pair in [*patience(early.hashes, late.hashes), (-9, -9)]:
-        if block and pair != (block[-1][0] + 1, block[-1][1] + 1):
-            first, last = late.begin[block[0][1]], late.end[block[-1][1]]
-            if last - first >= min_words:
-                gone[first] += 1
-                gone[last] -= 1
-            block = []
-        block.append(pair)
-    runs = rolling(late.tokens, min_words)
-    known = np.flatnonzero(np.isin(runs, rolling(early.tokens, min_words)))
-    np.add.at(gone, known, 1)
-    np.add.at(gone, known + min_words, -1)
-    inside = np.concatenate(([False], np.cumsum(gone[:-1]) > 0, [False]))
-    edges = np.flatnonzero(inside[1:] != inside[:-1])
-    return list(zip(edges[::2].tolist(), edges[1::2].tolist()))
+    """Runs (first, last + 1) of the late text's words that lie in aligned blocks."""
+    edges = np.zeros(len(late.tokens) + 1, np.int64)
+    for _, first, size in aligned_blocks(early, late, min_words):
+        edges[first] += 1
+        edges[first + size] -= 1
+    inside = np.concatenate(([False], np.cumsum(edges[:-1]) > 0, [False]))
+    turns = np.flatnonzero(inside[1:] != inside[:-1])
+    return list(zip(turns[::2].tolist(), turns[1::2].tolist()))
 
 
 def without(text: str, runs: list[tuple[int, int]]) -> tuple[str, list[int], int]:
@@ -186,21 +238,24 @@ _TYPES = {"int": T.IntegerType(), "array<int>": T.ArrayType(T.IntegerType())}
 ADDED = "n_lines int, n_removed int, n_words_removed int, removed_lines array<int>"
 
 
-def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` with the text cut, and n_lines, n_removed, n_words_removed and removed_lines (numbers from 0) added.
+def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_id", text: str = "text", prefix: str = "") -> DataFrame:
+    """``docs`` with the text cut, and n_lines, n_removed, n_words_removed and removed_lines (numbers from 0) added, each with ``prefix`` before its name.
 
-    Lines are what lies between ``\\n``, compared by their words (runs of other
-    than ASCII white space, A-Z lower-cased). A document is later than another
-    if its id is greater; a word goes if it is in ``min_words`` words in a row
-    that any earlier document has. Null
-    text stays null, null ids are neither compared nor changed, rows that
-    repeat an id are not compared with each other. A copy of an earlier
-    document of at least ``min_words`` words ends with an empty text.
+    The lines that are counted and numbered are what lies between ``\\n``; words
+    are runs of other than ASCII white space, A-Z lower-cased. A document is
+    later than another if its id is greater; a word goes if it is in
+    ``min_words`` words in a row that any earlier document has. Null text stays
+    null, null ids are neither compared nor changed, rows that repeat an id are
+    not compared with each other. A copy of an earlier document of at least
+    ``min_words`` words ends with an empty text. An empty table stays empty.
+    Columns that have one of the added names are replaced; all others come back
+    as they are, whatever their names. Texts may be of any length.
     """
     bounded_batches(docs.sparkSession)
-    added = [c.split()[0] for c in ADDED.split(", ")]
-    rows = docs.drop(*added).withColumn("_mark", F.xxhash64(text))
-    known = rows.where(F.col(doc_id).isNotNull() & F.col(text).isNotNull()).select(F.col(doc_id).cast("long").alias("id"), F.col("_mark").alias("mark"), F.col(text).alias("body"))
+    added = [prefix + c.split()[0] for c in ADDED.split(", ")]
+    own = "_" + uuid.uuid4().hex[:12]  # names that no column of the table has
+    rows = docs.drop(*added).withColumn(f"{own}_mark", F.xxhash64(text))
+    known = rows.where(F.col(doc_id).isNotNull() & F.col(text).isNotNull()).select(F.col(doc_id).cast("long").alias("id"), F.col(f"{own}_mark").alias("mark"), F.col(text).alias("body")).where("id is not null")
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -214,13 +269,15 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(runs, lists), pa.array(around, lists)], ["id", "mark", "picked", "around"])
 
     listed = known.mapInArrow(pick, "id long, mark long, picked array<long>, around array<long>")
-    entries = written(listed.select("id", "mark", F.explode(F.arrays_zip("picked", "around")).alias("_e")).select("id", "mark", F.col("_e.picked").alias("run"), F.col("_e.around").alias("around")), "picked-runs")
-    first = entries.groupBy("run").agg(F.min("id").alias("early"), F.max("id").alias("last"), (F.min("around") < F.max("around")).alias("mixed")).where("early < last").select("run", "early", "mixed")
-    shared = written(entries.join(first, "run").where("mixed or id > early").select("id", "mark", "run", "around", "early", "mixed"), "shared-runs")
+    entries = written(listed.select("id", "mark", F.explode(F.arrays_zip("picked", "around")).alias("_e")).select("id", "mark", F.col("_e.picked").alias("run"), F.col("_e.around").alias("around")), "picked-lines")
+    # A line that two rows hold is rare: they meet. Of a more common one the words around it count.
+    common = (F.count(F.lit(1)) > 2) & (F.min("around") < F.max("around"))
+    first = entries.groupBy("run").agg(F.min("id").alias("early"), F.max("id").alias("last"), common.alias("mixed")).where("early < last").select("run", "early", "mixed")
+    shared = written(entries.join(first, "run").where("mixed or id > early").select("id", "mark", "run", "around", "early", "mixed"), "shared-lines")
     # Where surroundings differ, the earliest of each stands for its holders and its windows are compared one by one.
     mixed = shared.where("mixed")
     leads = mixed.groupBy("run", "around").agg(F.min("id").alias("lead"))
-    mixed = written(mixed.select("id", "mark", "run", "around").join(leads, ["run", "around"]).select("id", "mark", "around", "lead"), "mixed-runs")
+    mixed = written(mixed.select("id", "mark", "run", "around").join(leads, ["run", "around"]).select("id", "mark", "around", "lead"), "mixed-lines")
     wanted = mixed.where("id = lead").groupBy("id", "mark").agg(F.collect_list("around").alias("wanted"))
 
     def window(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -250,23 +307,25 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_
             found = []
             for body, e_body in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
                 if last_body != e_body:
-                    last_body, last = e_body, Lines(e_body)
-                found.append([x for run in common_words(last, Lines(body), min_words) for x in run])
+                    last_body, last = e_body, Lines(e_body, min_words)
+                found.append([x for run in common_words(last, Lines(body, min_words), min_words) for x in run])
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.int32()))], ["id", "mark", "runs"])
 
     cuts = both.select("id", "mark", "body", "e_body").mapInArrow(align, "id long, mark long, runs array<int>").where(F.size("runs") > 0)
     cuts = written(cuts.groupBy("id", "mark").agg(F.flatten(F.collect_list("runs")).alias("_runs")), "cuts")
-    joined = rows.join(cuts.hint("merge"), (F.col(doc_id) == F.col("id")) & (F.col("_mark") == F.col("mark")), "left").drop("id", "mark", "_mark")
-    schema = rows.drop("_mark").schema
-    for field in ADDED.split(", "):
-        schema = schema.add(field.split()[0], _TYPES[field.split()[1]])
-    at = rows.drop("_mark").columns.index(text)
+    cuts = cuts.select(F.col("id").alias(f"{own}_id"), F.col("mark").alias(f"{own}_cut"), F.col("_runs").alias(f"{own}_runs"))
+    same = (F.col(doc_id).cast("long") == F.col(f"{own}_id")) & (F.col(f"{own}_mark") == F.col(f"{own}_cut"))
+    joined = rows.join(cuts.hint("merge"), same, "left").drop(f"{own}_id", f"{own}_cut", f"{own}_mark")
+    schema = rows.drop(f"{own}_mark").schema
+    for name, field in zip(added, ADDED.split(", ")):
+        schema = schema.add(name, _TYPES[field.split()[1]])
+    at = docs.drop(*added).columns.index(text)
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             runs = batch.column(batch.num_columns - 1)
             column = batch.column(at)
-            n_lines = [0 if t is None else t.count("\n") + 1 for t in column.to_pylist()]
+            n_lines = pc.fill_null(pc.add(pc.count_substring(column, "\n"), 1), 0).cast(pa.int32())
             n_removed, n_words, removed = [0] * batch.num_rows, [0] * batch.num_rows, [[] for _ in range(batch.num_rows)]
             if runs.null_count < batch.num_rows:
                 texts = column.to_pylist()
@@ -276,7 +335,7 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_
                         n_removed[i] = len(removed[i])
                 column = pa.array(texts, column.type)
             columns = [*batch.columns[:at], column, *batch.columns[at + 1 : -1]]
-            columns += [pa.array(n_lines, pa.int32()), pa.array(n_removed, pa.int32()), pa.array(n_words, pa.int32()), pa.array(removed, pa.list_(pa.int32()))]
+            columns += [n_lines, pa.array(n_removed, pa.int32()), pa.array(n_words, pa.int32()), pa.array(removed, pa.list_(pa.int32()))]
             yield pa.RecordBatch.from_arrays(columns, [*batch.schema.names[:-1], *added])
 
     return joined.mapInArrow(apply, schema)

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from cocluster.llm.bbit_minhash import band_keys, estimate, near_duplicate_groups, signatures
 from cocluster.llm.components import connected_components
 from cocluster.llm.ego_join import near_duplicates
-from cocluster.llm.line_align import Lines, common_words, dedup_lines, patience, winnowed, without
+from cocluster.llm.line_align import Lines, aligned_blocks, common_words, dedup_lines, patience, without, wrapped
 from cocluster.llm.shingles import document_words
 from cocluster.llm.queries import URL_RULES
 from cocluster.llm.secrets import BASE_RULES, DEFAULT_RULES, scan_secrets, secret_report, trigram_query
@@ -220,7 +220,7 @@ def test_lines_edges(spark):
     rows = [(2, passage("z"), "a"), (2, passage("z"), "b"), (1, "x", "c")]
     got = dedup_lines(spark.createDataFrame(rows, "doc_id long, text string, n_lines string")).collect()
     assert [r["text"] for r in got if r["doc_id"] == 2] == [passage("z")] * 2
-    assert common_words(Lines("a\n\nb"), Lines("A\n\nb"), 2) == [(0, 2)]
+    assert common_words(Lines("a\n\nb", 2), Lines("A\n\nb", 2), 2) == [(0, 2)]
     assert without("a\n\nb", [(0, 2)]) == ("", [0, 1, 2], 2)
     assert without("x a b y\n\nz", [(1, 3)]) == ("x y\n\nz", [], 2)
 
@@ -278,7 +278,7 @@ def test_passages_behind_an_earlier_partial_copy(spark, lead):
     assert all(got[i].split() == own[i] for i in range(step - 1, len(texts), step))
 
 
-def test_winnowing_meets_on_common_runs():
+def test_wrapped_lines_meet_on_common_passages():
     import pyarrow as pa
 
     r = random.Random(0)
@@ -286,7 +286,53 @@ def test_winnowing_meets_on_common_runs():
         common = " ".join(str(r.random()) for _ in range(50))
         a, b = (f"{' '.join(str(r.random()) for _ in range(r.randint(0, 80)))} {common} {r.random()}" for _ in range(2))
         x, y = document_words(pa.array([a, b]))
-        assert set(winnowed(x).tolist()) & set(winnowed(y).tolist())
+        assert set(wrapped(x)[1].tolist()) & set(wrapped(y)[1].tolist())
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_blocks_cover_all_that_is_common(seed):
+    """Against every pair of places: passages moved, repeated on both sides, and words that recur without end."""
+    r = random.Random(seed)
+    for _ in range(60):
+        pool = [[f"w{r.randrange(r.choice((2, 9, 500)))}" for _ in range(r.randint(3, 30))] for _ in range(6)]
+        a, b = ([w for _ in range(r.randint(0, 12)) for w in r.choice(pool)] for _ in range(2))
+        early, late = Lines(" ".join(a), 10), Lines(" ".join(b), 10)
+        for e, n, size in aligned_blocks(early, late, 10):
+            assert size >= 10 and a[e : e + size] == b[n : n + size]
+        there = {tuple(a[i : i + 10]) for i in range(len(a) - 9)}
+        want = {j + x for j in range(len(b) - 9) if tuple(b[j : j + 10]) in there for x in range(10)}
+        assert {j for x, y in common_words(early, late, 10) for j in range(x, y)} == want
+
+
+def test_lines_of_three_holders(spark):
+    """Fifty words in two documents of which an earlier third one holds a single line, whichever line that is."""
+    r = random.Random(5)
+    word = lambda: f"u{r.randrange(10**6)}"
+    p = [word() for _ in range(50)]
+    for at in wrapped(Lines(" ".join(p)).tokens)[0].tolist():
+        texts = [" ".join([word() for _ in range(30)] + part + [word() for _ in range(30)]) for part in (p[at : at + 16], p, p)]
+        got = {x["doc_id"]: x for x in dedup_lines(spark.createDataFrame(list(enumerate(texts)), DOC)).collect()}
+        assert [got[i]["n_words_removed"] for i in range(3)] == [0, 0, 50]
+
+
+def test_lines_keep_columns_of_any_name(spark):
+    p = passage("q")
+    names = "doc_id long, text string, id int, mark string, _mark int, _runs int, body string, run int, early int, N_LINES int"
+    rows = [(1, p, 1, "a", 2, 3, "b", 4, 5, 6), (2, f"own {p}", 7, None, 8, 9, "c", 10, 11, 12)]
+    docs = spark.createDataFrame(rows, names)
+    got = sorted(dedup_lines(docs, prefix="cut_").collect())
+    assert got[0][:10] == rows[0] and got[1][:10] == (2, "own", *rows[1][2:])
+    assert [x["cut_n_words_removed"] for x in got] == [0, 60]
+
+
+def test_one_very_long_text(spark):
+    """A text of 5 MB with a passage of an earlier document in it."""
+    r = random.Random(9)
+    p = passage("long")
+    text = " ".join(f"x{r.randrange(10**7)}" for _ in range(600_000))
+    half = text.index(" ", len(text) // 2)
+    got = {x["doc_id"]: x for x in dedup_lines(spark.createDataFrame([(1, p), (2, text[:half] + " " + p + text[half:]), (3, None)], DOC)).collect()}
+    assert got[2]["n_words_removed"] == 60 and got[2]["text"] == text
 
 
 # Urls
