@@ -7,6 +7,8 @@ but the last return the columns of ``documents``.
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -23,27 +25,50 @@ KEPT_TOKEN_SHARE = 0.8
 MIXTURE_POWERS = {"source": 0.95, "lang": 0.95, "topic": 0.95}
 
 
+def _own() -> str:
+    """A beginning of column names that no table has."""
+    return "_" + uuid.uuid4().hex[:12] + "_"
+
+
 def _without(docs: DataFrame, rejected: DataFrame) -> DataFrame:
     """``docs`` but for the ids that were rejected; rows without an id stay."""
     return docs.join(rejected.select("doc_id").distinct().hint("merge"), "doc_id", "left_anti").select(*docs.columns)
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the rule ensemble does not reject."""
+    """Documents that the rule ensemble does not reject, with all their columns.
+
+    Null and empty texts are judged by their statistics, which are 0; rows
+    without an id and repeated rows are judged one by one. Without labels for
+    any of the documents the score is a half and nothing is rejected.
+    """
+    own = _own()
     model = fit_quality(docs, table(spark, sf_dir, "labels"))
-    return score_quality(docs, model).where("predicted = 1").select(*docs.columns)
+    return score_quality(docs, model, prefix=own).where(F.col(own + "predicted") == 1).select(*docs.columns)
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without passages that an earlier document has; a document of which nothing is left goes."""
-    cut = dedup_lines(docs)
-    left = cut.where((F.col("n_words_removed") == 0) | F.col("text").rlike(r"\S"))
-    sizes = {"n_chars": F.when(F.col("n_words_removed") > 0, F.length("text")).otherwise(F.col("n_chars"))} if "n_chars" in docs.columns else {}
-    return left.withColumns(sizes).select(*(F.col(f.name).cast(f.dataType) for f in docs.schema)) if sizes else left.select(*docs.columns)
+    """Texts without passages that an earlier document has; a document of which nothing is left goes.
+
+    Texts that lose nothing come back as they are, null and empty ones
+    included, as do rows without an id. ``n_chars`` follows a text that was cut;
+    no other column changes.
+    """
+    own = _own()
+    cut = dedup_lines(docs, prefix=own)
+    changed = F.col(own + "n_words_removed") > 0
+    left = cut.where(~changed | F.col("text").rlike(r"\S"))
+    if "n_chars" in docs.columns:
+        left = left.withColumn("n_chars", F.when(changed, F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
+    return left.select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates: the one with the smallest id."""
+    """One document of each group of near duplicates: the one with the smallest id.
+
+    Texts without words link with nothing and stay, as do rows without an id;
+    rows that repeat a kept id stay together.
+    """
     return _without(docs, near_duplicate_groups(docs).where("not kept and doc_id is not null"))
 
 
@@ -56,7 +81,7 @@ def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The token pieces of all documents and their places in sequences."""
+    """The token pieces of all documents and their places in sequences; a null text is one piece, its end. An empty table gives no pieces."""
     return pack(tokenized_pieces(docs, **vocabulary()))
 
 
