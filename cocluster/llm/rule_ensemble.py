@@ -8,14 +8,17 @@ labelled rows; statistics and scores cover every whole text.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pyarrow as pa
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import bounded_batches
+
 SAMPLE_ROWS = 10_000
 
 # The statistics, in the order in which ``statistics`` returns them.
@@ -51,20 +54,23 @@ def statistics(text: str | None) -> list[float]:
     ]
 
 
-def with_statistics(docs: DataFrame, text: str = "text", prefix: str = "_q_") -> DataFrame:
-    """``docs`` with a column for each statistic added."""
-    names = [prefix + s for s in STATISTICS]
-    schema = docs.drop(*names).schema
-    for name in names:
-        schema = schema.add(name, "double")
-    at = docs.drop(*names).columns.index(text)
+def measured(text: str = "text") -> Column:
+    """The statistics of a text column as one struct. Only the text goes through Arrow."""
+
+    @F.pandas_udf(", ".join(f"{name} double" for name in STATISTICS))
+    def measure(texts: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        for part in texts:
+            yield pd.DataFrame([statistics(x) for x in part], columns=list(STATISTICS), dtype=np.float64)
 
-    def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            values = np.array([statistics(x.as_py()) for x in batch.column(at)], np.float64).reshape(batch.num_rows, len(names))
-            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(v) for v in values.T)], [*batch.schema.names, *names])
+    return measure(F.col(text))
 
-    return docs.drop(*names).mapInArrow(measure, schema)
+
+def with_statistics(docs: DataFrame, text: str = "text", prefix: str = "_q_") -> DataFrame:
+    """``docs`` with a column for each statistic added; columns of those names are replaced."""
+    names = [prefix + s for s in STATISTICS]
+    whole = "_" + uuid.uuid4().hex[:12]
+    found = docs.drop(*names).withColumn(whole, measured(text))
+    return found.select("*", *(F.col(f"{whole}.{s}").alias(prefix + s) for s in STATISTICS)).drop(whole)
 
 
 @dataclass(frozen=True)
@@ -219,16 +225,21 @@ def fit_quality(docs: DataFrame, labels: DataFrame, held_out: int = 0, sample_ro
     usable = labels.where(F.col(doc_id).isNotNull() & F.col(label).isNotNull() & (fold(F.col(doc_id)) != held_out))
     drawn = usable.groupBy(F.col(doc_id).alias("_id")).agg(F.max(label).alias("_y")).orderBy(F.xxhash64("_id"), "_id").limit(sample_rows)
     chosen = docs.select(F.col(doc_id).alias("_id"), F.col(text).alias("text")).join(F.broadcast(drawn), "_id")  # at most sample_rows rows
+    bounded_batches(docs.sparkSession)
     rows = with_statistics(chosen).drop("text").toArrow().sort_by("_id")
     x = np.column_stack([rows["_q_" + s].to_numpy() for s in STATISTICS]) if rows.num_rows else np.zeros((0, len(STATISTICS)))
     return fit_rules(x, np.asarray(rows["_y"].to_numpy(), np.float64))
 
 
-def score_quality(docs: DataFrame, model: RuleModel, threshold: float = 0.3, text: str = "text") -> DataFrame:
-    """``docs`` with ``score`` (0 to 1) and ``predicted`` (1 from the threshold on) added; columns of those names are replaced.
+def score_quality(docs: DataFrame, model: RuleModel, threshold: float = 0.3, text: str = "text", prefix: str = "") -> DataFrame:
+    """``docs`` with ``score`` (0 to 1) and ``predicted`` (1 from the threshold on) added, each with ``prefix`` before its name.
 
-    Null and empty texts have statistics of 0 and are scored like others; rows are judged one by one, repeated or not.
+    Null and empty texts have statistics of 0 and are scored like others; very
+    long ones are measured whole. Rows are judged one by one, repeated or not,
+    whatever their ids; an empty table stays empty. Columns that have one of the
+    added names are replaced, all others come back as they are.
     """
-    measured = with_statistics(docs.drop("score", "predicted"), text)
-    scored = measured.withColumn("score", model.column()).withColumn("predicted", (F.col("score") >= threshold).cast("int"))
-    return scored.drop(*("_q_" + s for s in STATISTICS))
+    bounded_batches(docs.sparkSession)
+    score, predicted, own = prefix + "score", prefix + "predicted", "_" + uuid.uuid4().hex[:12]
+    scored = with_statistics(docs.drop(score, predicted), text, own).withColumn(score, model.column(own))
+    return scored.withColumn(predicted, (F.col(score) >= threshold).cast("int")).drop(*(own + s for s in STATISTICS))

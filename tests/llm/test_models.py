@@ -320,3 +320,158 @@ def test_pipeline_keeps_one_of_each_group(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
     assert sorted(r["doc_id"] or -1 for r in cp.near_duplicates(spark, docs, SF).collect()) == [-1, 3, 9]
     assert cp.near_duplicates(spark, docs.limit(0), SF).count() == 0
+
+
+def plain_statistics(text):
+    """The statistics restated, character by character on bytes."""
+    raw = (text or "").encode()
+    words = raw.split()
+    if not words:
+        return [0.0] * 21
+    share = lambda chars: sum(c in chars for c in raw) / len(raw)
+    lines = [x for x in raw.split(b"\n") if x.split()]
+    n = len(words)
+    return [
+        n, sum(map(len, words)) / n, share(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ"), share(b"0123456789"), sum(33 <= c < 127 and not chr(c).isalnum() for c in raw) / len(raw),
+        share(b"#$%&*+<=>@^_~"), share(b"|"), share(b"!"), share(b"."), share(b","), sum(c > 127 for c in raw) / len(raw), share(b" \t\n\r\x0b\x0c"),
+        n / len(lines), len(lines), len(set(words)) / n, max(Counter(words).values()) / n, 1 - len(set(lines)) / len(lines),
+        sum(w.isupper() for w in words) / n, sum(len(w) <= 2 for w in words) / n, sum(len(w) >= 15 for w in words) / n, max(map(len, words)),
+    ]
+
+
+def test_statistics_and_rule_scores_restated(spark):
+    from cocluster.sources.io import load
+
+    docs = load(spark, SF, "documents").select("doc_id", "text")
+    extra = spark.createDataFrame([(-1, None), (-2, ""), (-3, " \n "), (-4, "A" * 100_000 + " é b\n\nb!"), (-5, "w " * 1_000_000)], DOC)
+    docs = docs.union(extra)
+    model = fit_quality(load(spark, "/root/testdata/sf0.01", "documents"), load(spark, "/root/testdata/sf0.01", "labels"))
+    assert model.rules
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    for r in score_quality(docs.withColumn("_q_lines", F.lit("mine")), model, prefix="own_").collect():
+        assert r["_q_lines"] == "mine"
+        x = plain_statistics(texts[r["doc_id"]])
+        assert statistics(texts[r["doc_id"]]) == pytest.approx(x)
+        margin = model.intercept
+        for rule, weight in model.rules:
+            if all(x[c.feature] > c.threshold if c.above else x[c.feature] <= c.threshold for c in rule):
+                margin += weight
+        assert r["own_score"] == pytest.approx(1 / (1 + math.exp(-margin)), abs=1e-9)
+        assert r["own_predicted"] == (r["own_score"] >= 0.3)
+
+
+def test_lasso_meets_its_optimality_conditions():
+    """Zero weights have a gradient below the penalty, the others one equal to it: the definition of the minimum."""
+    from cocluster.llm.rule_ensemble import lasso_logistic
+
+    random_ = np.random.default_rng(3)
+    full = np.c_[np.ones(400), random_.random((400, 12)) > 0.5].astype(np.float64)
+    y = (random_.random(400) < 1 / (1 + np.exp(-2 * full[:, 1] + 2 * full[:, 2]))).astype(float)
+    w = lasso_logistic(full, y, 0.02, steps=5000)
+    gradient = full.T @ (1 / (1 + np.exp(-full @ w)) - y) / len(y)
+    assert abs(gradient[0]) < 1e-4
+    for g, x in zip(gradient[1:], w[1:]):
+        assert abs(g) <= 0.0201 if not x else g == pytest.approx(-0.02 * np.sign(x), abs=1e-3)
+    assert 0 < np.count_nonzero(w[1:]) < 12
+
+
+def brute_pipeline(rows, model):
+    """The first four stages restated over a list of (doc_id, text, lang, source): what is left, with texts."""
+    import hashlib
+
+    rows = [r for r in rows if model.score(np.array([plain_statistics(r[1])]))[0] >= 0.3]
+    low = lambda t: t.encode().translate(bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))).split()
+    seen, cut_ = set(), []
+    for key, text, *rest in sorted(rows):
+        w = low(text or "")
+        windows = [tuple(w[j : j + 50]) for j in range(len(w) - 49)]
+        gone = {j + x for j, window in enumerate(windows) if window in seen for x in range(50)}
+        seen |= set(windows)
+        left = [x for j, x in enumerate((text or "").encode().split()) if j not in gone]
+        if left or not gone:
+            cut_.append((key, text if not gone else b" ".join(left).decode(), bool(gone), *rest))
+    sets = {}
+    for key, text, *_ in cut_:
+        w = low(text or "")
+        sets[key] = frozenset(zip(*(w[i:] for i in range(5)))) if len(w) >= 5 else frozenset([tuple(w)] if w else [])
+    of = {k: k for k in sets}
+    def root(k):
+        return k if of[k] == k else root(of[k])
+    for a in sets:
+        for b in sets:
+            both = len(sets[a] & sets[b])
+            if a < b and both and 100 * both >= 75 * (len(sets[a]) + len(sets[b]) - both) and root(a) != root(b):
+                of[max(root(a), root(b))] = min(root(a), root(b))
+    alone = [r for r in cut_ if root(r[0]) == r[0]]
+    return alone, lambda key, probability: int(hashlib.md5(str(key).encode()).hexdigest()[:13], 16) / (1 << 52) < probability
+
+
+def test_pipeline_against_brute_force(spark):
+    """The written stages one after the other, against plain loops; the pack is checked piece by piece."""
+    import corpus_pipeline as cp
+    from cocluster.llm.common import table
+    from tokenizers import Tokenizer
+
+    docs = table(spark, SF, "documents")
+    rows = [(r["doc_id"], r["text"], r["lang"], r["source"]) for r in docs.collect()]
+    model = fit_quality(docs, table(spark, SF, "labels"))
+    alone, drawn = brute_pipeline(rows, model)
+    got = docs
+    for _, stage in cp.STAGES[:3]:
+        got = cp.written(stage(spark, got, SF), "tested")
+    squeezed = lambda t: (t or "").encode().split()
+    assert {r["doc_id"]: squeezed(r["text"]) for r in got.collect()} == {r[0]: squeezed(r[1]) for r in alone}
+    weights = {r["doc_id"]: r for r in mix(got, cp.MIXTURE_POWERS, cp.KEPT_TOKEN_SHARE).collect()}
+    kept = sorted(k for k, r in weights.items() if drawn(k, r["probability"]))
+    cells = Counter()
+    for r in weights.values():
+        cells[r["source"], r["lang"], r["topic"]] += r["n_tokens"]
+    cells = {k: n for k, n in cells.items() if n}
+    total, targets = sum(cells.values()), []
+    for d in range(3):
+        sums = Counter()
+        for k, n in cells.items():
+            sums[k[d]] += (n) / total
+        powers = {v: x**0.95 for v, x in sums.items()}
+        targets.append({v: x / sum(powers.values()) for v, x in powers.items()})
+    want = plain_rake(cells, targets, 400)
+    scale = min(cp.KEPT_TOKEN_SHARE * total, 1 / max(want[k] / n for k, n in cells.items()))
+    for r in weights.values():
+        if r["n_tokens"]:
+            k = r["source"], r["lang"], r["topic"]
+            assert r["probability"] == pytest.approx(min(1, scale * want[k] / cells[k]), abs=1e-3)
+    mixed = cp.written(cp.mixture(spark, got, SF), "tested")
+    assert sorted(r["doc_id"] for r in mixed.collect()) == kept
+    pieces = cp.packed(spark, mixed, SF).collect()
+    exact = Tokenizer.from_file(vocabulary()["tokenizer_file"])
+    ids = {r["doc_id"]: [*exact.encode(r["text"] or "", add_special_tokens=False).ids, 0] for r in mixed.collect()}
+    places = {}
+    for p in pieces:
+        own = ids[p["doc_id"]][p["start"] : p["start"] + p["length"]]
+        assert len(own) == p["length"] <= 2048 and zlib.crc32(np.array(own, "<u4").tobytes()) == p["ids_crc32"]
+        places.setdefault(p["sequence_id"], []).append((p["offset"], p["length"]))
+    assert sum(p["length"] for p in pieces) == sum(map(len, ids.values()))
+    for parts in places.values():
+        at = 0
+        for offset, length in sorted(parts):
+            assert offset == at
+            at += length
+        assert at <= 2048
+
+
+def test_stages_with_nulls_repeats_empty_tables_and_clashing_names(spark):
+    import corpus_pipeline as cp
+
+    p = " ".join(f"w{i}" for i in range(60))
+    fields = "doc_id long, text string, lang string, source string, n_chars long, id int, mark string, _mark int, score double, predicted string, n_lines int, component int, kept string, topic string, tokens int, b int"
+    tail = (4, "m", 5, -5.0, "p", 77, 6, "k", None, 7, 8)
+    rows = [(1, p, "en", "s", 9, *tail), (2, f"own {p}", None, None, None, *tail), (None, None, None, None, None, *tail), (None, p, "x", "y", 1, *tail), (3, "", "en", "s", 0, *tail), (3, "", "en", "s", 0, *tail), (4, p, "en", "s", 9, *tail)]
+    docs = spark.createDataFrame(rows, fields)
+    for name, stage in cp.STAGES[:-1]:
+        out = stage(spark, docs, SF)
+        assert out.columns == docs.columns, name
+        assert {tuple(r)[5:] for r in out.collect()} <= {tail}
+        assert stage(spark, docs.limit(0), SF).count() == 0
+    left = {r["doc_id"]: r["text"] for r in cp.lines(spark, docs, SF).collect() if r["doc_id"]}
+    assert left == {1: p, 2: "own", 3: ""}
+    assert cp.packed(spark, docs, SF).count() == len(rows) and cp.packed(spark, docs.limit(0), SF).count() == 0
