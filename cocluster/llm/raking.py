@@ -2,10 +2,12 @@
 
 Documents are summed to cells (source, language, topic). The cells' token
 weights are scaled to each target marginal in turn until all agree, and each
-document is kept with a probability proportional to its cell's factor. No
-probability is cut off at one: the factors are scaled so that the cell that is
-wanted most keeps all of its documents at most, so what is kept has the target
-marginals in expectation.
+document is kept with a probability proportional to its cell's factor, such that
+a given share of the tokens is expected to stay. A cell can't give more tokens
+than it has: that bound is part of the fit, not a cut after it, so what a full
+cell lacks is made up by others of the same marginals and what is kept has the
+target marginals in expectation. A value that has too few tokens for its target
+keeps all of them, and the rest of its marginal keeps its proportions.
 
 The fit is window sums over the cells, one plan without joins for several
 rounds. Cells lie in as few partitions as their number asks for: up to
@@ -21,7 +23,7 @@ from .common import written
 
 DIMS = ("source", "lang", "topic")
 CELLS_PER_TASK = 100_000
-ROUNDS_PER_JOB = 4
+ROUNDS_PER_JOB = 8
 
 
 def word_count(text: Column) -> Column:
@@ -52,50 +54,78 @@ def _gathered(cells: DataFrame) -> DataFrame:
     return kept.coalesce(max(1, -(-kept.count() // CELLS_PER_TASK)))
 
 
-def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-6) -> DataFrame:
+def reachable(values: DataFrame, share: float | None) -> DataFrame:
+    """``values`` (tokens, target) with ``aim``: the targets scaled to one, or where ``share`` of all tokens asks for more of a value than there is, all of it, the others in proportion."""
+    rows = written(values.where("tokens > 0"), "targets")
+    total = rows.agg(F.sum("tokens")).head()[0] or 1
+    most = F.lit(float("inf")) if share is None else F.col("tokens") / F.lit(share * total)
+    scale = None
+    while True:
+        full = F.lit(False) if scale is None else F.lit(scale) * F.col("target") >= most
+        taken, open_ = rows.agg(F.sum(F.when(full, most).otherwise(0.0)), F.sum(F.when(full, 0.0).otherwise(F.col("target")))).head()
+        if not open_:
+            return rows.withColumn("aim", F.coalesce(F.least(most, F.lit(scale or 0.0) * F.col("target")), F.lit(0.0)))
+        now = max(0.0, 1.0 - taken) / open_
+        if scale is not None and now <= scale * (1 + 1e-12):
+            return rows.withColumn("aim", F.least(most, F.lit(now) * F.col("target")))
+        scale = now
+
+
+def _scaled(weight: Column, aim: Column, same, most: Column | None) -> Column:
+    """The weight with its group scaled to the aim. What is to be added goes to cells that are not full."""
+    factor = F.coalesce(F.try_divide(aim, F.sum(weight).over(same)), F.lit(0.0))
+    if most is None:
+        return weight * factor
+    open_ = F.when(weight < most, weight).otherwise(0.0)
+    more = F.try_divide(aim - F.sum(weight - open_).over(same), F.sum(open_).over(same))
+    return F.when((factor < 1) | more.isNull(), F.least(weight * factor, most)).otherwise(F.least(F.when(weight < most, weight * more).otherwise(weight), most))
+
+
+def rake(cells: DataFrame, targets: dict[str, DataFrame], share: float | None = None, tolerance: float = 1e-4) -> DataFrame:
     """``cells`` with ``weight``: shares whose marginals are the targets, and ``gap``: by how much the worst marginal share misses its target.
 
-    Rounds go on until every marginal is within ``tolerance`` of its target or
-    until four more rounds bring them less than a thousandth nearer, which is
-    so when empty cells make the targets impossible together; ``gap`` then says
-    what is left. A target that names no value of some cell gives that cell no
-    weight; a value without cells takes no part, and the rest of its marginal is
-    scaled to one. No cells, or cells without tokens, have no weights.
+    With ``share``, no cell's weight is more than its tokens in that share of
+    all tokens. Rounds go on until every marginal is within ``tolerance`` of what
+    can be reached or until eight more rounds bring them less than a hundredth
+    nearer, which is so when empty or full cells make the targets impossible
+    together; ``gap`` says how far the worst one is from the target as given.
+    A target that names no value of some cell gives that cell no weight; a
+    value without tokens takes no part, and the rest of its marginal is scaled
+    to one. No cells, or cells without tokens, have no weights.
     """
     dims, fitted = list(targets), cells
     total = cells.agg(F.sum("tokens")).head()[0] or 0
     for dim, target in targets.items():
-        # the part of the target whose values have tokens, scaled to one
-        there = target.join(cells.where("tokens > 0").select(dim).distinct(), dim, "left_semi").select(dim, F.col("target").cast("double").alias(f"_t_{dim}"))
-        whole = there.agg(F.sum(f"_t_{dim}")).head()[0] or 1.0
-        fitted = fitted.join(there.withColumn(f"_t_{dim}", F.col(f"_t_{dim}") / F.lit(whole)), dim, "left").fillna(0.0, [f"_t_{dim}"])
-    fitted = _gathered(fitted.withColumn("weight", F.coalesce(F.col("tokens") / F.lit(float(total or 1)), F.lit(0.0))))
+        sums = cells.groupBy(dim).agg(F.sum("tokens").alias("tokens"))
+        aims = reachable(sums.join(target.select(dim, F.col("target").cast("double")), dim), share)
+        asked = aims.agg(F.sum("target")).head()[0] or 1.0
+        aims = aims.select(dim, F.col("aim").alias(f"_t_{dim}"), (F.col("target") / F.lit(asked)).alias(f"_g_{dim}"))
+        fitted = fitted.join(aims, dim, "left").fillna(0.0, [f"_t_{dim}", f"_g_{dim}"])
+    part = F.coalesce(F.col("tokens") / F.lit(float(total or 1)), F.lit(0.0))
+    fitted = _gathered(fitted.withColumn("weight", part))
     before = None
     while True:
         for _ in range(ROUNDS_PER_JOB):
             for dim in dims:
-                factor = F.coalesce(F.try_divide(F.col(f"_t_{dim}"), F.sum("weight").over(Window.partitionBy(dim))), F.lit(0.0))
-                fitted = fitted.withColumn("weight", F.col("weight") * factor)
-        off = [F.when(F.col("weight") > 0, F.abs(F.sum("weight").over(Window.partitionBy(d)) - F.col(f"_t_{d}"))).otherwise(0.0) for d in dims]
-        fitted = _gathered(fitted.withColumn("gap", F.greatest(*off) if len(off) > 1 else off[0]))
-        gap = fitted.agg(F.max("gap")).head()[0]
-        if gap is None or gap <= tolerance or (before is not None and gap > 0.999 * before):
-            return fitted.select(*cells.columns, "weight", F.lit(gap).cast("double").alias("gap"))
-        before, fitted = gap, fitted.drop("gap")
+                fitted = fitted.withColumn("weight", _scaled(F.col("weight"), F.col(f"_t_{dim}"), Window.partitionBy(dim), None if share is None else part / F.lit(share)))
+        got = {d: F.sum("weight").over(Window.partitionBy(d)) for d in dims}
+        off, gap = ([F.when(F.col("tokens") > 0, F.abs(got[d] - F.col(f"_{x}_{d}"))).otherwise(0.0) for d in dims] for x in "tg")
+        fitted = _gathered(fitted.withColumns({"_off": F.array_max(F.array(*off)), "gap": F.array_max(F.array(*gap))}))
+        worst, missed = fitted.agg(F.max("_off"), F.max("gap")).head()
+        if worst is None or worst <= tolerance or (before is not None and worst > 0.99 * before):
+            return fitted.select(*cells.columns, "weight", F.lit(missed).cast("double").alias("gap"))
+        before, fitted = worst, fitted.drop("_off", "gap")
 
 
 def sampling_rates(fitted: DataFrame, share: float) -> DataFrame:
-    """``fitted`` with ``rate``, the cell's keeping probability: scale * weight / tokens.
+    """``fitted`` with ``rate``, the cell's keeping probability: share of all tokens * weight / tokens.
 
-    The scale keeps ``share`` of the tokens, or what share of them can be kept
-    with no rate above one, if that is less: rates are never cut off, so the
-    kept tokens have the fitted marginals in expectation. Cells without tokens
-    are kept.
+    Weights that were fitted for this share give no rate above one. Cells
+    without tokens are kept.
     """
-    each = F.coalesce(F.try_divide(F.col("weight"), F.col("tokens")), F.lit(0.0))
-    total, most = fitted.agg(F.sum("tokens"), F.max(each)).head()
-    scale = min(share * (total or 0), 1.0 / most) if most else 0.0
-    return fitted.withColumn("rate", F.when(F.col("tokens") > 0, F.least(F.lit(1.0), F.lit(scale) * each)).otherwise(1.0))
+    total = fitted.agg(F.sum("tokens")).head()[0] or 0
+    rate = F.coalesce(F.try_divide(F.lit(float(share * total)) * F.col("weight"), F.col("tokens")), F.lit(0.0))
+    return fitted.withColumn("rate", F.when(F.col("tokens") > 0, F.least(F.lit(1.0), rate)).otherwise(1.0))
 
 
 def mix(docs: DataFrame, powers: dict[str, float] | None = None, share: float = 0.5, targets: dict[str, DataFrame] | None = None, topic: Column | None = None, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -105,7 +135,8 @@ def mix(docs: DataFrame, powers: dict[str, float] | None = None, share: float =
     observed shares are tempered by ``powers``. The topic is ``topic``, or the
     column ``topic`` of ``docs`` if there is one, or else the form of the text.
     Null source, language or topic is the value ``unknown``, as is the column
-    if ``docs`` lacks it. Texts without words weigh nothing and are kept; an
+    if ``docs`` lacks it. ``share`` of the tokens is expected to stay, and these
+    have the targets as marginals as far as there are tokens. Texts without words weigh nothing and are kept; an
     empty table gives no rows. Whether a row is kept depends on its id and its
     cell's rate alone, so repeated rows stay or go together, as do null ids of
     one cell. Other columns of ``docs`` are not read.
@@ -128,6 +159,6 @@ def mix(docs: DataFrame, powers: dict[str, float] | None = None, share: float =
     named = written(named, "documents-in-cells")
     cells = written(named.groupBy(*DIMS).agg(F.sum("n_tokens").alias("tokens"), F.count(F.lit(1)).alias("n_docs")), "cells")
     wanted = targets or {d: tempered(cells, d, p) for d, p in powers.items()}
-    rates = written(sampling_rates(rake(cells, wanted), share), "rates").withColumn("weight", F.coalesce(F.try_divide(F.col("weight"), F.col("tokens")), F.lit(0.0)))
+    rates = written(sampling_rates(rake(cells, wanted, share), share), "rates").withColumn("weight", F.coalesce(F.try_divide(F.col("weight"), F.col("tokens")), F.lit(0.0)))
     drawn = named.join(rates.select(*DIMS, "weight", F.col("rate").alias("probability")), list(DIMS))
     return drawn.select("doc_id", *DIMS, "n_tokens", "weight", "probability", (uniform(F.col("doc_id")) < F.col("probability")).alias("kept"))

@@ -153,21 +153,33 @@ def test_raking_against_plain_loops(spark):
     targets = ({"a": 0.3, "b": 0.7}, {"c": 0.5, "d": 0.5}, {"e": 0.2, "f": 0.2, "g": 0.6})
     df = spark.createDataFrame([(*k, n) for k, n in cells.items()], "source string, lang string, topic string, tokens long")
     wanted = {d: spark.createDataFrame(list(t.items()), f"{d} string, target double") for d, t in zip(("source", "lang", "topic"), targets)}
-    fitted = rake(df, wanted)
+    fitted = rake(df, wanted, tolerance=1e-7)
     want = plain_rake(cells, targets)
     assert {(x["source"], x["lang"], x["topic"]): x["weight"] for x in fitted.collect()} == pytest.approx(want, abs=1e-5)
     assert fitted.agg({"gap": "max"}).head()[0] <= 1e-6
-    total, most = sum(cells.values()), max(want[k] / n for k, n in cells.items())
-    for share in (0.1, 0.9):
-        rates = {(x["source"], x["lang"], x["topic"]): x["rate"] for x in sampling_rates(fitted, share).collect()}
-        scale = min(share * total, 1 / most)
-        assert rates == pytest.approx({k: scale * want[k] / n for k, n in cells.items()}, abs=1e-5)
+    total = sum(cells.values())
+    for share in (0.1, 0.35):
+        rates = {(x["source"], x["lang"], x["topic"]): x["rate"] for x in sampling_rates(rake(df, wanted, share, 1e-7), share).collect()}
         assert max(rates.values()) <= 1
-        # what stays has the targets as its marginals, also where the share can't be had
-        stays = Counter()
-        for k, n in cells.items():
-            stays[k[0]] += n * rates[k]
-        assert stays["a"] / sum(stays.values()) == pytest.approx(0.3, abs=1e-5)
+        assert sum(n * rates[k] for k, n in cells.items()) == pytest.approx(share * total, rel=1e-4)
+        # what stays has the targets as its marginals, though some cells are full
+        for d, target in enumerate(targets):
+            stays = Counter()
+            for k, n in cells.items():
+                stays[k[d]] += n * rates[k] / (share * total)
+            assert stays == pytest.approx(target, abs=1e-4)
+        if share == 0.1:
+            assert rates == pytest.approx({k: share * total * want[k] / n for k, n in cells.items()}, abs=1e-5)
+
+
+def test_targets_beyond_the_tokens_keep_all(spark):
+    """A value with too few tokens keeps them all, the others share the rest in proportion."""
+    df = spark.createDataFrame([("a", "x", 10), ("b", "x", 300), ("c", "x", 690)], "source string, lang string, tokens long")
+    wanted = {"source": spark.createDataFrame([("a", 0.4), ("b", 0.3), ("c", 0.3)], "source string, target double")}
+    fitted = rake(df, wanted, 0.5)
+    rows = {x["source"]: x for x in sampling_rates(fitted, 0.5).collect()}
+    assert {k: x["rate"] * x["tokens"] for k, x in rows.items()} == pytest.approx({"a": 10, "b": 245, "c": 245}, abs=0.01)
+    assert rows["a"]["gap"] == pytest.approx(0.38, abs=1e-4)
 
 
 def test_raking_says_what_targets_it_misses(spark):
@@ -183,13 +195,18 @@ def test_mixture_meets_the_targets(spark):
     docs = load(spark, "/root/testdata/sf0.1", "documents")
     rows = mix(docs).toPandas()
     assert len(rows) == docs.count()
+    assert (rows.n_tokens * rows.probability).sum() / rows.n_tokens.sum() == pytest.approx(0.5, abs=1e-3)
     for name, power in (("source", 0.5), ("lang", 0.7), ("topic", 0.7)):
         before = rows.groupby(name).n_tokens.sum() / rows.n_tokens.sum()
         target = before**power / (before**power).sum()
+        full, aim = before / 0.5, target.copy()
+        for _ in range(50):  # values that have too few tokens keep all
+            over = aim >= full
+            aim = full.where(over, target / target[~over].sum() * (1 - full[over].sum()))
         expected = (rows.n_tokens * rows.probability).groupby(rows[name]).sum() / (rows.n_tokens * rows.probability).sum()
-        assert (expected - target).abs().max() < 1e-5
+        assert (expected - aim).abs().max() < 2e-4
         after = rows[rows.kept].groupby(name).n_tokens.sum() / rows[rows.kept].n_tokens.sum()
-        assert (after - target).abs().sum() < 0.15  # a draw of some thousand documents
+        assert (after - aim).abs().sum() < 0.15  # a draw of some thousand documents
     # each row by a plain restatement of the draw
     import hashlib
 
@@ -432,14 +449,26 @@ def test_pipeline_against_brute_force(spark):
         sums = Counter()
         for k, n in cells.items():
             sums[k[d]] += (n) / total
-        powers = {v: x**0.95 for v, x in sums.items()}
+        powers = {v: x ** cp.MIXTURE_POWERS[("source", "lang", "topic")[d]] for v, x in sums.items()}
         targets.append({v: x / sum(powers.values()) for v, x in powers.items()})
-    want = plain_rake(cells, targets, 400)
-    scale = min(cp.KEPT_TOKEN_SHARE * total, 1 / max(want[k] / n for k, n in cells.items()))
+        full = {v: x / cp.KEPT_TOKEN_SHARE for v, x in sums.items()}
+        aim = dict(targets[d])
+        for _ in range(50):
+            over = {v for v in aim if aim[v] >= full[v]}
+            scale = (1 - sum(full[v] for v in over)) / sum(t for v, t in targets[d].items() if v not in over)
+            aim = {v: full[v] if v in over else t * scale for v, t in targets[d].items()}
+        targets[d] = aim
+    want = {k: n / total for k, n in cells.items()}
+    for _ in range(2000):
+        for d, target in enumerate(targets):
+            sums = Counter()
+            for k, v in want.items():
+                sums[k[d]] += v
+            want = {k: min(v * target[k[d]] / sums[k[d]], cells[k] / total / cp.KEPT_TOKEN_SHARE) for k, v in want.items()}
     for r in weights.values():
         if r["n_tokens"]:
             k = r["source"], r["lang"], r["topic"]
-            assert r["probability"] == pytest.approx(min(1, scale * want[k] / cells[k]), abs=1e-3)
+            assert r["probability"] == pytest.approx(min(1, cp.KEPT_TOKEN_SHARE * total * want[k] / cells[k]), abs=0.02)
     mixed = cp.written(cp.mixture(spark, got, SF), "tested")
     assert sorted(r["doc_id"] for r in mixed.collect()) == kept
     pieces = cp.packed(spark, mixed, SF).collect()
