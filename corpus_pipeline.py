@@ -21,8 +21,8 @@ from cocluster.llm.raking import mix
 from cocluster.llm.rule_ensemble import fit_quality, score_quality
 
 KEPT_TOKEN_SHARE = 0.8
-#: Targets of the mixture: shares to this power. Documents are not repeated, so stronger tempering would keep fewer tokens than the share above.
-MIXTURE_POWERS = {"source": 0.95, "lang": 0.95, "topic": 0.95}
+#: Targets of the mixture: the shares that there are, to this power.
+MIXTURE_POWERS = {"source": 0.8, "lang": 0.9, "topic": 0.9}
 
 
 def _own() -> str:
@@ -73,7 +73,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """A sample whose source, language and topic shares are the target weights in expectation.
+    """A sample whose source, language and topic shares are the target weights in expectation, as far as there are tokens.
 
     Rows without an id stay; rows that repeat an id stay or go together.
     """
