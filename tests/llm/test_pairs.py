@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+from collections import Counter
 import re
 
 import numpy as np
@@ -16,7 +17,7 @@ from cocluster.llm.shingles import document_words
 from cocluster.llm.queries import URL_RULES
 from cocluster.llm.secrets import BASE_RULES, DEFAULT_RULES, scan_secrets, secret_report, trigram_query
 from cocluster.llm.url_trie import build_trie, filter_urls, longest
-from cocluster.llm.va_file import top_k
+from cocluster.llm.va_file import Search, top_k
 
 DOC = "doc_id long, text string"
 
@@ -178,7 +179,42 @@ def test_top_k_ties_and_empty(spark):
     df = spark.createDataFrame([(i, [1.0, 1.0]) for i in (5, 3, 9, 100, 7)], "vec_id long, embedding array<float>")
     assert [r["vec_id"] for r in top_k(df, df.where("vec_id = 100"), 3).orderBy("rank").collect()] == [3, 5, 7]
     none = df.limit(0)
-    assert top_k(none, none).count() == 0
+    assert top_k(none, none).count() == 0 and top_k(df, none).count() == 0 and top_k(none, df).count() == 0
+    empty = spark.createDataFrame([(0, []), (1, []), (2, None), (3, [1.0])], "vec_id long, embedding array<float>")
+    assert sorted(tuple(r) for r in top_k(empty, empty.where("vec_id = 0")).collect()) == [(0, 1, 1, 0)]
+
+
+@pytest.mark.parametrize("query_bytes", [100, 10**7])
+def test_top_k_of_repeated_rows(spark, query_bytes):
+    """Each query row leaves out one row, its own; other rows of its id, equal or not, are candidates."""
+    r = random.Random(1)
+    rows = [(i % 23 * 10, [float(r.randint(-3, 3)) for _ in range(3)]) for i in range(200)]
+    rows += [rows[0]] * 30 + [(0, [9.0, 9.0, 9.0])] * 2
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = Counter(tuple(x) for x in top_k(df, df.where("vec_id % 100 = 0"), 10, tile_rows=16, query_bytes=query_bytes).collect())
+    want = Counter()
+    for at, (q, v) in enumerate(rows):
+        if q % 100 == 0:
+            scored = sorted((-sum(int(1024 * a) * int(1024 * b) for a, b in zip(v, w)), i) for j, (i, w) in enumerate(rows) if j != at)
+            want.update((q, n, i, -s) for n, (s, i) in enumerate(scored[:10], 1))
+    assert got == want
+
+
+def test_exact_vectors_are_read_best_bound_first():
+    """The scan of the cells leaves few vectors to read, and the bound of one tile holds in the next."""
+    random_ = np.random.default_rng(0)
+    rows = random_.normal(size=(8000, 16))
+    ints = np.floor(1024 * rows).astype(np.int64)
+    low = ints.min(axis=0).astype(np.float64)
+    step = (ints.max(axis=0) - low) / 255.0
+    cells = np.clip(np.floor((ints - low) / step), 0, 255).astype(np.uint8)
+    search = Search(np.arange(20), ints[:20], 10)
+    for a in range(0, 8000, 2000):
+        search.tile(low, step, cells[a : a + 2000], np.arange(a, a + 2000), lambda at, a=a: ints[a + at])
+    assert search.rows_read < 20 * 8000 * 0.05
+    for q in range(20):
+        scores = ints @ ints[q]
+        assert [(-s, i) for s, i, _ in search.best[q]] == [(int(scores[j]), int(j)) for j in np.lexsort((np.arange(8000), -scores))[:10]]
 
 
 def test_patience():
