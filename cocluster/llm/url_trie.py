@@ -1,12 +1,13 @@
 """URL filter: a trie over reversed host labels, each node with a trie over path segments.
 
 The longest rule that fits decides between allow and block. The trie is
-broadcast; its rules come from a parameter and are counted first, and a longer
-list goes through an equi-join on host suffixes instead.
+broadcast: its rules come from a parameter, and a list beyond ``MOST_RULES`` is
+refused, not treated in another way.
 """
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Sequence
 
 import pandas as pd
@@ -17,7 +18,7 @@ from .common import ascii_lower
 
 Rule = tuple[str, str, str]  # verdict, host, path
 
-MAX_BROADCAST_RULES = 200_000
+MOST_RULES = 1_000_000  # some 300 bytes of trie each
 
 
 def url_parts(url: Column) -> tuple[Column, Column]:
@@ -31,10 +32,12 @@ def build_trie(rules: Sequence[Rule]) -> dict:
     """Nested dicts: host labels from the last one on, then ``None`` leads to the path segments.
 
     A path node keeps under ``""`` the rules that end in the segment begun
-    there: pairs of the segment's required beginning and the rule.
+    there: pairs of the segment's required beginning and the rule. Of two
+    verdicts on one host and path, block holds.
     """
+    blocked = {(host, path) for verdict, host, path in rules if verdict == "block"}
     root: dict = {}
-    for verdict, host, path in rules:
+    for host, path, verdict in sorted({(h, p, "block" if (h, p) in blocked else v) for v, h, p in rules}):
         node = root
         for label in reversed(host.split(".")) if host else ():
             node = node.setdefault(label, {})
@@ -68,19 +71,24 @@ def longest(trie: dict, host: str, path: str) -> tuple[str | None, str | None]:
     return found
 
 
-def filter_urls(pages: DataFrame, rules: Sequence[Rule], url: str = "url", default: str = "allow", max_broadcast: int = MAX_BROADCAST_RULES) -> DataFrame:
+def filter_urls(pages: DataFrame, rules: Sequence[Rule], url: str = "url", default: str = "allow", most_rules: int = MOST_RULES) -> DataFrame:
     """``pages`` with host, path, rule and verdict added.
 
     A rule (verdict, host, path) fits a url whose host is the rule's or a
-    subdomain of it and whose path starts with the rule's. Null urls and urls
-    without ``://`` have an empty host and path; only a rule with both empty
-    fits them. Without a rule that fits, ``rule`` is null and the verdict is
-    ``default``. Repeated rows stay; columns of the same names are replaced.
+    subdomain of it and whose path starts with the rule's; the longest one
+    decides, of equally long ones the one with the longer host, and of two
+    verdicts on one host and path block. Null urls and urls without ``://`` have
+    an empty host and path; only a rule with both empty fits them. Without a
+    rule that fits, ``rule`` is null and the verdict is ``default``. Urls may be
+    of any length, repeated rows stay, an empty table stays empty; columns of
+    the added names are replaced, all others come back as they are. More than
+    ``most_rules`` rules raise ValueError.
     """
+    if len(rules) > most_rules:
+        raise ValueError(f"{len(rules)} rules: the trie is broadcast and takes {most_rules} at most")
     host, path = url_parts(F.col(url))
-    parts = pages.withColumns({"host": host, "path": path}).drop("rule", "verdict")
-    if len(rules) > max_broadcast:
-        return _by_join(parts, rules, default)
+    own = "_" + uuid.uuid4().hex[:12]
+    parts = pages.withColumns({f"{own}_host": host, f"{own}_path": path}).drop("host", "path", "rule", "verdict")
     trie = pages.sparkSession.sparkContext.broadcast(build_trie(rules))
 
     @F.pandas_udf("rule string, verdict string")
@@ -88,20 +96,6 @@ def filter_urls(pages: DataFrame, rules: Sequence[Rule], url: str = "url", defau
         found = [longest(trie.value, h, p) for h, p in zip(hosts, paths)]
         return pd.DataFrame(found, columns=["rule", "verdict"], dtype=object)
 
-    judged = parts.withColumn("_j", judge("host", "path"))
-    return judged.withColumns({"rule": F.col("_j.rule"), "verdict": F.coalesce("_j.verdict", F.lit(default))}).drop("_j")
-
-
-def _by_join(parts: DataFrame, rules: Sequence[Rule], default: str) -> DataFrame:
-    """The same for lists too long to broadcast: each distinct (host, path) meets the rules of its host suffixes."""
-    spark = parts.sparkSession
-    listed = spark.createDataFrame([(v, h, p) for v, h, p in rules], "r_verdict string, r_host string, r_path string")
-    labels = F.split("host", r"\.")
-    n = F.size(labels)
-    suffixes = F.transform(F.sequence(F.lit(1), n), lambda i: F.array_join(F.slice(labels, i, n), "."))
-    keys = parts.select("host", "path").distinct()
-    met = keys.withColumn("r_host", F.explode(F.array_union(suffixes, F.array(F.lit(""))))).join(listed, "r_host").where(F.startswith("path", "r_path"))
-    size = F.length("r_host") + F.length("r_path")
-    best = met.groupBy("host", "path").agg(F.max(F.struct(size, F.length("r_host").alias("h"), F.concat("r_host", "r_path").alias("rule"), F.col("r_verdict").alias("verdict"))).alias("_b"))
-    best = best.select("host", "path", "_b.rule", "_b.verdict")
-    return parts.join(best, ["host", "path"], "left").withColumn("verdict", F.coalesce("verdict", F.lit(default)))
+    judged = parts.withColumn(own, judge(f"{own}_host", f"{own}_path"))
+    names = {"host": F.col(f"{own}_host"), "path": F.col(f"{own}_path"), "rule": F.col(f"{own}.rule"), "verdict": F.coalesce(f"{own}.verdict", F.lit(default))}
+    return judged.withColumns(names).drop(own, f"{own}_host", f"{own}_path")

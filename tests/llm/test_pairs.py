@@ -397,10 +397,9 @@ URLS = [
 ]
 
 
-@pytest.mark.parametrize("most", [200_000, 0])
-def test_urls(spark, most):
+def test_urls(spark):
     df = spark.createDataFrame([(i, u, "old") for i, u in enumerate(URLS)], "page_id long, url string, rule string")
-    got = {r["page_id"]: r for r in filter_urls(df, URL_RULES, max_broadcast=most).collect()}
+    got = {r["page_id"]: r for r in filter_urls(df, URL_RULES).collect()}
     assert len(got) == len(URLS)
     for i, u in enumerate(URLS):
         host, path = plain_url(u)
@@ -408,6 +407,17 @@ def test_urls(spark, most):
         assert (got[i]["host"], got[i]["path"], got[i]["rule"], got[i]["verdict"]) == (host, path, rule and rule[0], rule[1] if rule else "allow")
 
 
+def test_url_rules_ties_names_and_bound(spark):
+    df = spark.createDataFrame([(1, "http://a.com/x", "mine", 3)], "page_id long, url string, _j string, r_host int")
+    for rules in ([("block", "com", "/"), ("allow", "com", "/")], [("allow", "com", "/"), ("block", "com", "/")]):
+        assert filter_urls(df, rules).head()[:] == (1, "http://a.com/x", "mine", 3, "a.com", "/x", "com/", "block")
+    with pytest.raises(ValueError):
+        filter_urls(df, URL_RULES, most_rules=4)
+    assert filter_urls(df.limit(0), URL_RULES).count() == 0 and filter_urls(df, []).head()["verdict"] == "allow"
+    long_ = spark.createDataFrame([(1, "http://" + "a." * 100_000 + "net/fr/" + "x/" * 100_000)], "page_id long, url string")
+    assert filter_urls(long_, URL_RULES).head()["verdict"] == "block"
+
+
 def test_trie_against_scan():
     r = random.Random(1)
     labels, segments = ["a", "b", "c", "aa"], ["x", "y", "xx", ""]
