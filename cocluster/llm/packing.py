@@ -2,8 +2,8 @@
 
 Lengths lie in 1..capacity, so the whole packing problem is a histogram of at
 most ``capacity`` counts, whatever the corpus holds. Martello and Toth's
-reduction fixes, for the longest item left, a partner set that dominates every
-other one; the rest goes best-fit decreasing. Both work on counts and give
+reduction fixes, for each item from the longest down, a partner set that
+dominates every other one, where there is one; the rest goes best-fit decreasing. Both work on counts and give
 patterns with a multiplicity. Pieces of one length are interchangeable: each
 gets a rank among its equals (by salted buckets, so that a hot length is no
 single task) and the rank names its place.
@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import bounded_batches, written
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -80,9 +80,12 @@ def tokenized_pieces(docs: DataFrame, tokenizer_file: str, rank_file: str | None
     """One row per piece of each document: its ids, then ``end_id``, cut if over the capacity.
 
     Null text is empty: one piece of the end id alone. Repeated rows are
-    packed as often as they come; a null id stays null.
+    packed as often as they come; a null id stays null. Very long texts are
+    tokenized whole; an empty table gives no pieces.
     """
 
+    bounded_batches(docs.sparkSession)
+
     def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = encoder(tokenizer_file, rank_file, pattern)
         end = np.array([end_id], "<u4")
@@ -109,10 +112,11 @@ class Pattern:
 def dominance_reduction(counts: dict[int, int], capacity: int) -> tuple[list[Pattern], dict[int, int]]:
     """Patterns that some optimal packing has, and what is left of the histogram.
 
-    For the longest item: alone if nothing fits beside it; with the largest
-    single partner if that fills the sequence, or if no three others fit
-    together and no two that fit weigh more than it. Stops at the first
-    longest item for which none of these holds.
+    For each item: alone if nothing fits beside it; with the largest single
+    partner if that fills the sequence, or if no three others fit together and
+    no two that fit weigh more than it. An item for which none of these holds is
+    left, and the next shorter one is looked at; this is repeated as long as an
+    item is fixed, since what is left may then be decided.
     """
     left = {n: c for n, c in counts.items() if c > 0}
     sizes = sorted(left)
@@ -127,41 +131,52 @@ def dominance_reduction(counts: dict[int, int], capacity: int) -> tuple[list[Pat
                 del left[n]
                 sizes.remove(n)
 
-    def pair_within(room: int, longest: int) -> int:
-        """Greatest sum of two further items that fits, 0 if none; one item of ``longest`` is spoken for."""
-        best, i, j = 0, 0, bisect_right(sizes, room) - 1
+    def pair_within(room: int, item: int) -> int:
+        """Greatest sum of two further items that fits, 0 if none; one item of this length is spoken for."""
+        there = [n for n in sizes[: bisect_right(sizes, room)] if left[n] > (n == item)]
+        best, i, j = 0, 0, len(there) - 1
         while i <= j:
-            total = sizes[i] + sizes[j]
+            total = there[i] + there[j]
             if total > room:
                 j -= 1
             else:
-                if i != j or left[sizes[i]] - (sizes[i] == longest) >= 2:
+                if i != j or left[there[i]] - (there[i] == item) >= 2:
                     best = max(best, total)
                 i += 1
         return best
 
-    def three_fit(room: int, longest: int) -> bool:
+    def three_fit(room: int, item: int) -> bool:
         """Whether the three smallest further items fit together."""
         small: list[int] = []
         for n in sizes:
-            small += [n] * min(3 - len(small), left[n] - (n == longest))
+            small += [n] * min(3 - len(small), left[n] - (n == item))
             if len(small) == 3:
                 return sum(small) <= room
         return False
 
-    while sizes:
-        longest = sizes[-1]
-        room = capacity - longest
-        at = bisect_right(sizes, room) - 1
-        if at >= 0 and sizes[at] == longest and left[longest] == 1:
-            at -= 1
-        if at < 0:
-            take((longest,), left[longest])
-            continue
-        partner = sizes[at]
-        if partner != room and (three_fit(room, longest) or pair_within(room, longest) > partner):
-            break
-        take((longest, partner), left[longest] // 2 if partner == longest else min(left[longest], left[partner]))
+    def decided(item: int) -> bool:
+        """Fixes what can be fixed for items of one length."""
+        any_ = False
+        while left.get(item):
+            room = capacity - item
+            at = bisect_right(sizes, room) - 1
+            if at >= 0 and sizes[at] == item and left[item] == 1:
+                at -= 1
+            if at < 0:
+                take((item,), left[item])
+                return True
+            partner = sizes[at]
+            if partner != room and (three_fit(room, item) or pair_within(room, item) > partner):
+                return any_
+            take((item, partner), left[item] // 2 if partner == item else min(left[item], left[partner]))
+            any_ = True
+        return any_
+
+    again = True
+    while again:
+        again = False
+        for item in sorted(sizes, reverse=True):
+            again = decided(item) or again
     return fixed, left
 
 
@@ -231,15 +246,17 @@ def ranked(pieces: DataFrame, rows_per_bucket: int = 20_000, least_buckets: int
     """``pieces`` with ``rank``, 0.. within each length, and the histogram.
 
     A length is dealt over as many buckets as its rows ask for; buckets are
-    counted, the counts added up, and rows numbered within their bucket.
+    counted, the counts added up, and rows numbered within their bucket. Rows
+    bring a ``deal``, a number that differs between equal rows, so that copies
+    are dealt as well.
     """
     n = pieces.count()
     buckets = max(least_buckets, -(-n // rows_per_bucket))
-    salted = pieces.withColumn("_salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(buckets)).cast("int"))
+    salted = pieces.withColumn("_salt", F.pmod(F.xxhash64("deal"), F.lit(buckets)).cast("int"))
     sizes = salted.groupBy("length", "_salt").agg(F.count(F.lit(1)).alias("_n"))
     before = Window.partitionBy("length").orderBy("_salt").rowsBetween(Window.unboundedPreceding, -1)
     starts = sizes.withColumn("_low", F.coalesce(F.sum("_n").over(before), F.lit(0))).drop("_n")
-    within = Window.partitionBy("length", "_salt").orderBy("doc_id", "piece", "ids_crc32")
+    within = Window.partitionBy("length", "_salt").orderBy("doc_id", "piece", "ids_crc32", "deal")
     numbered = salted.withColumn("_in", F.row_number().over(within) - 1).join(starts, ["length", "_salt"])
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # at most `capacity` rows
     return numbered.withColumn("rank", F.col("_low") + F.col("_in")).drop("_salt", "_low", "_in"), histogram
@@ -249,12 +266,14 @@ def pack(pieces: DataFrame, capacity: int = 2048) -> DataFrame:
     """``pieces`` (with ``length`` in 1..capacity) with sequence_id and offset added.
 
     An empty table gives an empty result. Offsets in a sequence have no gaps.
+    Rows that are equal, null ids included, are packed as often as they come.
     """
-    kept = written(pieces, "pieces")
+    # The numbers are written with the rows, so that every later pass deals alike.
+    kept = written(pieces.withColumn("deal", F.monotonically_increasing_id()), "pieces")
     placed, histogram = ranked(kept)
     slots = _slots(plan(histogram, capacity))  # lengths and patterns only: bounded by the capacity, not by the rows
-    schema = f"{', '.join(f'{f.name} {f.dataType.simpleString()}' for f in kept.schema)}, sequence_id long, offset long"
-    names = kept.columns
+    names = pieces.columns
+    schema = f"{', '.join(f'{f.name} {f.dataType.simpleString()}' for f in pieces.schema)}, sequence_id long, offset long"
 
     def place(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         span = int(slots["low"].max(initial=0)) + 1

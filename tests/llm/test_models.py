@@ -10,7 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from cocluster.llm import ppm
-from cocluster.llm.packing import best_fit, cut, dominance_reduction, pack, plan, ranked, tokenized_pieces
+from cocluster.llm.packing import best_fit, cut, dominance_reduction, encoder, pack, plan, ranked, tokenized_pieces
 from cocluster.llm.queries import vocabulary
 from cocluster.llm.raking import mix, rake, sampling_rates
 from cocluster.llm.rule_ensemble import STATISTICS, fit_quality, fit_rules, score_quality, statistics
@@ -257,10 +257,10 @@ def fewest(items, capacity):
     return best
 
 
-@pytest.mark.parametrize("seed", range(25))
+@pytest.mark.parametrize("seed", range(60))
 def test_reduction_never_costs_a_sequence(seed):
     r = random.Random(seed)
-    items = [r.randint(1, 20) for _ in range(9)]
+    items = [r.randint(1, 20) for _ in range(9)] if seed % 2 else [r.choice((1, 2, 3, 7, 9, 11, 12, 18)) for _ in range(9)]
     fixed, left = dominance_reduction(dict(Counter(items)), 20)
     rest = [n for n, c in left.items() for _ in range(c)]
     assert sum(p.times for p in fixed) + fewest(rest, 20) == fewest(items, 20)
@@ -306,11 +306,32 @@ def test_cut_and_ranks(spark):
     ids = np.arange(5000, dtype="<u4")
     assert [(p, s, n) for p, s, n, _ in cut(ids, 2048)] == [(0, 0, 904), (1, 904, 2048), (2, 2952, 2048)]
     assert [(p, s, n) for p, s, n, _ in cut(ids[:4096], 2048)] == [(0, 0, 2048), (1, 2048, 2048)]
-    rows = spark.range(500).selectExpr("id as doc_id", "0 as piece", "0L as start", "7L as length", "id as ids_crc32")
+    # all rows equal but for the number that deals them
+    rows = spark.range(500).selectExpr("null as doc_id", "0 as piece", "0L as start", "7L as length", "1L as ids_crc32", "id as deal")
     numbered, histogram = ranked(rows, 50, 4)
     assert histogram == {7: 500} and sorted(r["rank"] for r in numbered.collect()) == list(range(500))
 
 
+def test_both_libraries_give_the_same_ids():
+    """Every document of two tables, and odd characters, through both."""
+    import pyarrow.parquet as pq
+
+    words = vocabulary()
+    quick, exact = encoder(**words), encoder(words["tokenizer_file"])
+    texts = [t for f in (SF, "/root/testdata/sf0.01") for t in pq.read_table(f"{f}/documents.parquet")["text"].to_pylist()]
+    r = random.Random(2)
+    odd = "aé漢\u200d🙂 \n\t\r\x00'’1²½٣\u3000\u00a0_-<|>"
+    texts += ["".join(r.choice(odd) for _ in range(r.randint(0, 40))) for _ in range(3000)]
+    for t in texts:
+        assert quick(t or "").tolist() == exact(t or "").tolist()
+
+
+def test_undecided_items_do_not_end_the_reduction():
+    """Three short items fit beside 11, so 11 stays open; 20, 19 and 12 with 8 are fixed all the same."""
+    fixed, left = dominance_reduction({20: 2, 19: 1, 12: 3, 11: 2, 8: 3, 1: 4, 2: 2}, 20)
+    assert {p.lengths for p in fixed} >= {(20,), (19, 1), (12, 8)} and 11 in left
+
+
 def test_pipeline_stage_by_stage(spark):
     import corpus_pipeline as cp
     from cocluster.sources.io import load
