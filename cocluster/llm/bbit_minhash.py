@@ -1,9 +1,11 @@
 """Near-duplicate documents by b-bit MinHash, confirmed on the full shingle sets.
 
-1. One pass over the texts: size and 128-bit fingerprint of the shingle set,
-   and the low b bits of each minimum, packed into longs. Documents of equal
-   sets form a class; the smallest id speaks for it.
-2. Bands of packed minima give buckets. Each class of a bucket is paired with
+1. One pass over the texts: size and 128-bit fingerprint of the shingle set, a
+   64-bit key of the whole minima of each band, and the low b bits of each
+   minimum, packed into longs. Documents of equal sets form a class; the
+   smallest id speaks for it.
+2. Band keys give buckets: only classes that agree in whole minima meet, so
+   buckets hold no strangers however many classes there are. Each class of a bucket is paired with
    the bucket's smallest class. Pairs whose estimate, corrected for chance
    equality of b bits, is far below the threshold fall away; the others are
    confirmed on their whole texts, and confirmed links give components.
@@ -23,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import bounded_batches, to_members, written
 from .components import connected_components
 from .shingles import document_words, mixed, shingle_hashes
 
@@ -54,38 +56,42 @@ def packed(best: np.ndarray, bits: int) -> np.ndarray:
     return np.bitwise_or.reduce(groups << (np.arange(64 // bits, dtype=np.uint64) * np.uint64(bits)), axis=1).view(np.int64)
 
 
-def signatures(docs: DataFrame, width: int = 5, permutations: int = PERMUTATIONS, bits: int = BITS, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, n_shingles, f1, f2 (fingerprint of the set) and sig, array<long>; sig is null for an empty set."""
+def band_keys(best: np.ndarray, bands: int) -> np.ndarray:
+    """One 64-bit key for each band: a hash of the band's number and its minima."""
+    key = mixed(np.arange(1, bands + 1, dtype=np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F))
+    with np.errstate(over="ignore"):
+        for part in best.reshape(bands, -1).T:
+            key = mixed((key ^ part) * np.uint64(0x9FB21C651E98DF25))
+    return key.view(np.int64)
+
+
+def signatures(docs: DataFrame, width: int = 5, permutations: int = PERMUTATIONS, bands: int = BANDS, bits: int = BITS, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """doc_id, n_shingles, f1, f2 (fingerprint of the set), sig and keys, array<long>; the last two are null for an empty set."""
+    bounded_batches(docs.sparkSession)
+    schema = "doc_id long, n_shingles long, f1 long, f2 long, sig array<long>, keys array<long>"
+    longs = pa.list_(pa.int64())
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, b = _permutations(permutations)
         for batch in batches:
-            sizes, marks, sigs = [], [], []
+            sizes, marks, sigs, keys = [], [], [], []
             for tokens in document_words(batch.column(1)):
                 found = shingle_hashes(tokens, width)
                 sizes.append(len(found))
+                if not len(found):
+                    marks.append((0, 0))
+                    sigs.append(None)
+                    keys.append(None)
+                    continue
                 with np.errstate(over="ignore"):
-                    marks.append((int(found.sum().view(np.int64)), int(mixed(found + np.uint64(0x632BE59BD9B4E019)).sum().view(np.int64))) if len(found) else (0, 0))
-                sigs.append(packed(minima(found, a, b), bits).tolist() if len(found) else None)
+                    marks.append((int(found.sum().view(np.int64)), int(mixed(found + np.uint64(0x632BE59BD9B4E019)).sum().view(np.int64))))
+                best = minima(found, a, b)
+                sigs.append(packed(best, bits))
+                keys.append(band_keys(best, bands))
             f1, f2 = zip(*marks) if marks else ((), ())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(f1, pa.int64()), pa.array(f2, pa.int64()), pa.array(sigs, pa.list_(pa.int64()))], ["doc_id", "n_shingles", "f1", "f2", "sig"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(f1, pa.int64()), pa.array(f2, pa.int64()), pa.array(sigs, longs), pa.array(keys, longs)], [c.split()[0] for c in schema.split(", ")])
 
-    return docs.select(F.col(doc_id).cast("long"), F.col(text)).mapInArrow(sign, "doc_id long, n_shingles long, f1 long, f2 long, sig array<long>")
-
-
-def band_keys(sig: Column, permutations: int = PERMUTATIONS, bands: int = BANDS, bits: int = BITS) -> Column:
-    """One 64-bit key for each band: a hash of the band's number and its packed minima."""
-    rows = permutations // bands
-    per_long, width = 64 // bits, rows * bits
-    if per_long % rows:
-        raise ValueError("a band must lie within one long")
-    mask = F.lit((1 << width) - 1 if width < 64 else -1)
-    keys = []
-    for band in range(bands):
-        word, shift = divmod(band * rows, per_long)
-        part = F.shiftrightunsigned(sig[word], shift * bits).bitwiseAND(mask)
-        keys.append(F.xxhash64(F.lit(band), part))
-    return F.array(*keys)
+    return docs.select(F.col(doc_id).cast("long"), F.col(text)).mapInArrow(sign, schema)
 
 
 def estimate(a: Column, b: Column, permutations: int = PERMUTATIONS, bits: int = BITS) -> Column:
@@ -143,7 +149,7 @@ def _equal_groups(sig: pa.ChunkedArray, bits: int) -> np.ndarray:
     return ((flat[:, :, None] >> shifts) & np.uint64((1 << bits) - 1)).reshape(len(sig), -1).astype(np.uint16)
 
 
-def open_pairs(cell: pa.Table, least: float, percent: int, bands: int, bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def open_pairs(cell: pa.Table, least: float, percent: int, bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Pairs (x, y, estimate) of a cell that this bucket has to decide.
 
     Their components differ, their sizes allow the threshold, their estimate is
@@ -152,7 +158,8 @@ def open_pairs(cell: pa.Table, least: float, percent: int, bands: int, bits: int
     ids, component, n, own = (cell[c].to_numpy() for c in ("id", "component", "n", "_own"))
     i, j, band = (cell[c][0].as_py() for c in ("i", "j", "band"))
     groups = _equal_groups(cell["sig"], bits)
-    chance, rows = 2.0**-bits, groups.shape[1] // bands
+    keys = cell["keys"].combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(len(cell), -1)[:, :band]
+    chance = 2.0**-bits
     left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
     found: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
     for x in left:
@@ -162,9 +169,8 @@ def open_pairs(cell: pa.Table, least: float, percent: int, bands: int, bits: int
         y = y[100 * np.minimum(n[x], n[y]) >= percent * np.maximum(n[x], n[y])]
         if not len(y):
             continue
-        equal = groups[y] == groups[x]
-        estimates = (equal.mean(axis=1) - chance) / (1 - chance)
-        earlier = equal[:, : band * rows].reshape(len(y), band, rows).all(axis=2).any(axis=1) if band else np.zeros(len(y), bool)
+        estimates = ((groups[y] == groups[x]).mean(axis=1) - chance) / (1 - chance)
+        earlier = (keys[y] == keys[x]).any(axis=1)
         fine = (estimates >= least) & ~earlier
         if fine.any():
             found.append((np.full(int(fine.sum()), x), y[fine], estimates[fine]))
@@ -173,10 +179,10 @@ def open_pairs(cell: pa.Table, least: float, percent: int, bands: int, bits: int
     return tuple(np.concatenate(part) for part in zip(*found))
 
 
-def _decided(members: DataFrame, rows: DataFrame, least: float, percent: int, width: int, bands: int, bits: int) -> DataFrame:
+def _decided(members: DataFrame, rows: DataFrame, least: float, percent: int, width: int, bits: int) -> DataFrame:
     """Links (a, b) between different components inside buckets; of several that tie the same components, enough to tie them.
 
-    ``members``: key, band, id, component, n, sig, size (of the bucket). A
+    ``members``: key, band, id, component, n, sig, keys, size (of the bucket). A
     large bucket is cut into cells, and each two cells meet in a task of their
     own. A first pass over signatures finds which members have a pair to
     decide; only their texts are fetched, once for each cell and not once for
@@ -185,10 +191,10 @@ def _decided(members: DataFrame, rows: DataFrame, least: float, percent: int, wi
     """
     cells = F.ceil(F.col("size") / F.lit(CELL)).cast("int")
     dealt = members.withColumn("_own", F.pmod(F.xxhash64("id"), cells).cast("int")).withColumn("_other", F.explode(F.sequence(F.lit(0), cells - 1)))
-    dealt = dealt.withColumns({"i": F.least("_own", "_other"), "j": F.greatest("_own", "_other")}).select("key", "band", "i", "j", "_own", "id", "component", "n", "sig")
+    dealt = dealt.withColumns({"i": F.least("_own", "_other"), "j": F.greatest("_own", "_other")}).select("key", "band", "i", "j", "_own", "id", "component", "n", "sig", "keys")
 
     def asked(cell: pa.Table) -> pa.Table:
-        x, y, _ = open_pairs(cell, least, percent, bands, bits)
+        x, y, _ = open_pairs(cell, least, percent, bits)
         return cell.take(np.unique(np.concatenate((x, y))))
 
     needed = written(dealt.groupBy("key", "i", "j").applyInArrow(asked, dealt.schema), "undecided")
@@ -196,7 +202,7 @@ def _decided(members: DataFrame, rows: DataFrame, least: float, percent: int, wi
     texts = written(rows.join(ids.hint("merge"), "doc_id", "left_semi"), "candidate-texts").withColumnRenamed("doc_id", "id")
 
     def decide(cell: pa.Table) -> pa.Table:
-        x, y, estimates = open_pairs(cell, least, percent, bands, bits)
+        x, y, estimates = open_pairs(cell, least, percent, bits)
         sets: dict[int, np.ndarray] = {}
         column, ids, labels = cell["text"].combine_chunks(), cell["id"].to_pylist(), cell["component"].to_pylist()
         up = {c: c for c in labels}
@@ -239,13 +245,16 @@ def near_duplicate_groups(docs: DataFrame, percent: int = 75, width: int = 5, pe
     ``component_id`` is the smallest id reachable, ``kept`` marks that id. Ids
     should be unique; rows that repeat an id come back each with its own size,
     and the id is linked if one of its texts is. Null ids link with nothing and
-    have no component.
+    have no component. Texts may be of any length; an empty table gives no rows;
+    other columns are not read. Word shingles are told apart by a hash of 64 bits
+    in the sizes, in the estimate and inside buckets; links with a bucket's
+    smallest are confirmed on the words themselves.
     """
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    signed = written(signatures(rows, width, permutations, bits), "signatures")
-    classes = signed.where("sig is not null and doc_id is not null").groupBy("f1", "f2", "n_shingles").agg(F.min("doc_id").alias("id"), F.first("sig").alias("sig"))
-    classes = written(classes.select("id", F.col("n_shingles").alias("n"), "sig", "f1", "f2"), "classes")
-    keyed = classes.select("id", F.posexplode(band_keys(F.col("sig"), permutations, bands, bits)).alias("band", "key"))
+    signed = written(signatures(rows, width, permutations, bands, bits), "signatures")
+    classes = signed.where("sig is not null and doc_id is not null").groupBy("f1", "f2", "n_shingles").agg(F.min("doc_id").alias("id"), F.count(F.lit(1)).alias("copies"), F.first("sig").alias("sig"), F.first("keys").alias("keys"))
+    classes = written(classes.select("id", F.col("n_shingles").alias("n"), "sig", "keys", "f1", "f2", "copies"), "classes")
+    keyed = classes.select("id", F.posexplode("keys").alias("band", "key"))
     entries = written(keyed, "bands")
     buckets = written(entries.groupBy("key").agg(F.min("id").alias("a"), F.count(F.lit(1)).alias("size")).where("size > 1"), "buckets")
     least = percent / 100 - margin
@@ -257,12 +266,13 @@ def near_duplicate_groups(docs: DataFrame, percent: int = 75, width: int = 5, pe
     others = entries.join(buckets.where("size > 2"), "key").where("id <> a").join(groups, "id", "left").withColumn("component", F.coalesce("component", "id"))
     others = written(others.select("key", "band", "id", "component", "size"), "others")
     several = others.groupBy("key").agg(F.min("component").alias("c1"), F.max("component").alias("c2")).where("c1 <> c2").select("key")
-    members = others.join(several, "key").join(classes.select("id", "n", "sig"), "id")
-    more = written(_decided(members, rows, least, percent, width, bands, bits), "near-links")
+    members = others.join(several, "key").join(classes.select("id", "n", "sig", "keys"), "id")
+    more = written(_decided(members, rows, least, percent, width, bits), "near-links")
     if more.head(1):
         groups = connected_components(links.union(more))
-    membership = classes.join(groups, "id", "left").select("f1", "f2", F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("component_id"))
-    grouped = signed.where("sig is not null and doc_id is not null").drop("sig").join(membership, ["f1", "f2", "n_shingles"])
+    membership = classes.join(groups, "id", "left").select("f1", "f2", F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("component_id"), "copies")
+    texts = signed.where("sig is not null and doc_id is not null").select("doc_id", "f1", "f2", "n_shingles")
+    grouped = to_members(texts, membership, ["f1", "f2", "n_shingles"])
     alone = signed.where("sig is null or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
     every = grouped.select("doc_id", "n_shingles", "component_id").union(alone)
     return every.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)))

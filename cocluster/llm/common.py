@@ -52,3 +52,18 @@ def bounded_batches(spark: SparkSession, most: int = 8_000_000) -> None:
 def text_bytes(docs: DataFrame, text: str = "text") -> int:
     """Bytes of text in the table, from one aggregate."""
     return docs.agg(F.sum(F.octet_length(text))).head()[0] or 0
+
+
+def to_members(rows: DataFrame, classes: DataFrame, key: list[str], copies: str = "copies", hot_classes: int = 1000) -> DataFrame:
+    """``rows`` with the columns of their class, but for the number of its ``copies``.
+
+    A class with at least 1 in ``hot_classes`` of all rows is hot. There are
+    ``hot_classes`` of these at most, so they are broadcast, and rows of a hot
+    class never gather in one task; the others meet by a merge join.
+    """
+    total = classes.agg(F.sum(copies)).head()[0] or 0
+    hot = F.col(copies) * hot_classes >= F.lit(total)
+    few = F.broadcast(classes.where(hot).drop(copies))
+    of_hot = rows.join(few, key)
+    others = rows.join(few.select(*key), key, "left_anti").join(classes.where(~hot).drop(copies).hint("merge"), key)
+    return of_hot.union(others.select(*of_hot.columns))

@@ -10,6 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from cocluster.llm.bbit_minhash import band_keys, estimate, near_duplicate_groups, signatures
+from cocluster.llm.common import to_members
 from cocluster.llm.components import connected_components
 from cocluster.llm.ego_join import near_duplicates
 from cocluster.llm.line_align import Lines, aligned_blocks, common_words, dedup_lines, patience, without, wrapped
@@ -111,8 +112,25 @@ def test_estimate_is_corrected_for_chance(spark):
     sets = {i: shingles(t) for i, t in rows}
     for i, s in sets.items():
         assert got[i] == pytest.approx(len(s & sets[0]) / len(s | sets[0]), abs=0.12)
-    keys = sig.select(F.size(band_keys(F.col("sig"), 512, 32, 4)).alias("n")).distinct().collect()
-    assert [k["n"] for k in keys] == [32]
+    rows = {x["doc_id"]: x["keys"] for x in sig.collect()}
+    assert all(len(set(k)) == 32 for k in rows.values())
+    # bands of 16 whole minima: copies share all, strangers none
+    assert rows[0] != rows[9] and not set(rows[0]) & set(rows[9])
+
+
+def test_bands_share_a_key_if_their_whole_minima_agree():
+    best = np.random.default_rng(0).integers(0, 1 << 62, 128).astype(np.uint64)
+    other = best.copy()
+    other[5] ^= np.uint64(1 << 50)  # a high bit, which no b-bit signature holds
+    assert np.flatnonzero(band_keys(best, 32) != band_keys(other, 32)).tolist() == [1]
+
+
+def test_hot_classes_join_without_gathering(spark):
+    rows = spark.createDataFrame([(i, 0 if i < 3000 else i) for i in range(6000)], "id long, k long")
+    classes = rows.groupBy("k").agg(F.count(F.lit(1)).alias("copies"), F.min("id").alias("least"))
+    got = to_members(rows, classes, ["k"], hot_classes=10)
+    assert {(r["id"], r["least"]) for r in got.collect()} == {(i, 0 if i < 3000 else i) for i in range(6000)} and got.count() == 6000
+    assert to_members(rows.limit(0), classes.limit(0), ["k"]).count() == 0
 
 
 @pytest.mark.parametrize("seed", range(3))
