@@ -2,7 +2,7 @@
 
 Unit vectors whose cosine reaches the threshold lie within epsilon of each
 other. Vectors are put on a grid of that width along the leading principal
-directions and sorted by their cells; runs of the sorted sequence are joined
+directions and sorted by their cells, equal vectors as one with a weight; runs of the sorted sequence are joined
 recursively, leaving out pairs of runs whose boxes are further apart than
 epsilon. The sequence is written in blocks; block pairs that may hold links
 become tasks, and a task returns counts and a spanning forest of its links,
@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import to_members, written
 from .components import connected_components
 from .va_file import usable
 
@@ -73,8 +73,8 @@ class Forest:
         return used
 
 
-def interval_join(a: np.ndarray, b: np.ndarray, pa_: np.ndarray, pb: np.ndarray, same: bool, cosine: float, links: np.ndarray, forest: Forest, forest_links: list[tuple[int, int]]) -> None:
-    """Join two runs of the sequence; ``links`` and the forest number the rows of a, then those of b (or of a alone)."""
+def interval_join(a: np.ndarray, b: np.ndarray, pa_: np.ndarray, pb: np.ndarray, same: bool, cosine: float, weight: np.ndarray, links: np.ndarray, forest: Forest, forest_links: list[tuple[int, int]]) -> None:
+    """Join two runs of the sequence; ``links``, the sum of the weights of a row's partners, and the forest number the rows of a, then those of b (or of a alone)."""
     gap = np.sqrt(max(0.0, 2 - 2 * cosine)) + 1e-9
     shift = 0 if same else len(a)
 
@@ -107,7 +107,7 @@ def interval_join(a: np.ndarray, b: np.ndarray, pa_: np.ndarray, pb: np.ndarray,
         if not len(i):
             continue
         i, j = i + x.start, j + y.start + shift
-        links += np.bincount(i, minlength=len(links)) + np.bincount(j, minlength=len(links))
+        links += np.bincount(i, weight[j], len(links)) + np.bincount(j, weight[i], len(links))
         forest_links += forest.link(i, j)
 
 
@@ -121,40 +121,46 @@ def _unit(rows: np.ndarray) -> np.ndarray:
 def near_duplicates(vectors: DataFrame, cosine: float = 0.95, vec_id: str = "vec_id", vector: str = "embedding", leading: int = LEADING, most_rows: int = MOST_ROWS) -> DataFrame:
     """One row per id: vec_id, n_links, component_id, kept.
 
-    Two vectors are linked if the cosine in doubles is ``cosine`` or more.
-    Null, zero and empty vectors and those with null or non-finite components
-    link with nothing; vectors of different dimension never meet. Rows that
-    repeat an id count once (the smallest vector of that id speaks for it); a
-    null id comes back with no links and no component. The principal
-    directions are fitted on a bounded sample; every vector is joined.
+    Two vectors are linked if the cosine in doubles is ``cosine`` or more; equal
+    vectors are linked whatever their rounding. Null, zero and empty vectors and
+    those with null or non-finite components link with nothing; vectors of
+    different dimension never meet. Rows that repeat an id count once (the
+    smallest vector of that id speaks for it); a null id comes back with no
+    links and no component. An empty table gives no rows; other columns are not
+    read. The principal directions are fitted on a bounded sample; every vector
+    is joined.
     """
     rows = vectors.select(F.col(vec_id).cast("long").alias("vec_id"), F.col(vector).alias("v"))
     ids = rows.select("vec_id").distinct()
     sound = usable(F.col("v")) & F.exists("v", lambda x: x != 0) & F.col("vec_id").isNotNull()
-    ready = rows.where(sound).groupBy("vec_id").agg(F.min("v").alias("v"))
+    ready = written(rows.where(sound).groupBy("vec_id").agg(F.min("v").alias("v")), "vectors")
+    classes = written(ready.groupBy("v").agg(F.min("vec_id").alias("id"), F.count(F.lit(1)).alias("copies")), "vector-classes")
     wide = "double" in dict(rows.dtypes)["v"]
     found = None
-    dims = sorted(r[0] for r in ready.select(F.size("v")).distinct().collect())  # dimensions, not vectors
+    dims = sorted(r[0] for r in classes.select(F.size("v")).distinct().collect())  # dimensions, not vectors
     for dim in dims:
-        part = _joined(ready.where(F.size("v") == dim), dim, cosine, leading, most_rows, wide)
+        part = _joined(classes.where(F.size("v") == dim), dim, cosine, leading, most_rows, wide)
         found = part if found is None else found.union(part)
     if found is None:
         return ids.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.col("vec_id").isNotNull().alias("kept"))
     found = written(found, "vector-links")
-    counts = found.where("b is null").groupBy(F.col("a").alias("vec_id")).agg(F.sum("n").alias("n_links"))
-    groups = connected_components(found.where("b is not null")).withColumnRenamed("id", "vec_id")
-    whole = ids.join(counts, "vec_id", "left").join(groups, "vec_id", "left")
+    counts = found.where("b is null").groupBy(F.col("a").alias("id")).agg(F.sum("n").alias("others"))
+    groups = connected_components(found.where("b is not null"))
+    linked = classes.join(counts, "id", "left").join(groups, "id", "left")
+    linked = linked.select("v", "copies", (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "id").alias("component"))
+    members = to_members(ready, written(linked, "linked-classes"), ["v"]).select("vec_id", "n_links", "component")
+    whole = ids.join(members, "vec_id", "left")
     component = F.coalesce("component", "vec_id")
     return whole.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), F.coalesce(component == F.col("vec_id"), F.lit(False)).alias("kept"))
 
 
-def _joined(ready: DataFrame, dim: int, cosine: float, leading: int, most_rows: int, wide: bool) -> DataFrame:
+def _joined(classes: DataFrame, dim: int, cosine: float, leading: int, most_rows: int, wide: bool) -> DataFrame:
     """(a, b, n): counts with b null, links of spanning forests with n null."""
     dtype = np.float64 if wide else np.float32
-    sample = ready.orderBy(F.xxhash64("vec_id")).limit(SAMPLE_ROWS).select("v").collect()
+    sample = classes.orderBy(F.xxhash64("id")).limit(SAMPLE_ROWS).select("v").collect()
     axes = principal_directions(_unit(np.array([r[0] for r in sample], dtype)), min(leading, dim))
     width = float(np.sqrt(max(0.0, 2 - 2 * cosine))) + 1e-7  # a hair more than epsilon, for rounding
-    total = ready.count()
+    total = classes.count()
     size = int(min(most_rows, max(256, -(-total // LEAST_BLOCKS))))
     n_axes = axes.shape[1]
 
@@ -163,30 +169,33 @@ def _joined(ready: DataFrame, dim: int, cosine: float, leading: int, most_rows:
             if batch.num_rows:
                 raw = np.ascontiguousarray(batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(-1, dim).astype(dtype))
                 cells = np.floor((_unit(raw) @ axes) / width).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(raw.view(f"V{raw.itemsize * dim}").ravel().tolist(), pa.binary()), *(pa.array(c) for c in cells.T)], ["vec_id", "raw", *(f"c{i}" for i in range(n_axes))])
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(raw.view(f"V{raw.itemsize * dim}").ravel().tolist(), pa.binary()), *(pa.array(c) for c in cells.T)], ["id", "copies", "raw", *(f"c{i}" for i in range(n_axes))])
 
     cell_names = [f"c{i}" for i in range(n_axes)]
-    grid = ready.mapInArrow(to_grid, "vec_id long, raw binary, " + ", ".join(f"{c} int" for c in cell_names))
-    ordered = grid.repartitionByRange(max(1, -(-total // size)), *cell_names, "vec_id").sortWithinPartitions(*cell_names, "vec_id")
+    grid = classes.select("id", "v", "copies").mapInArrow(to_grid, "id long, copies long, raw binary, " + ", ".join(f"{c} int" for c in cell_names))
+    ordered = grid.repartitionByRange(max(1, -(-total // size)), *cell_names, "id").sortWithinPartitions(*cell_names, "id")
 
     def to_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys: list[int] = []
+        copies: list[int] = []
         raws: list[bytes] = []
 
         def block() -> pa.RecordBatch:
             vectors = np.frombuffer(b"".join(raws), dtype).reshape(-1, dim)
             places = _unit(vectors) @ axes
             low, high = places.min(0), places.max(0)
-            columns = [pa.array([min(keys)], pa.int64()), pa.array([np.array(keys, np.int64).tobytes()], pa.binary()), pa.array([vectors.tobytes()], pa.binary()), pa.array([low.tolist()], pa.list_(pa.float64())), pa.array([high.tolist()], pa.list_(pa.float64()))]
+            columns = [pa.array([min(keys)], pa.int64()), pa.array([np.array([keys, copies], np.int64).tobytes()], pa.binary()), pa.array([vectors.tobytes()], pa.binary()), pa.array([low.tolist()], pa.list_(pa.float64())), pa.array([high.tolist()], pa.list_(pa.float64()))]
             return pa.RecordBatch.from_arrays(columns, ["block", "keys", "vectors", "low", "high"])
 
         for batch in batches:
-            for key, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            for key, n, raw in zip(*(batch.column(c).to_pylist() for c in range(3))):
                 keys.append(key)
+                copies.append(n)
                 raws.append(raw)
                 if len(keys) >= size:
                     yield block()
                     keys.clear()
+                    copies.clear()
                     raws.clear()
         if keys:
             yield block()
@@ -208,17 +217,18 @@ def _joined(ready: DataFrame, dim: int, cosine: float, leading: int, most_rows:
         same = row["block"] == row["other"]
         a = _unit(np.frombuffer(row["vectors"], dtype).reshape(-1, dim))
         b = a if same else _unit(np.frombuffer(row["o_vectors"], dtype).reshape(-1, dim))
-        keys = np.frombuffer(row["keys"], np.int64)
+        keyed = np.frombuffer(row["keys"], np.int64).reshape(2, -1)
         if not same:
-            keys = np.concatenate((keys, np.frombuffer(row["o_keys"], np.int64)))
-        links, forest, tied = np.zeros(len(keys), np.int64), Forest(len(keys)), []
+            keyed = np.concatenate((keyed, np.frombuffer(row["o_keys"], np.int64).reshape(2, -1)), axis=1)
+        keys, copies = keyed
+        links, forest, tied = np.zeros(len(keys)), Forest(len(keys)), []
         place_a = a @ axes
-        interval_join(a, b, place_a, place_a if same else b @ axes, same, cosine, links, forest, tied)
+        interval_join(a, b, place_a, place_a if same else b @ axes, same, cosine, copies, links, forest, tied)
         hit = np.flatnonzero(links)
         ends = np.array(tied, np.int64).reshape(-1, 2)
         first = np.concatenate((keys[hit], keys[ends[:, 0]]))
         second = pa.concat_arrays([pa.nulls(len(hit), pa.int64()), pa.array(keys[ends[:, 1]], pa.int64())])
-        count = pa.concat_arrays([pa.array(links[hit], pa.int64()), pa.nulls(len(ends), pa.int64())])
+        count = pa.concat_arrays([pa.array(links[hit].astype(np.int64)), pa.nulls(len(ends), pa.int64())])
         return pa.table([pa.array(first, pa.int64()), second, count], ["a", "b", "n"])
 
     # One pair of blocks at a time in a worker's memory.
