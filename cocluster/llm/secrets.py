@@ -123,39 +123,66 @@ def trigram_query(pattern: str) -> Query:
 
 
 def postings(docs: DataFrame, trigrams: list[str], doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """The inverted index, for the trigrams asked for: (trigram, doc_id). Letters are folded to lower case."""
+    """The inverted index, for the trigrams asked for: (trigram, doc_id, mark), ``mark`` being a hash of the text. Letters are folded to lower case."""
     folded = F.lower(F.coalesce(F.col(text), F.lit("")))
     found = F.array_compact(F.array(*(F.when(F.contains("_folded", F.lit(t)), F.lit(t)) for t in trigrams))) if trigrams else F.array().cast("array<string>")
-    return docs.select(F.col(doc_id).alias("doc_id"), folded.alias("_folded")).select("doc_id", F.explode(found).alias("trigram"))
+    rows = docs.select(F.col(doc_id).alias("doc_id"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("mark"), folded.alias("_folded"))
+    return rows.select("doc_id", "mark", F.explode(found).alias("trigram"))
 
 
 def candidates(index: DataFrame, queries: dict[str, Query]) -> DataFrame:
-    """Documents whose postings satisfy a clause: (doc_id, rules)."""
+    """Documents whose postings satisfy a clause: (doc_id, mark, kinds)."""
     clauses = [(kind, n, len(c), t) for kind, q in queries.items() for n, c in enumerate(sorted(q, key=sorted)) for t in sorted(c)]
     wanted = index.sparkSession.createDataFrame(clauses, "kind string, clause int, size int, trigram string")
     # The clauses come from the rules alone: a few hundred rows.
-    hits = index.distinct().join(F.broadcast(wanted), "trigram").groupBy("doc_id", "kind", "clause", "size").count().where("count = size")
-    return hits.groupBy("doc_id").agg(F.collect_set("kind").alias("_kinds"))
+    hits = index.distinct().join(F.broadcast(wanted), "trigram").groupBy("doc_id", "mark", "kind", "clause", "size").count().where("count = size")
+    return hits.groupBy("doc_id", "mark").agg(F.collect_set("kind").alias("_kinds"))
 
 
 def _spans(text: Column, rule: SecretRule, rank: int) -> Column:
-    """Spans of one rule: lengths of the matches and of what lies between them, added up."""
+    """Spans of one rule: lengths of the matches and of what lies between them, added up.
+
+    Places are added up in stretches of the square root of the number of
+    matches, since an array that grows is copied at each step.
+    """
     pattern = F.lit(rule.pattern)
     matches = F.regexp_extract_all(text, pattern, F.lit(0))
     between = F.split(text, rule.pattern, -1)
     kind = "array<struct<start:int,rank:int,stop:int,kind:string>>"
     size = (lambda m: F.length(F.regexp_extract(m, rule.pattern, rule.group))) if rule.group else F.length
-    start = F.struct(F.lit(0).alias("at"), F.array().cast(kind).alias("out"))
+
+    def sizes(b: Column, m: Column) -> Column:
+        return F.struct(F.length(b).alias("gap"), F.length(m).alias("size"), (size(m) >= rule.least).alias("fine"))
 
     def step(acc: Column, x: Column) -> Column:
-        m = x["m"]
-        a = acc["at"] + F.length(x["b"])
-        span = F.array(F.struct(a.alias("start"), F.lit(rank).alias("rank"), (a + F.length(m)).alias("stop"), F.lit(rule.kind).alias("kind")))
-        return F.struct((a + F.length(m)).alias("at"), F.when(size(m) >= rule.least, F.concat(acc["out"], span)).otherwise(acc["out"]).alias("out"))
+        at = acc["at"] + x["gap"]
+        span = F.array(F.struct(at.alias("start"), F.lit(rank).alias("rank"), (at + x["size"]).alias("stop"), F.lit(rule.kind).alias("kind")))
+        return F.struct((at + x["size"]).alias("at"), F.when(x["fine"], F.concat(acc["out"], span)).otherwise(acc["out"]).alias("out"))
+
+    def places(part: Column, first: Column) -> Column:
+        return F.aggregate(part, F.struct(first.alias("at"), F.array().cast(kind).alias("out")), step, lambda acc: acc["out"])
+
+    def with_total(acc: Column, part: Column) -> Column:
+        total = F.aggregate(part, F.lit(0), lambda n, x: n + x["gap"] + x["size"])
+        return F.struct((acc["at"] + total).alias("at"), F.concat(acc["out"], F.array(acc["at"])).alias("out"))
+
+    def stretches(found: Column) -> Column:
+        width = F.ceil(F.sqrt(F.size(found))).cast("int")
+        return F.transform(F.sequence(F.lit(1), F.size(found), width), lambda at: F.slice(found, at, width))
+
+    def added(parts: Column) -> Column:
+        firsts = F.aggregate(parts, F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("out")), with_total, lambda acc: acc["out"])
+        return F.flatten(F.zip_with(parts, firsts, places))
+
+    def once(value: Column, use) -> Column:
+        """``use`` of a value that is worked out once: inside a lambda function a name is, an expression is not."""
+        return F.transform(F.array(value), use)[0]
+
+    def of_matches(m: Column) -> Column:
+        found = F.zip_with(F.slice(between, 1, F.size(m)), m, sizes)
+        return F.when(F.size(m) > 0, once(found, lambda z: once(stretches(z), added))).otherwise(F.array().cast(kind))
 
-    zipped = F.zip_with(F.slice(between, 1, F.size(matches)), matches, lambda b, m: F.struct(b.alias("b"), m.alias("m")))
-    added = F.aggregate(zipped, start, step, lambda acc: acc["out"])
-    return F.when(F.size(matches) > 0, added).otherwise(F.array().cast(kind))
+    return once(matches, of_matches)
 
 
 def _least_run(rule: SecretRule) -> SecretRule:
@@ -171,15 +198,17 @@ def scan_secrets(docs: DataFrame, rules: tuple[SecretRule, ...] = DEFAULT_RULES,
     Per rule the leftmost non-overlapping matches count; those whose part is
     too short are dropped. Positions are code points, the end exclusive,
     sorted by start and then by the order of the rules. Null text is empty and
-    has no spans. Repeated ids share candidates, which the regex then judges
-    row by row; null ids are looked up null-safely.
+    has no spans; texts may be of any length and hold any number of matches.
+    Rows that repeat an id are looked up by id and a hash of the text, so those
+    without an id are dealt by their texts. An empty table gives no rows; other
+    columns are not read.
     """
     queries = {r.kind: trigram_query(r.pattern) for r in rules}
     indexed = {k: q for k, q in queries.items() if frozenset() not in q}
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     index = postings(rows, sorted({t for q in indexed.values() for c in q for t in c}))
-    chosen = candidates(index, indexed).withColumnRenamed("doc_id", "_id")
-    rows = rows.join(chosen, F.col("doc_id").eqNullSafe(F.col("_id")), "left").drop("_id")
+    chosen = candidates(index, indexed).withColumnsRenamed({"doc_id": "_id", "mark": "_mark"})
+    rows = rows.join(chosen, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.xxhash64("text") == F.col("_mark")), "left").drop("_id", "_mark")
     kind = "array<struct<start:int,rank:int,stop:int,kind:string>>"
     found = []
     for rank, rule in enumerate(rules):

@@ -148,6 +148,7 @@ def vectors(seed, n=400, dim=16):
     for i in range(0, n, 5):
         x[i] = x[i + 1] + 0.15 * r.standard_normal(dim)
     x[7] = x[9]
+    x[n // 2 : n // 2 + 40] = x[9]  # a group of equal vectors
     rows = [(int(i * 3), v.tolist()) for i, v in enumerate(x)]
     odd = [(10_001, None), (10_002, [0.0] * dim), (10_003, [float("nan")] + [1.0] * (dim - 1)), (10_004, [None] + [1.0] * (dim - 1)), (10_005, [float("inf")] * dim), (10_006, []), (10_007, [1.0, 2.0])]
     return rows, odd
@@ -491,3 +492,11 @@ def test_secrets_edges(spark):
     rows = [(1, "token=abcdefgh", 3), (1, "nothing", 4), (None, "secret: abcdefgh", 5)]
     got = scan_secrets(spark.createDataFrame(rows, "doc_id long, text string, spans int")).collect()
     assert sorted((r["text"], len(r["spans"])) for r in got) == [("nothing", 0), ("secret: abcdefgh", 1), ("token=abcdefgh", 1)]
+
+
+def test_secrets_in_a_text_of_many(spark):
+    """A hundred thousand matches, each at its place."""
+    text = "x password=abcdef " * 100_000
+    rows = scan_secrets(spark.createDataFrame([(1, text), (None, text), (None, "token: 1234567"), (None, None)], DOC), BASE_RULES).selectExpr("doc_id", "text", "size(spans) as n", "try_element_at(spans, 100000).start as last").collect()
+    assert sorted((r["n"], r["last"]) for r in rows if r["n"] > 1) == [(100_000, 99_999 * 18 + 2)] * 2
+    assert sorted(r["n"] for r in rows) == [0, 1, 100_000, 100_000]
