@@ -7,7 +7,8 @@ distinct symbols (method C), and symbols of the longer context are excluded
 from the shorter one's counts. The code of a symbol depends on the run of
 ``order`` + 1 bytes that ends in it alone, so runs, not positions, are scored.
 
-Texts are dealt into blocks by a hash of their id. A block's distinct runs go
+Texts are dealt into blocks by a hash of id and text, so neither copies nor
+rows without an id gather in one. A block's distinct runs go
 out to be counted over all training texts and scored, and come back to the
 block with their log-probabilities; the trie as a whole is never in one place.
 Byte 255, which UTF-8 has nowhere, is the start and the end of a text.
@@ -30,8 +31,9 @@ from .common import bounded_batches, text_bytes, written
 from .shingles import document_words
 
 ORDER = 5
-BLOCK_BYTES = 40_000_000
+BLOCK_BYTES = 32_000_000
 LEAST_BLOCKS = 6
+MOST_PARTITIONS = 20_000  # a partition takes several blocks one after the other
 EDGE = 255
 _SLICE = 1_000_000
 
@@ -148,18 +150,19 @@ def score_documents(docs: DataFrame, train: Column, order: int = ORDER, block_by
     ``code_bits`` the same as a code length; ``base_score`` is that of a
     smoothed word model on the same training rows. Null text is empty: its
     score is that of an end right after the start. Without training rows each
-    symbol costs a byte. Null and repeated ids are rows like any other. Words
-    are told apart by a 64-bit hash.
+    symbol costs a byte. Null and repeated ids are rows like any other, texts may
+    be of any length, an empty table gives no rows, and other columns are not
+    read. Words are told apart by a 64-bit hash.
     """
     if not 3 <= order <= 7:
         raise ValueError("order must be 3 to 7")
     bounded_batches(docs.sparkSession)
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(train, F.lit(False)).alias("train"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     blocks = max(LEAST_BLOCKS, -(-text_bytes(rows) // block_bytes))
-    packets = rows.withColumn("block", F.pmod(F.xxhash64("doc_id"), F.lit(blocks)).cast("int")).mapInArrow(_to_packets, PACKETS)
+    packets = rows.withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int")).mapInArrow(_to_packets, PACKETS)
 
     def by_block(parts: DataFrame) -> DataFrame:
-        return parts.repartition(4 * blocks, "block").sortWithinPartitions("block", "kind")
+        return parts.repartition(min(4 * blocks, MOST_PARTITIONS), "block").sortWithinPartitions("block", "kind")
 
     seen = written(by_block(packets).mapInArrow(_gather(order), "block int, word boolean, key long, n long"), "runs")
     trained = seen.where("word").groupBy("key").agg(F.sum("n").alias("n"))

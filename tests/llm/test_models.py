@@ -360,6 +360,22 @@ def test_pipeline_keeps_one_of_each_group(spark):
     assert cp.near_duplicates(spark, docs.limit(0), SF).count() == 0
 
 
+def test_scores_of_copies_null_ids_and_a_long_text(spark):
+    """Rows without an id and copies lie in several blocks; a text of 3 MB is scored whole; equal rows score alike."""
+    r = random.Random(8)
+    long_ = " ".join(f"{r.randrange(1000)}" for _ in range(800_000))
+    rows = [(None, f"text {i % 7}", "x") for i in range(200)] + [(5, "copy of it", "y")] * 50 + [(9, long_, None), (10, None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, block string")
+    got = ppm.score_documents(docs, ppm.train_mark(F.col("doc_id")), block_bytes=100_000).collect()
+    assert len(got) == len(rows)
+    by = {}
+    for x in got:
+        by.setdefault((x["doc_id"], x["n_tokens"], round(x["score"], 6)), []).append(x)
+    assert len(by[next(k for k in by if k[0] == 5)]) == 50 and len([k for k in by if k[0] is None]) <= 7
+    assert next(x for x in got if x["doc_id"] == 9)["n_tokens"] == 800_001
+    assert ppm.score_documents(docs.limit(0), ppm.train_mark(F.col("doc_id"))).count() == 0
+
+
 def plain_statistics(text):
     """The statistics restated, character by character on bytes."""
     raw = (text or "").encode()
