@@ -26,6 +26,7 @@ import uuid
 from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -139,8 +140,15 @@ class Lines:
         self.tokens = placed_words(np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8))[0]
         places, hashes = wrapped(self.tokens, min_words)
         self.places, self.hashes = places.tolist(), hashes.tolist()
-        self.windows = rolling(self.tokens, min_words)
-        self.by_window = np.argsort(self.windows, kind="stable")
+        self.min_words = min_words
+
+    @cached_property
+    def windows(self) -> np.ndarray:
+        return rolling(self.tokens, self.min_words)
+
+    @cached_property
+    def by_window(self) -> np.ndarray:
+        return np.argsort(self.windows, kind="stable")
 
 
 def _alike(a: np.ndarray, b: np.ndarray) -> int:
@@ -158,6 +166,8 @@ def aligned_blocks(early: Lines, late: Lines, min_words: int = MIN_WORDS) -> lis
     """Common blocks (first word in the early text, in the late text, number of words), which cover all that the late text has in common with the early one in ``min_words`` words in a row or more."""
     blocks: list[tuple[int, int, int]] = []
     covered = np.zeros(len(late.tokens), bool)
+    if early is late:
+        return [(0, 0, len(covered))] if len(covered) >= min_words else []
     common = set(early.hashes) & set(late.hashes)
     of_early = [i for i, h in enumerate(early.hashes) if h in common]
     open_lines = [i for i, h in enumerate(late.hashes) if h in common]
@@ -176,7 +186,7 @@ def aligned_blocks(early: Lines, late: Lines, min_words: int = MIN_WORDS) -> lis
         if len(blocks) == before:
             break
         open_lines = [i for i in open_lines if not covered[late.places[i] : late.places[i] + width].all()]
-    if len(late.windows) and len(early.windows):
+    if not covered.all() and len(late.windows) and len(early.windows):
         inside = np.concatenate(([0], np.cumsum(covered)))
         rest = np.flatnonzero(inside[min_words:] - inside[:-min_words] < min_words)
         ordered = early.windows[early.by_window]
@@ -260,46 +270,46 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             runs, around = [], []
-            for tokens in document_words(batch.column(2)):
+            for tokens in document_words(batch.column(1)):
                 run, hashes, _, _ = surroundings(tokens, min_words)
                 hashes, at = np.unique(hashes, return_index=True)
                 runs.append(run[at].view(np.int64))
                 around.append(hashes.view(np.int64))
             lists = pa.list_(pa.int64())
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(runs, lists), pa.array(around, lists)], ["id", "mark", "picked", "around"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(runs, lists), pa.array(around, lists)], ["id", "picked", "around"])
 
-    listed = known.mapInArrow(pick, "id long, mark long, picked array<long>, around array<long>")
-    entries = written(listed.select("id", "mark", F.explode(F.arrays_zip("picked", "around")).alias("_e")).select("id", "mark", F.col("_e.picked").alias("run"), F.col("_e.around").alias("around")), "picked-lines")
+    listed = known.select("id", "body").mapInArrow(pick, "id long, picked array<long>, around array<long>")
+    entries = written(listed.select("id", F.explode(F.arrays_zip("picked", "around")).alias("_e")).select("id", F.col("_e.picked").alias("run"), F.col("_e.around").alias("around")), "picked-lines")
     # A line that two rows hold is rare: they meet. Of a more common one the words around it count.
     common = (F.count(F.lit(1)) > 2) & (F.min("around") < F.max("around"))
     first = entries.groupBy("run").agg(F.min("id").alias("early"), F.max("id").alias("last"), common.alias("mixed")).where("early < last").select("run", "early", "mixed")
-    shared = written(entries.join(first, "run").where("mixed or id > early").select("id", "mark", "run", "around", "early", "mixed"), "shared-lines")
+    shared = written(entries.join(first, "run").where("mixed or id > early").select("id", "run", "around", "early", "mixed"), "shared-lines")
     # Where surroundings differ, the earliest of each stands for its holders and its windows are compared one by one.
     mixed = shared.where("mixed")
     leads = mixed.groupBy("run", "around").agg(F.min("id").alias("lead"))
-    mixed = written(mixed.select("id", "mark", "run", "around").join(leads, ["run", "around"]).select("id", "mark", "around", "lead"), "mixed-lines")
-    wanted = mixed.where("id = lead").groupBy("id", "mark").agg(F.collect_list("around").alias("wanted"))
+    mixed = written(mixed.select("id", "run", "around").join(leads, ["run", "around"]).select("id", "around", "lead"), "mixed-lines")
+    wanted = mixed.where("id = lead").groupBy("id").agg(F.collect_list("around").alias("wanted"))
 
     def window(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = []
-            for tokens, own in zip(document_words(batch.column(2)), batch.column(3)):
+            for tokens, own in zip(document_words(batch.column(1)), batch.column(2)):
                 _, hashes, start, end = surroundings(tokens, min_words)
                 at = np.flatnonzero(np.isin(hashes, own.values.to_numpy().view(np.uint64)))
                 windows = rolling(tokens, min_words)
                 found.append(np.unique(np.concatenate([windows[:0], *(windows[start[i] : end[i]] for i in at)])).view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.int64()))], ["id", "mark", "windows"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int64()))], ["id", "windows"])
 
-    bodies = known.join(wanted.hint("merge"), ["id", "mark"]).select("id", "mark", "body", "wanted")
-    windows = written(bodies.mapInArrow(window, "id long, mark long, windows array<long>").select("id", "mark", F.explode("windows").alias("window")), "windows")
+    bodies = known.select("id", "body").join(wanted.hint("merge"), "id").select("id", "body", "wanted")
+    windows = written(bodies.mapInArrow(window, "id long, windows array<long>").select("id", F.explode("windows").alias("window")), "windows")
     holders = windows.groupBy("window").agg(F.min("id").alias("early"), F.max("id").alias("last")).where("early < last").select("window", "early")
-    met = shared.where("not mixed").select("early", "id", "mark").union(mixed.where("id > lead").select(F.col("lead").alias("early"), "id", "mark"))
-    met = met.union(windows.join(holders, "window").where("id > early").select("early", "id", "mark"))
+    met = shared.where("not mixed").select("early", "id").union(mixed.where("id > lead").select(F.col("lead").alias("early"), "id"))
+    met = met.union(windows.join(holders, "window").where("id > early").select("early", "id"))
     pairs = written(met.distinct(), "pairs")
     ids = pairs.select("id").union(pairs.select("early")).distinct()
     # Merge joins at every size: ids and cuts grow with the input.
     bodies = written(known.join(ids.hint("merge"), "id", "left_semi"), "bodies")
-    both = pairs.join(bodies, ["id", "mark"]).join(bodies.select(F.col("id").alias("early"), F.col("body").alias("e_body")), "early")
+    both = pairs.join(bodies, "id").join(bodies.select(F.col("id").alias("early"), F.col("body").alias("e_body")), "early")
 
     def align(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last_body, last = None, None
@@ -308,7 +318,8 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_
             for body, e_body in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
                 if last_body != e_body:
                     last_body, last = e_body, Lines(e_body, min_words)
-                found.append([x for run in common_words(last, Lines(body, min_words), min_words) for x in run])
+                late = last if body == e_body else Lines(body, min_words)
+                found.append([x for run in common_words(last, late, min_words) for x in run])
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.int32()))], ["id", "mark", "runs"])
 
     cuts = both.select("id", "mark", "body", "e_body").mapInArrow(align, "id long, mark long, runs array<int>").where(F.size("runs") > 0)

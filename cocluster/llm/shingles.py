@@ -35,9 +35,12 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+#: A number for each byte, the same for both cases of a letter.
+_CODES = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))[_LOW]
+
+
 def words(raw: np.ndarray, starts_of_docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Hashes of the words of a buffer of texts that lie end to end, A-Z lower-cased, and each word's first and last byte."""
-    codes = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))
     solid = ~_SPACE[raw]
     border = np.zeros(len(raw) + 1, bool)
     border[starts_of_docs] = True
@@ -52,7 +55,7 @@ def words(raw: np.ndarray, starts_of_docs: np.ndarray) -> tuple[np.ndarray, np.n
     last = np.flatnonzero(solid & (after | border[1:]))
     # Polynomial prefix sums modulo 2^64; the base is odd, so a word's own hash is had by dividing its offset out.
     up, back = _powers(len(raw))
-    total = np.cumsum(codes[_LOW[raw]] * up)
+    total = np.cumsum(_CODES[raw] * up)
     value = total[last] - np.where(first > 0, total[first - 1], np.uint64(0)) if len(first) else total[:0]
     return mixed(value * back[first]) if len(first) else value, first, last
 
