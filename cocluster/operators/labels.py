@@ -19,7 +19,7 @@ def describe_clusters(mat: Matrix, clusters: DataFrame, leaf_words: DataFrame |
     if leaf_words is not None:
         own = clusters.select("cluster", "leaf").distinct().join(leaf_words.select("leaf", "word_id"), "leaf").select("cluster", "word_id").distinct()
         sums = sums.join(own, ["cluster", "word_id"], "left_semi")
-    order = Window.partitionBy("cluster").orderBy(F.desc("description"), "word")
+    order = Window.partitionBy("cluster").orderBy(F.desc(F.round("description", 9)), "word")
     ranked = sums.join(F.broadcast(sizes), "cluster").withColumn("description", F.col("s") / F.col("n_docs")).join(mat.features.select("word_id", "word"), "word_id").withColumn("rank", F.row_number().over(order))
     return (ranked if top is None else ranked.where(F.col("rank") <= top)).select("cluster", "rank", "word_id", "word", "description")
 

@@ -146,7 +146,9 @@ def matrix_of_counts(tf: DataFrame, ids: DataFrame, weighting: str = "unit_tf_id
 
 def matrix_from_entries(entries: DataFrame, docs: DataFrame, features: DataFrame) -> Matrix:
     """A ready matrix: entries (doc_id, word_id, v), docs (doc_id, length), features (word_id, word)."""
-    entries, docs = cut(entries, "entries"), cut(docs.select("doc_id", "length", F.lit(0).alias("nnz")), "docs")
+    entries = cut(entries, "entries")
+    sizes = entries.groupBy("doc_id").agg(F.count(F.lit(1)).cast("int").alias("nnz"))
+    docs = cut(docs.select("doc_id", "length").join(sizes, "doc_id", "left").fillna(0, ["nnz"]), "docs")
     total = entries.agg(F.coalesce(F.sum("v"), F.lit(0.0))).head()[0]
     return Matrix(entries, features, docs, docs.count(), features.count(), float(total))
 

@@ -170,7 +170,16 @@ def superstep_leaves(mat: Matrix, settings: Settings = Settings(), coverage: flo
     every = found[0]
     for part in found[1:]:
         every = every.union(part)
-    return _assembled(cut(every, "leaves"), mat)
+    return _assembled(_counted(cut(every, "leaves"), mat), mat)
+
+
+def _counted(rows: DataFrame, mat: Matrix) -> DataFrame:
+    """``rows`` with the entries that growth added up in each report: those of the leaf's rows and of its columns."""
+    docs = rows.where("kind = 'doc'").join(mat.docs.select("doc_id", F.col("nnz").cast("long").alias("n")), "doc_id").select("leaf", "n")
+    own = rows.where("kind = 'word'").select("leaf", "word_id")
+    words = own.join(mat.entries.groupBy("word_id").agg(F.count(F.lit(1)).alias("n")), "word_id").select("leaf", "n")
+    sums = docs.union(words).groupBy("leaf").agg(F.sum("n").alias("_n"))
+    return rows.join(sums, "leaf").withColumn("additions", F.when(F.col("kind") == "report", F.col("_n"))).select(*rows.columns)
 
 
 def _close(table: DataFrame, leader: int, added: np.ndarray, thresholds: list[float], widths: list[int], n_cols: int) -> tuple[DataFrame, DataFrame]:

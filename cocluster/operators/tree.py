@@ -88,7 +88,7 @@ def label_tree(mat: Matrix, nodes: DataFrame, leaves: Leaves, top: int = 7) -> D
     own = of.join(leaves.words.select("leaf", "word_id"), "leaf").select("node", "word_id").distinct()
     sizes = node_sizes(nodes, leaves.docs)
     ranked = own.join(sums, ["node", "word_id"]).join(sizes, "node").join(mat.features.select("word_id", "word"), "word_id")
-    order = Window.partitionBy("node").orderBy(F.desc(F.col("s") / F.col("n_docs")), "word")
+    order = Window.partitionBy("node").orderBy(F.desc(F.round(F.col("s") / F.col("n_docs"), 9)), "word")
     best = ranked.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= top)
     words = best.groupBy("node").agg(F.transform(F.array_sort(F.collect_list(F.struct("rank", "word"))), lambda x: x["word"]).alias("top_words"))
     return nodes.join(sizes, "node", "left").join(words, "node", "left").withColumn("label", F.get("top_words", F.lit(0)))
