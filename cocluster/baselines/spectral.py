@@ -10,7 +10,7 @@ normalised cut of the published method).
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators.matrix import Matrix
@@ -84,12 +84,32 @@ def _kmeans(x: np.ndarray, weight: np.ndarray, k: int, seed: int, rounds: int =
     return best_centres
 
 
+def _gaps(centres: np.ndarray) -> Column:
+    """Squared distances to each centre."""
+    return F.array(*(sum(((F.col(f"x{j}") - F.lit(float(c[j]))) ** 2 for j in range(centres.shape[1])), F.lit(0.0)) for c in centres))
+
+
+def _moved(docs: DataFrame, words: np.ndarray, centres: np.ndarray) -> np.ndarray:
+    """One of Lloyd's rounds: documents are summed by one aggregate of k rows, words here."""
+    use = centres.shape[1]
+    nearest = F.array_position(_gaps(centres), F.array_min(_gaps(centres))).cast("int") - 1
+    sums, sizes = np.zeros_like(centres), np.zeros(len(centres))
+    for r in docs.groupBy(nearest.alias("c")).agg(F.count(F.lit(1)).alias("n"), *(F.sum(f"x{j}").alias(f"x{j}") for j in range(use))).collect():
+        sizes[r["c"]] += r["n"]
+        sums[r["c"]] += [r[f"x{j}"] for j in range(use)]
+    of_word = ((words[:, None] - centres[None]) ** 2).sum(2).argmin(1)
+    np.add.at(sums, of_word, words)
+    sizes += np.bincount(of_word, minlength=len(centres))
+    return np.where(sizes[:, None] > 0, sums / np.maximum(sizes, 1)[:, None], centres)
+
+
 def bipartite_spectral(mat: Matrix, k: int, seed: int = 0, iterations: int = 30, sample_docs: int = 20_000) -> tuple[DataFrame, np.ndarray]:
     """(kind, id, cluster) for documents and words, and the singular values.
 
-    Centres are fitted on all words and a bounded sample of documents; every
-    document is then put to its nearest centre. Documents without features
-    are not in the graph: they go to cluster 0 as kind ``doc-fallback``.
+    Lloyd's rounds run over all words and all documents, one aggregate a round;
+    a bounded sample of documents only gives the centres to start from. Documents
+    without features are not in the graph: they go to cluster 0 as kind
+    ``doc-fallback``.
     """
     spark = mat.entries.sparkSession
     use = max(1, int(np.ceil(np.log2(max(2, k)))))
@@ -108,8 +128,12 @@ def bipartite_spectral(mat: Matrix, k: int, seed: int = 0, iterations: int = 30,
     sample = docs.orderBy(F.xxhash64("doc_id", F.lit(seed))).limit(sample_docs).collect()
     points = np.vstack((words, np.array([[r[f"x{j}"] for j in range(use)] for r in sample]).reshape(-1, use)))
     centres = _kmeans(points, np.ones(len(points)), k, seed)
-    gaps = [sum(((F.col(f"x{j}") - F.lit(float(c[j]))) ** 2 for j in range(use)), F.lit(0.0)) for c in centres]
-    nearest = F.array_position(F.array(*gaps), F.array_min(F.array(*gaps))).cast("int") - 1
+    for _ in range(50):
+        moved = _moved(docs, words, centres)
+        if np.allclose(moved, centres):
+            break
+        centres = moved
+    nearest = F.array_position(_gaps(centres), F.array_min(_gaps(centres))).cast("int") - 1
     assigned = mat.docs.select("doc_id").join(docs.select("doc_id", nearest.alias("cluster")), "doc_id", "left")
     out = assigned.select(F.when(F.col("cluster").isNull(), "doc-fallback").otherwise("doc").alias("kind"), F.col("doc_id").alias("id"), F.coalesce("cluster", F.lit(0)).alias("cluster"))
     of_word = ((words[:, None] - centres[None]) ** 2).sum(2).argmin(1)

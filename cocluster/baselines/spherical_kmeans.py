@@ -59,12 +59,16 @@ def move_centroids(rows: DataFrame, assign: DataFrame, before: DataFrame) -> Dat
 
 
 def spherical_kmeans(mat: Matrix, k: int, seed: int = 0, max_iter: int = 50, runs: int = 1, starts: DataFrame | None = None) -> KMeans:
-    """Assign and move until no document moves in any run. Centroids hold at most runs * k * n entries."""
+    """Assign and move until no document moves; a run that has settled takes no part in later jobs. Centroids hold at most runs * k * n entries."""
     rows = cut(unit_rows(mat.entries), "unit-rows")
     first = starts if starts is not None else pick_starts(mat.entries, k, runs, seed)
     centroids = cut(rows.join(F.broadcast(first), "doc_id").select("run", "cluster", "word_id", "v"), "centroids")
-    assign = None
+    assign = settled = fixed = None
     history: list[tuple[int, int, int, float]] = []
+
+    def added(whole: DataFrame | None, part: DataFrame) -> DataFrame:
+        return part if whole is None else whole.unionByName(part)
+
     for iteration in range(1, max_iter + 1):
         now = assign_once(rows, mat.docs, centroids)
         if assign is not None:
@@ -74,11 +78,15 @@ def spherical_kmeans(mat: Matrix, k: int, seed: int = 0, max_iter: int = 50, run
         now = cut(now, "assign")
         state = now.groupBy("run").agg(F.count_if(F.col("cluster") != F.col("_was")).alias("moved"), F.sum("cosine").alias("objective")).collect()  # one row per run
         history += [(r["run"], iteration, r["moved"], r["objective"]) for r in state]
+        still = [r["run"] for r in state if r["moved"]]
         assign = now.drop("_was")
-        if not any(r["moved"] for r in state):
-            break
+        done = ~F.col("run").isin(still)
+        settled, fixed = added(settled, assign.where(done)), added(fixed, centroids.where(done))
+        if not still:
+            return KMeans(settled, fixed, history)
+        assign, centroids = assign.where(~done), centroids.where(~done)
         centroids = cut(move_centroids(rows, assign, centroids), "centroids")
-    return KMeans(assign, centroids, history)
+    return KMeans(added(settled, assign), added(fixed, centroids), history)
 
 
 def repeat_kmeans(mat: Matrix, k: int, classes: DataFrame, runs: int = 10, seed: int = 0, max_iter: int = 50) -> DataFrame:

@@ -48,8 +48,22 @@ def drop_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 
 def sample_docs(df: DataFrame, rate: float, salt: int = 0, id_col: str = "doc_id") -> DataFrame:
-    """A share of the rows that depends on ids alone, the same on every run."""
-    return df.where(F.pmod(F.xxhash64(id_col, F.lit(salt)), F.lit(1_000_000)) < int(rate * 1_000_000))
+    """A share of the rows that depends on ids alone, the same on every run and in every engine that has md5."""
+    return df.where(draw(F.col(id_col), salt) < rate)
+
+
+def draw(ident: Column, salt: int = 0) -> Column:
+    """A number in [0, 1): the first 52 bits of md5 of ``salt:id``."""
+    digits = F.substring(F.md5(F.concat(F.lit(f"{salt}:"), ident.cast("string")).cast("binary")), 1, 13)
+    return F.conv(digits, 16, 10).cast("double") / F.lit(float(1 << 52))
+
+
+def sample_strata(df: DataFrame, by: str, rates: dict[str, float], salt: int = 0, id_col: str = "doc_id") -> DataFrame:
+    """A share of each stratum's rows; strata without a rate have none."""
+    rate = F.lit(0.0)
+    for value, share in rates.items():
+        rate = F.when(F.col(by) == value, share).otherwise(rate)
+    return df.where(draw(F.col(id_col), salt) < rate)
 
 
 def salted_sum(df: DataFrame, key: str, value: str, salts: int = 16) -> DataFrame:

@@ -20,6 +20,7 @@ from ..sources.io import cut
 from .density import membership
 from .growth import Leaf, Packed, Settings, grow_leaf
 from .matrix import Matrix
+from .ops import draw
 
 PACKED_ENTRIES = 50_000_000
 ROWS = "kind string, leaf int, doc_id long, word_id int, flag boolean, value double, cycles int, idle int, reason string, additions long"
@@ -141,7 +142,7 @@ def partition_documents(mat: Matrix, settings: Settings = Settings(), coverage:
 
         leaves = superstep_leaves(mat, settings, coverage, pool_fraction)
     elif engine in ("packed", "sampled"):
-        keep = None if engine == "packed" else F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(1_000_000)) < int(sample * 1_000_000)
+        keep = None if engine == "packed" else draw(F.col("doc_id"), seed) < sample
         leaves = _assembled(cut(_input(mat, keep).repartition(1).mapInArrow(_whole_kernel(mat.density, *options), ROWS), "leaves"), mat)
     elif engine == "sharded":
         dealt = _input(mat).withColumn("shard", F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(shards)).cast("int"))

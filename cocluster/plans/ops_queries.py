@@ -10,22 +10,23 @@ from pyspark.sql import functions as F
 
 from ..functions.sqlapi import cosine_udf, register
 from ..functions.text import tokenize
-from ..operators.ops import asof_join, cosine, drop_copies, interval_join, range_join, salted_sum, sample_docs
+from ..operators.ops import asof_join, cosine, drop_copies, interval_join, range_join, salted_sum, sample_docs, sample_strata
 from ..operators.tree import to_json
 from ..sources import io
 from ..sources.io import load, scratch_dir
-from ..streaming.streams import dedup_stream, drift, events_stream, run_to_table, running_sums, stream_interval_join, upsert, window_counts
+from . import oracle
+from ..streaming.streams import dedup_stream, drift, events_stream, late_rows, run_to_files, run_to_table, running_sums, stream_interval_join, upsert, window_counts
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
 
 
-def query(name: str, oracle: str | None = None) -> Callable[[Query], Query]:
+def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
     def put(f: Query) -> Query:
         QUERIES[name] = f
-        if oracle is not None:
-            SQL[name] = oracle
+        if sql is not None:
+            SQL[name] = sql
         return f
 
     return put
@@ -113,14 +114,14 @@ for _h in ("broadcast", "merge", "shuffle_hash"):
 
 def _outer(how: str) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        docs, labels = load(spark, sf_dir, "documents").select("doc_id", "lang").where("doc_id % 3 <> 0"), load(spark, sf_dir, "labels").select("doc_id", "quality")
-        return docs.join(labels, "doc_id", how)
+        docs, labels = load(spark, sf_dir, "documents").select("doc_id", "lang").where("lang <> 'en'"), load(spark, sf_dir, "labels").select("doc_id", "quality")
+        return docs.join(labels, "doc_id", how)  # either side has rows without a partner
 
     return run
 
 
 for _how in ("left", "right", "full"):
-    query(f"join_{_how}", f"SELECT doc_id, lang, quality FROM (SELECT doc_id, lang FROM documents WHERE doc_id % 3 <> 0) d {_how.upper()} JOIN (SELECT doc_id, quality FROM labels) l USING (doc_id)")(_outer(_how))
+    query(f"join_{_how}", f"SELECT doc_id, lang, quality FROM (SELECT doc_id, lang FROM documents WHERE lang <> 'en') d {_how.upper()} JOIN (SELECT doc_id, quality FROM labels) l USING (doc_id)")(_outer(_how))
 
 
 @query("join_semi", "SELECT doc_id, lang FROM documents WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = 1)")
@@ -327,14 +328,18 @@ def structs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packed.select("r_name", F.inline("nations"))
 
 
-@query("sample_by_hash")
+_DRAW = "('0x' || substr(md5('{0}:' || doc_id::VARCHAR), 1, 13))::BIGINT / 4503599627370496.0::DOUBLE"
+_RATES = {"de": 0.5, "en": 0.1, "es": 0.5, "fr": 0.5}
+
+
+@query("sample_by_hash", f"SELECT doc_id FROM documents WHERE {_DRAW.format(7)} < 0.3")
 def sample_by_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sample_docs(load(spark, sf_dir, "documents").select("doc_id"), 0.3, 7)
 
 
-@query("sample_stratified")
+@query("sample_stratified", f"SELECT doc_id, lang FROM documents WHERE {_DRAW.format(1)} < CASE lang {' '.join(f'WHEN {chr(39)}{k}{chr(39)} THEN {v}' for k, v in _RATES.items())} END")
 def sample_stratified(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return load(spark, sf_dir, "documents").select("doc_id", "lang").sampleBy("lang", {"de": 0.5, "en": 0.1, "es": 0.5, "fr": 0.5}, seed=1)
+    return sample_strata(load(spark, sf_dir, "documents").select("doc_id", "lang"), "lang", _RATES, 1)
 
 
 @query("recursion", "WITH RECURSIVE t(node, root, depth) AS (SELECT n_nationkey, n_nationkey, 0 FROM nation UNION ALL SELECT node // 2, root, depth + 1 FROM t WHERE node > 0) SELECT root, node, depth FROM t")
@@ -429,7 +434,7 @@ def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("stream_dedup", "SELECT event_id FROM events")
 def stream_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     twice = events_stream(spark, sf_dir)
-    return run_to_table(dedup_stream(twice.union(twice), "event_id", "40 days")).select("event_id")
+    return run_to_files(dedup_stream(twice.union(twice), "event_id", "40 days")).select("event_id")
 
 
 @query("stream_running_sums", "SELECT event_type, user_id % 10 AS bucket, round(sum(value), 4) AS s, count(*) AS n FROM events GROUP BY 1, 2")
@@ -443,7 +448,7 @@ def stream_running_sums(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = events_stream(spark, sf_dir)
     joined = stream_interval_join(e.where("event_type = 'click'"), e.where("event_type = 'purchase'"), "user_id", 3600, "40 days")
-    return run_to_table(joined.select(F.col("l_event_id").alias("click"), F.col("r_event_id").alias("purchase")))
+    return run_to_files(joined.select(F.col("l_event_id").alias("click"), F.col("r_event_id").alias("purchase")))
 
 
 @query("stream_upsert", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")
@@ -453,14 +458,53 @@ def stream_upsert(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(path).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("stream_assign")
+_PLACED = f"WITH RECURSIVE {oracle.partition()}, {oracle.placed()} SELECT doc_id, leaf::INTEGER AS leaf, round(density, 6) AS density, assigned_by FROM placed"
+
+
+@query("model_round_trip", _PLACED)
+def model_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A model that is fitted, saved and loaded again puts every document to its densest leaf."""
+    from ..sources import model
+
+    path = _scratch(spark)
+    model.save(model.fit(load(spark, sf_dir, "documents")), path)
+    placed = model.score(load(spark, sf_dir, "documents"), model.load(spark, path))
+    return placed.withColumn("density", F.round("density", 6))
+
+
+@query("model_views", f"WITH RECURSIVE {oracle.partition()} SELECT leaf::INTEGER AS leaf, count(*) AS n_docs, (SELECT count(*) FROM leaf_words w WHERE w.leaf = leaf_docs.leaf) AS n_words FROM leaf_docs GROUP BY leaf")
+def model_views(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A model's tables as SQL views."""
+    from ..functions.sqlapi import register
+    from ..sources.model import fit
+
+    register(spark, fit(load(spark, sf_dir, "documents")))
+    return spark.sql("SELECT d.leaf, d.n_docs, w.n_words FROM (SELECT leaf, count(*) AS n_docs FROM leaf_docs GROUP BY leaf) d JOIN (SELECT leaf, count(*) AS n_words FROM leaf_words GROUP BY leaf) w ON w.leaf = d.leaf")
+
+
+@query("stream_late_rows", "WITH c AS (SELECT date_trunc('day', max(ts)) - INTERVAL 10 DAY AS mid FROM events) SELECT count(*) FILTER (ts >= mid) AS kept, count(*) FILTER (ts < mid - INTERVAL 2 DAY) AS dropped FROM events, c")
+def stream_late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events of the last ten days arrive first; those of more than two days before these come too late for their windows, are dropped and counted."""
+    path = _scratch(spark)
+    rows = load(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    mid = rows.agg(F.date_trunc("day", F.max("ts")) - F.expr("INTERVAL 10 DAYS")).head()[0]
+    late = rows.where(F.col("ts") < F.lit(mid) - F.expr("INTERVAL 2 DAYS"))
+    early = rows.where(F.col("ts") >= F.lit(mid))
+    # Rows are judged by the watermark of the batch before, so one more batch lies between.
+    early.where("event_id % 2 = 0").coalesce(1).write.parquet(f"{path}/1")
+    early.where("event_id % 2 <> 0").coalesce(1).write.parquet(f"{path}/2")
+    late.coalesce(1).write.parquet(f"{path}/3")
+    return late_rows(spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(path), "event_type", "1 day")
+
+
+@query("stream_assign", _PLACED)
 def stream_assign(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Documents as a stream to the leaves of a model that was fitted on them."""
     from ..sources.model import fit
     from ..streaming.streams import assign_stream
 
     model = fit(load(spark, sf_dir, "documents"))
-    return run_to_table(assign_stream(io.stream(spark, sf_dir, "documents"), model))
+    return run_to_files(assign_stream(io.stream(spark, sf_dir, "documents"), model)).withColumn("density", F.round("density", 6))
 
 
 @query("stream_drift", "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS n, round(avg(CASE WHEN value < 10 THEN 1.0 ELSE 0.0 END), 6) AS share FROM events GROUP BY 1")

@@ -182,3 +182,18 @@ def chosen(table: str, by: str, sizes: dict[str, int], columns: str = "doc_id, t
     """A subquery: the first rows of each class by doc_id, as many as its quota."""
     limits = " OR ".join(f"({by} = '{v}' AND k <= {n})" for v, n in sizes.items())
     return f"(SELECT {columns} FROM (SELECT *, row_number() OVER (PARTITION BY {by} ORDER BY doc_id) AS k FROM {table}) WHERE {limits})"
+
+
+def placed(rows: str = "every", ids: str = "lens") -> str:
+    """CTEs to follow ``partition``: placed (doc_id, leaf, density, assigned_by), every document of ``ids`` in its densest leaf. ``rows`` has (d, w, v)."""
+    return f"""all_shares AS (SELECT x.d, l.leaf, sum(v) / any_value(len(g.c)) AS m FROM {rows} x JOIN leaf_words l USING (w) JOIN grown g ON g.leaf = l.leaf GROUP BY x.d, l.leaf),
+all_best AS (SELECT d, leaf, m, row_number() OVER (PARTITION BY d ORDER BY m DESC, leaf) AS k FROM all_shares),
+placed AS (SELECT doc_id, coalesce(b.leaf, (SELECT min(leaf) FROM grown)) AS leaf, coalesce(m, 0) AS density, CASE WHEN b.d IS NULL THEN 'fallback' ELSE 'populated' END AS assigned_by FROM {ids} LEFT JOIN all_best b ON b.d = doc_id AND b.k = 1)"""
+
+
+def held_out(docs: str) -> str:
+    """CTEs to follow ``partition``: h_ids and h_rows (d, w, v) of texts that had no part in the fit, by its features."""
+    return f"""h_ids AS (SELECT doc_id, text FROM {docs}),
+h_tok AS (SELECT doc_id, unnest(regexp_split_to_array(lower(coalesce(text, '')), '[^\\p{{L}}]+')) AS word FROM h_ids),
+h_tf AS (SELECT doc_id, w, idf, count(*) AS tf FROM h_tok JOIN feat USING (word) JOIN fw USING (word) GROUP BY doc_id, w, idf),
+h_rows AS (SELECT doc_id AS d, w, tf / sqrt(sum(tf::DOUBLE * tf) OVER (PARTITION BY doc_id)) * idf AS v FROM h_tf)"""

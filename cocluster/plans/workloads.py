@@ -439,7 +439,10 @@ def work_counters_(spark: SparkSession, sf_dir: str) -> DataFrame:
     return work_counters(partition_documents(mat, populate_rest=False).report, mat.entries.count())
 
 
-@query("populate_held_out")
+_NEW_TEXTS = "(SELECT item_id * 2 AS doc_id, text FROM benchmark UNION ALL SELECT conv_id * 2 + 1, string_agg(coalesce(text, ''), chr(10) ORDER BY turn) FROM conversations GROUP BY conv_id)"
+
+
+@query("populate_held_out", f"WITH RECURSIVE {oracle.partition()}, {oracle.held_out(_NEW_TEXTS)}, {oracle.placed('h_rows', 'h_ids')} SELECT doc_id, leaf::INTEGER AS leaf, round(density, 6) AS density, assigned_by FROM placed")
 def populate_held_out(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Leaves of ``documents`` take in ``benchmark`` and ``conversations``: dictionary, idf and word sets stay as fitted."""
     from ..sources.model import fit, score
@@ -447,7 +450,7 @@ def populate_held_out(spark: SparkSession, sf_dir: str) -> DataFrame:
     model = fit(load(spark, sf_dir, "documents"))
     bench = load(spark, sf_dir, "benchmark").select((F.col("item_id") * 2).alias("doc_id"), "text")
     talks = join_turns(load(spark, sf_dir, "conversations")).select((F.col("doc_id") * 2 + 1).alias("doc_id"), "text")
-    return score(bench.union(talks), model)
+    return rounded(score(bench.union(talks), model))
 
 
 _STAR_TF = "ids AS (SELECT c_custkey AS doc_id FROM customer), tf AS (SELECT o_custkey AS doc_id, 'p' || l_partkey AS word, count(*) AS tf FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1, 2), size AS (SELECT count(*) AS d FROM customer)"

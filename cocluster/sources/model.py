@@ -14,6 +14,7 @@ from ..operators.matrix import Matrix, build_matrix, sparse_rows
 from ..operators.merge import merge_log, word_sums
 from ..operators.partition import partition_documents
 
+MOST_LEAF_WORDS = 20_000_000
 TABLES = ("features", "leaf_words", "leaf_docs", "sums", "log")
 
 
@@ -58,39 +59,42 @@ def load(spark: SparkSession, path: str) -> Model:
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, leaf, density, assigned_by): arriving documents to the densest leaf. Rows keep their place: no exchange, append only.
 
-    Features and leaf words go to every task; the features are counted and
-    bounded, and a leaf's words are features.
+    Features and leaf words go to every task. Both are counted first: more of
+    them than ``MOST_LEAF_WORDS`` are refused.
     """
     from collections.abc import Iterator
 
     import numpy as np
     import pyarrow as pa
 
-    words = model.leaf_words.select("leaf", "word_id").collect()
-    leaf_ids = sorted({r["leaf"] for r in words})
-    at = {leaf: i for i, leaf in enumerate(leaf_ids)}
-    of_word: dict[int, list[int]] = {}
-    width = np.zeros(max(1, len(leaf_ids)))
-    for r in words:
-        of_word.setdefault(r["word_id"], []).append(at[r["leaf"]])
-        width[at[r["leaf"]]] += 1
-    table = docs.sparkSession.sparkContext.broadcast({w: np.array(v) for w, v in of_word.items()})
+    words = model.leaf_words.select("leaf", "word_id").limit(MOST_LEAF_WORDS + 1).toArrow()
+    if words.num_rows > MOST_LEAF_WORDS:
+        raise ValueError("more words of leaves than one task can hold")
+    leaf_ids, at = np.unique(words["leaf"].to_numpy(), return_inverse=True)
+    order = np.argsort(words["word_id"].to_numpy(), kind="stable")
+    of_word, leaf_of = words["word_id"].to_numpy()[order], at[order]
+    width = np.bincount(at, minlength=max(1, len(leaf_ids))).astype(np.float64)
+    table = docs.sparkSession.sparkContext.broadcast((of_word, leaf_of))
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = table.value
-        for batch in batches:
-            leaf, dens, how = [], [], []
-            for idx, val in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()):
-                sums = np.zeros(len(width))
-                for w, v in zip(idx or (), val or ()):
-                    if w in known:
-                        sums[known[w]] += v
-                sums /= width
-                best = int(sums.argmax())
-                leaf.append(leaf_ids[best] if leaf_ids else None)
-                dens.append(float(sums[best]))
-                how.append("populated" if sums[best] > 0 else "fallback")
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(leaf, pa.int32()), pa.array(dens, pa.float64()), pa.array(how, pa.string())], ["doc_id", "leaf", "density", "assigned_by"])
+        words_, leaves_ = table.value
+        most = max(1, 4_000_000 // len(width))  # rows whose sums over all leaves are held at once
+        for whole in batches:
+            for first in range(0, whole.num_rows, most):
+                batch = whole.slice(first, most)
+                sizes = batch.column(1).value_lengths().fill_null(0).to_numpy()
+                idx, val = (batch.column(c).flatten().to_numpy(zero_copy_only=False) for c in (1, 2))
+                row = np.repeat(np.arange(batch.num_rows), sizes)
+                # each entry meets the leaves that have its word: a product of two sparse matrices
+                low, high = np.searchsorted(words_, idx, "left"), np.searchsorted(words_, idx, "right")
+                times = high - low
+                place = np.repeat(low - np.cumsum(times) + times, times) + np.arange(int(times.sum()))
+                cell = np.repeat(row, times) * len(width) + leaves_[place]
+                sums = np.bincount(cell, np.repeat(val, times), batch.num_rows * len(width)).reshape(batch.num_rows, -1) / np.maximum(width, 1)
+                best = sums.argmax(axis=1) if batch.num_rows else np.zeros(0, np.int64)
+                dens = sums[np.arange(batch.num_rows), best]
+                leaf = pa.array(leaf_ids[best], pa.int32()) if len(leaf_ids) else pa.nulls(batch.num_rows, pa.int32())
+                yield pa.RecordBatch.from_arrays([batch.column(0), leaf, pa.array(dens), pa.array(np.where(dens > 0, "populated", "fallback"), pa.string())], ["doc_id", "leaf", "density", "assigned_by"])
 
     rows = sparse_rows(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), model.features, model.weighting, model.listed)
     return rows.mapInArrow(place, "doc_id long, leaf int, density double, assigned_by string")

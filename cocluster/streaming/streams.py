@@ -71,6 +71,25 @@ def run_to_table(df: DataFrame, mode: str = "append") -> DataFrame:
     return df.sparkSession.table(name)
 
 
+def run_to_files(df: DataFrame) -> DataFrame:
+    """All that an append-only stream holds now, through files in the shared scratch folder: for results that grow with the input."""
+    path = f"{scratch_dir(df.sparkSession)}/stream-{uuid.uuid4().hex}"
+    run_to_parquet(df, path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def late_rows(events: DataFrame, key: str, width: str, late: str = "1 day", time: str = "ts") -> DataFrame:
+    """One row: how many rows of the stream came in time for their windows (kept), and how many too late (dropped)."""
+    spark, name = events.sparkSession, f"sink_{uuid.uuid4().hex}"
+    counts = window_counts(events, key, width, late=late, time=time)
+    q = counts.writeStream.format("memory").queryName(name).outputMode("update").option("checkpointLocation", f"{scratch_dir(spark)}/{name}").trigger(availableNow=True).start()
+    q.awaitTermination()
+    came = sum(p["numInputRows"] for p in q.recentProgress)
+    # a window's last count is its greatest
+    kept = spark.table(name).groupBy("window", key).agg(F.max("n").alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("kept"))
+    return kept.select("kept", (F.lit(came).cast("long") - F.col("kept")).alias("dropped"))
+
+
 def run_to_parquet(df: DataFrame, path: str) -> None:
     q = df.writeStream.format("parquet").option("path", path).option("checkpointLocation", f"{path}/_stream").trigger(availableNow=True).start()
     q.awaitTermination()
