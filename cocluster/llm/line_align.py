@@ -36,35 +36,38 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import bounded_batches, written
-from .shingles import document_words, placed_words, rolling, spans
+from .shingles import document_segments, document_words, placed_words, rolling, spans
 
 MIN_WORDS = 50
 LINE = 16
 
 
-def _least_lines(tokens: np.ndarray, min_words: int, line: int) -> tuple[np.ndarray, np.ndarray]:
-    """The hash of the line from each word on, and the least of them in each window of ``min_words`` words."""
+def _least_lines(tokens: np.ndarray, bounds: np.ndarray | None, min_words: int, line: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The hash of the line from each word on, the least of them in each window of ``min_words`` words, and the text that each window lies in (-1: in none wholly)."""
     line = min(line, min_words)
     least = hashes = rolling(tokens, line)
     window, width = min_words - line + 1, 1
     if len(least) < window:
-        return hashes, least[:0]
+        return hashes, least[:0], np.zeros(0, np.int64)
     while width < window:
         step = min(width, window - width)
         least = np.minimum(least[:-step], least[step:])
         width += step
-    return hashes, least
+    if bounds is None:
+        return hashes, least, np.zeros(len(least), np.int64)
+    text = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))
+    return hashes, least, np.where(text[: len(least)] == text[min_words - 1 :], text[: len(least)], -1)
 
 
-def wrapped(tokens: np.ndarray, min_words: int = MIN_WORDS, line: int = LINE) -> tuple[np.ndarray, np.ndarray]:
-    """First word and hash of each line: the picked places of a text, in their order."""
-    hashes, least = _least_lines(tokens, min_words, line)
+def wrapped(tokens: np.ndarray, min_words: int = MIN_WORDS, line: int = LINE, bounds: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """First word and hash of each line: the picked places of a text, in their order; with ``bounds``, of each of the texts that lie between them."""
+    hashes, least, text = _least_lines(tokens, bounds, min_words, line)
     if not len(least):
         return np.zeros(0, np.int64), least
-    picked = np.zeros(len(hashes), bool)
     window = len(hashes) - len(least) + 1
     # a place is picked if its hash is the least of some window that it lies in
-    most = np.concatenate((np.zeros(window - 1, np.uint64), least, np.zeros(window - 1, np.uint64)))
+    most = np.zeros(len(least) + 2 * (window - 1), np.uint64)
+    most[window - 1 : window - 1 + len(least)] = np.where(text >= 0, least, np.uint64(0))
     width = 1
     while width < window:
         step = min(width, window - width)
@@ -74,19 +77,41 @@ def wrapped(tokens: np.ndarray, min_words: int = MIN_WORDS, line: int = LINE) ->
     return np.flatnonzero(picked), hashes[picked]
 
 
-def surroundings(tokens: np.ndarray, min_words: int = MIN_WORDS, line: int = LINE) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def surroundings(tokens: np.ndarray, min_words: int = MIN_WORDS, line: int = LINE, bounds: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Stretches of windows in a row that pick the same line: the line, a hash of all words of the stretch, its first window and the one after its last.
 
-    Every window is in one stretch; equal hashes mean equal windows.
+    Every window is in one stretch; equal hashes mean equal windows. With
+    ``bounds``, the words are those of many texts that lie between them, and no
+    window reaches over a bound.
     """
-    _, least = _least_lines(tokens, min_words, line)
+    _, least, text = _least_lines(tokens, bounds, min_words, line)
     if not len(least):
         return least, least, np.zeros(0, np.int64), np.zeros(0, np.int64)
-    edges = np.flatnonzero(least[1:] != least[:-1]) + 1
-    first, end = np.concatenate(([0], edges)), np.concatenate((edges, [len(least)]))
+    turns = np.concatenate(([True], (least[1:] != least[:-1]) | (text[1:] != text[:-1]), [True]))
+    edges = np.flatnonzero(turns)
+    first, end = edges[:-1], edges[1:]
+    inside = text[first] >= 0
+    first, end = first[inside], end[inside]
     return least[first], spans(tokens, first, end - 1 + min_words), first, end
 
 
+def distinct_surroundings(column: pa.Array, min_words: int = MIN_WORDS) -> tuple[pa.Array, pa.Array]:
+    """For each text of a string column its distinct surroundings, ascending, and the line of each."""
+    counts, runs, around = [np.zeros(1, np.int64)], [np.zeros(0, np.uint64)], [np.zeros(0, np.uint64)]
+    for tokens, bounds in document_segments(column):
+        run, hashes, first, _ = surroundings(tokens, min_words, bounds=bounds)
+        text = np.searchsorted(bounds, first, side="right") - 1
+        order = np.lexsort((hashes, text))
+        run, hashes, text = run[order], hashes[order], text[order]
+        new = np.ones(len(text), bool)
+        new[1:] = (hashes[1:] != hashes[:-1]) | (text[1:] != text[:-1])
+        runs.append(run[new])
+        around.append(hashes[new])
+        counts.append(np.bincount(text[new], minlength=len(bounds) - 1))
+    offsets = pa.array(np.cumsum(np.concatenate(counts)).astype(np.int32))
+    return tuple(pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(x).view(np.int64))) for x in (runs, around))
+
+
 def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
     """Aligned places of equal items, ascending in both: items unique on both sides first, then what lies between them."""
     found: list[tuple[int, int]] = []
@@ -136,11 +161,23 @@ def _rising(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
 class Lines:
     """A text as wrapped lines: hashes of its words, first word and hash of each line, and hashes of its windows of ``min_words`` words."""
 
-    def __init__(self, text: str, min_words: int = MIN_WORDS):
-        self.tokens = placed_words(np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8))[0]
-        places, hashes = wrapped(self.tokens, min_words)
-        self.places, self.hashes = places.tolist(), hashes.tolist()
-        self.min_words = min_words
+    def __init__(self, text: str | None, min_words: int = MIN_WORDS):
+        if text is not None:
+            tokens = placed_words(np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8))[0]
+            self._set(tokens, *wrapped(tokens, min_words), min_words)
+
+    def _set(self, tokens: np.ndarray, places: np.ndarray, hashes: np.ndarray, min_words: int) -> Lines:
+        self.tokens, self.places, self.hashes, self.min_words = tokens, places.tolist(), hashes.tolist(), min_words
+        return self
+
+    @classmethod
+    def of_column(cls, column: pa.Array, min_words: int = MIN_WORDS) -> Iterator[Lines]:
+        """The lines of each text of a string column."""
+        for tokens, bounds in document_segments(column):
+            places, hashes = wrapped(tokens, min_words, bounds=bounds)
+            cuts = np.searchsorted(places, bounds)
+            for low, high, a, b in zip(bounds, bounds[1:], cuts, cuts[1:]):
+                yield cls(None)._set(tokens[low:high], places[a:b] - low, hashes[a:b], min_words)
 
     @cached_property
     def windows(self) -> np.ndarray:
@@ -269,14 +306,7 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            runs, around = [], []
-            for tokens in document_words(batch.column(1)):
-                run, hashes, _, _ = surroundings(tokens, min_words)
-                hashes, at = np.unique(hashes, return_index=True)
-                runs.append(run[at].view(np.int64))
-                around.append(hashes.view(np.int64))
-            lists = pa.list_(pa.int64())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(runs, lists), pa.array(around, lists)], ["id", "picked", "around"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), *distinct_surroundings(batch.column(1), min_words)], ["id", "picked", "around"])
 
     listed = known.select("id", "body").mapInArrow(pick, "id long, picked array<long>, around array<long>")
     entries = written(listed.select("id", F.explode(F.arrays_zip("picked", "around")).alias("_e")).select("id", F.col("_e.picked").alias("run"), F.col("_e.around").alias("around")), "picked-lines")
@@ -312,14 +342,12 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, doc_id: str = "doc_
     both = pairs.join(bodies, "id").join(bodies.select(F.col("id").alias("early"), F.col("body").alias("e_body")), "early")
 
     def align(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last_body, last = None, None
         for batch in batches:
-            found = []
-            for body, e_body in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
-                if last_body != e_body:
-                    last_body, last = e_body, Lines(e_body, min_words)
-                late = last if body == e_body else Lines(body, min_words)
-                found.append([x for run in common_words(last, late, min_words) for x in run])
+            # Each text of the batch is taken apart once, in however many pairs it is.
+            texts = pa.concat_arrays([batch.column(2), batch.column(3)]).dictionary_encode()
+            lines = list(Lines.of_column(texts.dictionary, min_words))
+            at = texts.indices.to_numpy()
+            found = [[x for run in common_words(lines[early], lines[late], min_words) for x in run] for late, early in zip(at, at[batch.num_rows :])]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.int32()))], ["id", "mark", "runs"])
 
     cuts = both.select("id", "mark", "body", "e_body").mapInArrow(align, "id long, mark long, runs array<int>").where(F.size("runs") > 0)

@@ -7,24 +7,27 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-SEGMENT = 1_000_000  # bytes hashed at once, unless one text is longer
+SEGMENT = 250_000  # bytes hashed at once, unless one text is longer; few enough to stay in a core's cache
 _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
 _LOW = np.arange(256, dtype=np.uint8)
 _LOW[65:91] += 32
-_SPACE = np.zeros(256, bool)
-_SPACE[[9, 10, 11, 12, 13, 32]] = True
+_SPACE = frozenset((9, 10, 11, 12, 13, 32))
 
 
-_POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+def _power_table(n: int) -> tuple[np.ndarray, np.ndarray]:
+    return np.cumprod(np.full(n, _BASE)), np.cumprod(np.full(n, np.uint64(pow(int(_BASE), -1, 1 << 64))))
+
+
+_POWERS: list[tuple[np.ndarray, np.ndarray]] = []
 
 
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of the base and of its inverse modulo 2^64; kept for the next texts."""
-    size = max(2 * SEGMENT, 1 << (n - 1).bit_length()) if n else 1
-    if size not in _POWERS:
-        _POWERS.clear()
-        _POWERS[size] = np.cumprod(np.full(size, _BASE)), np.cumprod(np.full(size, np.uint64(pow(int(_BASE), -1, 1 << 64))))
-    up, down = _POWERS[size]
+    """Powers of the base and of its inverse modulo 2^64; those that a segment needs are kept."""
+    if n > 2 * SEGMENT:
+        return _power_table(n)
+    if not _POWERS:
+        _POWERS.append(_power_table(2 * SEGMENT))
+    up, down = _POWERS[0]
     return up[:n], down[:n]
 
 
@@ -41,27 +44,24 @@ _CODES = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93
 
 def words(raw: np.ndarray, starts_of_docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Hashes of the words of a buffer of texts that lie end to end, A-Z lower-cased, and each word's first and last byte."""
-    solid = ~_SPACE[raw]
-    border = np.zeros(len(raw) + 1, bool)
-    border[starts_of_docs] = True
-    border[-1] = True
-    before = np.empty(len(raw), bool)
-    before[:1] = True
-    before[1:] = ~solid[:-1]
-    first = np.flatnonzero(solid & (before | border[:-1]))
-    after = np.empty(len(raw), bool)
-    after[-1:] = True
-    after[:-1] = ~solid[1:]
-    last = np.flatnonzero(solid & (after | border[1:]))
+    solid = (raw - np.uint8(9) > 4) & (raw != 32)
+    opens, closes = solid.copy(), solid.copy()
+    opens[1:] = solid[1:] > solid[:-1]
+    closes[:-1] = solid[:-1] > solid[1:]
+    inner = starts_of_docs[(starts_of_docs > 0) & (starts_of_docs < len(raw))]
+    opens[inner], closes[inner - 1] = solid[inner], solid[inner - 1]
+    first, last = np.flatnonzero(opens), np.flatnonzero(closes)
     # Polynomial prefix sums modulo 2^64; the base is odd, so a word's own hash is had by dividing its offset out.
     up, back = _powers(len(raw))
-    total = np.cumsum(_CODES[raw] * up)
+    total = np.take(_CODES, raw, mode="clip")
+    total *= up
+    np.cumsum(total, out=total)
     value = total[last] - np.where(first > 0, total[first - 1], np.uint64(0)) if len(first) else total[:0]
     return mixed(value * back[first]) if len(first) else value, first, last
 
 
-def document_words(column: pa.Array) -> Iterator[np.ndarray]:
-    """Word hashes of each text of a string column; null gives none."""
+def document_segments(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Word hashes of the texts of a string column, some texts at a time, and the bounds of each text in them; null gives none."""
     data = column.cast(pa.large_string())
     offsets = np.frombuffer(data.buffers()[1], np.int64)[data.offset : data.offset + len(data) + 1]
     values = np.frombuffer(data.buffers()[2], np.uint8) if data.buffers()[2] is not None else np.zeros(0, np.uint8)
@@ -70,19 +70,20 @@ def document_words(column: pa.Array) -> Iterator[np.ndarray]:
         upto = max(at + 1, int(np.searchsorted(offsets, offsets[at] + SEGMENT, side="right")) - 1)
         low, high = int(offsets[at]), int(offsets[upto])
         if high - low > 2 * SEGMENT:
-            yield _long_words(values[low:high])
+            hashes = placed_words(values[low:high])[0]
+            yield hashes, np.array([0, len(hashes)])
         elif high == low:
-            yield from (np.zeros(0, np.uint64) for _ in range(at, upto))
+            yield np.zeros(0, np.uint64), np.zeros(upto - at + 1, np.int64)
         else:
             hashes, first, _ = words(values[low:high], offsets[at:upto] - low)
-            bounds = np.searchsorted(first, offsets[at : upto + 1] - low)
-            yield from (hashes[a:b] for a, b in zip(bounds, bounds[1:]))
+            yield hashes, np.searchsorted(first, offsets[at : upto + 1] - low)
         at = upto
 
 
-def _long_words(raw: np.ndarray) -> np.ndarray:
-    """The same for one very long text."""
-    return placed_words(raw)[0]
+def document_words(column: pa.Array) -> Iterator[np.ndarray]:
+    """Word hashes of each text of a string column; null gives none."""
+    for hashes, bounds in document_segments(column):
+        yield from (hashes[a:b] for a, b in zip(bounds, bounds[1:]))
 
 
 def placed_words(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -90,7 +91,7 @@ def placed_words(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     parts, at = [], 0
     while at < len(raw):
         end = min(len(raw), at + SEGMENT)
-        while end < len(raw) and not _SPACE[raw[end]]:
+        while end < len(raw) and raw[end] not in _SPACE:
             end += 1
         hashes, first, last = words(raw[at:end], np.zeros(1, np.int64))
         parts.append((hashes, first + at, last + at))

@@ -6,6 +6,7 @@ from collections import Counter
 import re
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -13,7 +14,7 @@ from cocluster.llm.bbit_minhash import band_keys, estimate, near_duplicate_group
 from cocluster.llm.common import to_members
 from cocluster.llm.components import connected_components
 from cocluster.llm.ego_join import near_duplicates
-from cocluster.llm.line_align import Lines, aligned_blocks, common_words, dedup_lines, patience, without, wrapped
+from cocluster.llm.line_align import Lines, aligned_blocks, common_words, dedup_lines, distinct_surroundings, patience, surroundings, without, wrapped
 from cocluster.llm.shingles import document_words
 from cocluster.llm.queries import URL_RULES
 from cocluster.llm.secrets import BASE_RULES, DEFAULT_RULES, scan_secrets, secret_report, trigram_query
@@ -359,6 +360,22 @@ def test_blocks_cover_all_that_is_common(seed):
         assert {j for x, y in common_words(early, late, 10) for j in range(x, y)} == want
 
 
+def test_many_texts_at_once_are_as_each_alone():
+    rng = np.random.default_rng(5)
+    pool = [" ".join(f"w{x}" for x in rng.integers(0, 40, n)) for n in (0, 1, 15, 16, 49, 50, 51, 300, 70_000, 120_000)]
+    texts = [pool[i] for i in rng.integers(0, len(pool), 40)] + [None, "", " \t", *pool]
+    column = pa.array(texts)
+    runs, around = distinct_surroundings(column.slice(3))
+    assert len(runs) == len(around) == len(texts) - 3
+    for text, run, hashes, lines in zip(texts[3:], runs, around, Lines.of_column(column.slice(3))):
+        alone = Lines(text or "")
+        assert (lines.places, lines.hashes) == (alone.places, alone.hashes) and (lines.tokens == alone.tokens).all()
+        found = surroundings(alone.tokens)
+        expected = dict(zip(found[1].tolist(), found[0].tolist()))
+        own = run.values.to_numpy().view(np.uint64).tolist()
+        assert hashes.values.to_numpy().view(np.uint64).tolist() == sorted(expected) and own == [expected[h] for h in sorted(expected)]
+
+
 def test_lines_of_three_holders(spark):
     """Fifty words in two documents of which an earlier third one holds a single line, whichever line that is."""
     r = random.Random(5)
