@@ -1,6 +1,7 @@
 import numpy as np
 import pytest
 
+from cocluster.baselines.hac import agglomerate, cosines
 from cocluster.operators.merge import clusters_at, merge_arrays
 from cocluster.operators.tree import node_rows, tree_of_log
 
@@ -68,3 +69,31 @@ def test_flat_is_prefix():
     assert clusters_at(rows, [0, 1, 2], 2) == {0: 0, 1: 0, 2: 2}
     assert clusters_at(rows, [0, 1, 2], 5) == {0: 0, 1: 1, 2: 2}
     assert clusters_at(rows, [0, 1, 2], 1) == {0: 0, 1: 0, 2: 0}
+
+
+def _greedy(sim, k, linkage):
+    """Plain agglomeration as it is defined: the nearest two groups, over all pairs of members, until k are left."""
+    between = {"single": np.max, "complete": np.min, "average": np.mean}[linkage]
+    groups = [[i] for i in range(len(sim))]
+    while len(groups) > k:
+        _, a, b = max((between(sim[np.ix_(groups[a], groups[b])]), -a, -b) for a in range(len(groups)) for b in range(a + 1, len(groups)))
+        groups[-a] += groups.pop(-b)
+    out = np.zeros(len(sim), int)
+    for n, group in enumerate(sorted(groups, key=min)):
+        out[group] = n
+    return out
+
+
+@pytest.mark.parametrize("linkage", ("single", "complete", "average"))
+def test_agglomeration_against_its_definition(linkage):
+    for seed in range(8):
+        rng = np.random.default_rng(seed)
+        x = rng.random((20, 6)) * (rng.random((20, 6)) < 0.8)
+        x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-9)
+        doc, word = np.nonzero(x)
+        sim = cosines(20, doc, word, x[doc, word])
+        assert np.allclose(sim, x @ x.T, atol=1e-8)
+        for k in (1, 2, 5, 20, 30):
+            assert (agglomerate(sim, k, linkage) == _greedy(sim, min(k, 20), linkage)).all()
+    assert agglomerate(np.ones((5, 5)), 1, linkage).tolist() == [0] * 5
+    assert agglomerate(np.zeros((0, 0)), 2, linkage).tolist() == []
