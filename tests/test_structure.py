@@ -61,3 +61,12 @@ def test_density_needs_no_cartesian_product(spark):
     mat = build_matrix(load(spark, SF, "documents").limit(30))
     text = plan(row_density(mat, mat.features.where(F.col("word_id") < 5).select("word_id")))
     assert "CartesianProduct" not in text
+
+
+def test_broadcast_is_bounded(spark):
+    from cocluster.operators.ops import broadcast_join
+
+    a, b = spark.range(100).toDF("i"), spark.range(50).toDF("j")
+    few, many = (broadcast_join(a, b, a["i"] == b["j"], most) for most in (50, 49))
+    assert "BroadcastHashJoin" in plan(few) and "SortMergeJoin" in plan(many)
+    assert few.count() == many.count() == 50
