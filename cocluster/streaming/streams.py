@@ -78,6 +78,26 @@ def run_to_files(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def run_to_last(df: DataFrame) -> DataFrame:
+    """The whole result after the last batch of a stream in complete mode, through files: for aggregates that grow with the input.
+
+    Batches take turns on two folders, so that a batch never overwrites the one before.
+    """
+    spark = df.sparkSession
+    path = f"{scratch_dir(spark)}/stream-{uuid.uuid4().hex}"
+    done: list[int] = []
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{number % 2}")
+        done.append(number)
+
+    q = df.writeStream.foreachBatch(put).outputMode("complete").option("checkpointLocation", f"{path}/_stream").trigger(availableNow=True).start()
+    q.awaitTermination()
+    if not done:
+        return spark.createDataFrame([], df.schema)
+    return spark.read.schema(df.schema).parquet(f"{path}/{done[-1] % 2}")
+
+
 def late_rows(events: DataFrame, key: str, width: str, late: str = "1 day", time: str = "ts") -> DataFrame:
     """One row: how many rows of the stream came in time for their windows (kept), and how many too late (dropped)."""
     spark, name = events.sparkSession, f"sink_{uuid.uuid4().hex}"

@@ -70,3 +70,20 @@ def test_broadcast_is_bounded(spark):
     few, many = (broadcast_join(a, b, a["i"] == b["j"], most) for most in (50, 49))
     assert "BroadcastHashJoin" in plan(few) and "SortMergeJoin" in plan(many)
     assert few.count() == many.count() == 50
+
+
+def test_stream_sessions_go_through_files(spark, tmp_path):
+    from cocluster.plans.ops_queries import QUERIES
+    from cocluster.streaming.streams import run_to_last, window_counts
+
+    assert "FileScan parquet" in plan(QUERIES["stream_sessions"](spark, SF))
+    rows = load(spark, SF, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    for k in range(3):
+        rows.where(F.col("event_id") % 3 == k).coalesce(1).write.parquet(str(tmp_path / f"{k}"))
+    parts = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(str(tmp_path))
+    days = run_to_last(window_counts(parts, "event_type", "1 day"))
+    assert days.agg(F.sum("n")).head()[0] == rows.count()
+    assert days.count() == days.select("window", "event_type").distinct().count()
+    (tmp_path / "none").mkdir()
+    none = spark.readStream.schema(rows.schema).parquet(str(tmp_path / "none"))
+    assert run_to_last(window_counts(none, "event_type", "1 day")).count() == 0
