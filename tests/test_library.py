@@ -132,3 +132,16 @@ def test_auto_takes_no_sample_beyond_the_bound(monkeypatch):
     monkeypatch.setattr(superstep, "superstep_leaves", lambda *_: "superstep on all")
     mat = SimpleNamespace(entries=SimpleNamespace(count=lambda: partition.PACKED_ENTRIES + 1))
     assert partition_documents(mat, populate_rest=False) == "superstep on all"
+
+
+def test_lengths_of_copies_tie_in_any_order(spark):
+    from cocluster.operators.matrix import doc_length
+
+    # the sum lies on the edge of the ninth digit, and sums of doubles fall to either side by their order
+    values = [38.026, 22.223, 18.349, 11.461, 909.9410000005]
+    found = set()
+    for order in (values, [values[k] for k in [2, 3, 4, 0, 1]]):
+        features = spark.createDataFrame(list(zip("abcde", order)), "word string, idf double")
+        tf = spark.createDataFrame([(1, w, 1) for w in "abcde"], "doc_id long, word string, tf long").coalesce(1)
+        found.add(doc_length(tf, features, 5).head()["length"])
+    assert len(found) == 1
