@@ -145,3 +145,42 @@ def test_lengths_of_copies_tie_in_any_order(spark):
         tf = spark.createDataFrame([(1, w, 1) for w in "abcde"], "doc_id long, word string, tf long").coalesce(1)
         found.add(doc_length(tf, features, 5).head()["length"])
     assert len(found) == 1
+
+
+@pytest.mark.parametrize("bound", [8_000_000, 1])
+def test_kmeans_is_one_pass_over_rows(spark, monkeypatch, bound):
+    """All runs against the definition in numpy; with the small bound, every run has passes of its own."""
+    import numpy as np
+
+    from cocluster.baselines import spherical_kmeans as km
+
+    monkeypatch.setattr(km, "MOST_CENTROID_ENTRIES", bound)
+    texts = load(spark, SF, "documents").select("doc_id", "text").where("doc_id < 120").union(spark.createDataFrame([(9999, "")], "doc_id long, text string"))
+    mat = build_matrix(texts, "tfidf")
+    starts = spark.createDataFrame([(run, c, 7 * run + 20 * c) for run in (2, 5) for c in range(3)], "run int, cluster int, doc_id long")
+    found = km.spherical_kmeans(mat, 3, starts=starts)
+    ids = sorted(r[0] for r in mat.docs.select("doc_id").collect())
+    x = np.zeros((len(ids), mat.n))
+    for r in mat.entries.collect():
+        x[ids.index(r["doc_id"]), r["word_id"]] = r["v"]
+    norm = np.sqrt((x * x).sum(1, keepdims=True))
+    x = x / np.where(norm > 0, norm, 1)
+    got = {(r["run"], r["doc_id"]): (r["cluster"], r["cosine"]) for r in found.assign.collect()}
+    assert len(got) == 2 * len(ids)
+    for run in (2, 5):
+        c, was, steps = np.array([x[ids.index(7 * run + 20 * j)] for j in range(3)]), None, []
+        while was is None or steps[-1][0]:
+            s = x @ c.T
+            of = s.argmax(1)
+            steps.append((len(ids) if was is None else int((of != was).sum()), s.max(1).sum()))
+            if not steps[-1][0]:
+                break
+            was = of
+            sums = np.array([x[(of == j) & (s.max(1) > 0)].sum(0) for j in range(3)])
+            c = np.array([v / np.sqrt(v @ v) if v.any() else o for v, o in zip(sums, c)])
+        mine = [(m, o) for r, _, m, o in found.history if r == run]
+        assert [m for m, _ in mine] == [m for m, _ in steps] and found.iterations(run) == len(steps)
+        assert [o for _, o in mine] == pytest.approx([o for _, o in steps])
+        assert [got[run, i][0] for i in ids] == of.tolist()
+        assert [got[run, i][1] for i in ids] == pytest.approx(s.max(1).tolist())
+    assert found.centroids.groupBy("run", "cluster").agg(F.sum(F.col("v") * F.col("v")).alias("s")).where("abs(s - 1) < 1e-9").count() == 6
