@@ -87,3 +87,20 @@ def test_stream_sessions_go_through_files(spark, tmp_path):
     (tmp_path / "none").mkdir()
     none = spark.readStream.schema(rows.schema).parquet(str(tmp_path / "none"))
     assert run_to_last(window_counts(none, "event_type", "1 day")).count() == 0
+
+
+def test_examples_read_given_tables(spark):
+    from cocluster.plans import core_queries, ops_queries
+
+    for name in ("entropy_example", "paper_extracted_classes", "paper_tables"):
+        assert "FileScan parquet" in plan(core_queries.QUERIES[name](spark, SF)), name
+    assert "FileScan parquet" in plan(ops_queries.QUERIES["rows_in_memory"](spark, SF))
+
+
+def test_entropy_and_purity_rank_differently(spark):
+    from cocluster.operators.evaluate import cluster_entropy, dominant_class
+
+    conf = spark.createDataFrame([(1, "a", 50), (1, "b", 50), (2, "a", 80), (2, "b", 10), (2, "c", 5), (2, "d", 5)], "cluster int, class string, n long")
+    entropy = {r["cluster"]: round(r["entropy"], 3) for r in cluster_entropy(conf).collect()}
+    share = {r["cluster"]: r["share"] for r in dominant_class(conf).collect()}
+    assert entropy == {1: 0.693, 2: 0.708} and share == {1: 0.5, 2: 0.8}
